@@ -46,9 +46,9 @@ def fetch_vectors(index: Index, matches: DataFrame, queries: DataFrame) -> DataF
         return ix.decode_vectors(index, vectors)
     spans = vectors.select("shard", "term", "doc_id", "first_posting", "n")
     blocks = F.sequence(F.expr(f"first_posting div {codecs.BLOCK}"), F.expr(f"(first_posting + n - 1) div {codecs.BLOCK}"))
-    needed = spans.select("shard", "term", F.explode(blocks).cast("int").alias("block_no")).distinct()
+    needed = spans.select("shard", "term", F.explode(F.transform(blocks, lambda b: b.cast("int"))).alias("block_no")).distinct()
     rows = ix.decode_blocks(index.level2.join(needed, ["shard", "term", "block_no"], "left_semi"), index.codec2).select("shard", "term", "posting", "gap", F.expr(f"posting div {codecs.BLOCK}").cast("int").alias("block_no"))
-    placed = spans.select("shard", "term", "doc_id", "first_posting", "n", F.explode(blocks).cast("int").alias("block_no"))
+    placed = spans.select("shard", "term", "doc_id", "first_posting", "n", F.explode(F.transform(blocks, lambda b: b.cast("int"))).alias("block_no"))
     own = rows.join(placed, ["shard", "term", "block_no"]).where("posting >= first_posting and posting < first_posting + n")
     return own.select("doc_id", "term", F.sum("gap").over(Window.partitionBy("doc_id", "term").orderBy("posting")).alias("ord"))
 
@@ -109,7 +109,7 @@ def query_cost(index: Index, queries: DataFrame) -> DataFrame:
         level2 = matches.groupBy("qid").agg(F.count("*").alias("level2_needed"), F.count("*").alias("level2_decoded"))
     else:
         blocks = F.sequence(F.expr(f"first_posting div {codecs.BLOCK}"), F.expr(f"(first_posting + n - 1) div {codecs.BLOCK}"))
-        touched = matches.select("qid", "shard", "term", F.explode(blocks).cast("int").alias("block_no")).distinct().join(index.level2.select("shard", "term", "block_no", F.col("n").alias("b")), ["shard", "term", "block_no"])
+        touched = matches.select("qid", "shard", "term", F.explode(F.transform(blocks, lambda b: b.cast("int"))).alias("block_no")).distinct().join(index.level2.select("shard", "term", "block_no", F.col("n").alias("b")), ["shard", "term", "block_no"])
         level2 = matches.groupBy("qid").agg(F.sum("n").alias("level2_needed")).join(touched.groupBy("qid").agg(F.sum("b").alias("level2_decoded")), "qid")
     out = level1.join(level2, "qid", "left").fillna(0, ["level2_needed", "level2_decoded"])
     return out.withColumn("total", F.col("level1_decoded") + F.col("level2_needed"))

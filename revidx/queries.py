@@ -287,8 +287,8 @@ def trace(spark: SparkSession, sf_dir: str, n: int = N_QUERIES) -> DataFrame:
 
 _TRACE_SQL = f"""it as (select item_id, regexp_extract_all(lower(text), '(\\p{{L}}+)', 1) as w from benchmark),
     ir as (select w, row_number() over (order by item_id) - 1 as no, count(*) over () as k from it where len(w) >= 3),
-    qi as (select qid, ('0x' || substr(md5(concat_ws('|', qid, 'q')), 1, 8))::bigint as h, 2 + ('0x' || substr(md5(concat_ws('|', qid, 'q', 'len')), 1, 8))::bigint % 2 as len, ('0x' || substr(md5(concat_ws('|', qid, 'q', 'at')), 1, 8))::bigint as at from range({N_QUERIES}) r(qid)),
-    qs as (select qid, w[1 + at % (len(w) - len + 1) : at % (len(w) - len + 1) + len] as terms from qi join ir on no = h % k),
+    qi as (select qid, ('0x' || substr(md5(concat_ws('|', qid, 'q')), 1, 8))::bigint as h, 2 + ('0x' || substr(md5(concat_ws('|', qid, 'q', 'len')), 1, 8))::bigint % 2 as len, ('0x' || substr(md5(concat_ws('|', qid, 'q', 'at')), 1, 8))::bigint as pos from range({N_QUERIES}) r(qid)),
+    qs as (select qid, w[1 + pos % (len(w) - len + 1) : pos % (len(w) - len + 1) + len] as terms from qi join ir on no = h % k),
     qq as (select qid, terms from qs where len(list_distinct(terms)) = len(terms)),
     qt as (select qid, len(terms) as k, unnest(terms) as term from qq)"""
 
