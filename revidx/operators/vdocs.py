@@ -135,8 +135,8 @@ def affinity_order(postings: DataFrame, most_vdocs: int = 256) -> DataFrame:
     one, two = (postings.select("doc_id", "term", F.col("ord").alias(x)) for x in "ab")
     count = postings.groupBy("doc_id").agg(F.countDistinct("ord").alias("k"))
     few = count.where(F.col("k") <= most_vdocs).select("doc_id")
-    weights = one.join(few, "doc_id", "left_semi").join(two, ["doc_id", "term"]).where("a < b").groupBy("doc_id", "a", "b").agg(F.count("*").alias("w"))
-    sizes = postings.join(few, "doc_id", "left_semi").groupBy("doc_id", F.col("ord").alias("a")).agg(F.count("*").alias("w")).select("doc_id", "a", F.col("a").alias("b"), "w")
+    # a pair of a virtual document with itself counts its terms
+    weights = one.join(few, "doc_id", "left_semi").join(two, ["doc_id", "term"]).where("a <= b").groupBy("doc_id", "a", "b").agg(F.count("*").alias("w"))
 
     def chain(pdf):
         import pandas as pd
@@ -155,7 +155,7 @@ def affinity_order(postings: DataFrame, most_vdocs: int = 256) -> DataFrame:
             out.append(at)
         return pd.DataFrame({"doc_id": pdf["doc_id"].iloc[0], "ord": out, "place": range(1, len(out) + 1)})
 
-    places = sizes.unionByName(weights).groupBy("doc_id").applyInPandas(chain, "doc_id bigint, ord int, place int")
+    places = weights.groupBy("doc_id").applyInPandas(chain, "doc_id bigint, ord int, place int")
     return postings.join(places, ["doc_id", "ord"], "left").withColumn("ord", F.coalesce("place", "ord")).select(*postings.columns)
 
 

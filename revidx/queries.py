@@ -15,9 +15,11 @@ from pyspark.sql import functions as F
 from revidx.operators import bounds, model, profile, surround, vdocs
 from revidx.operators import partition_tree as pt
 from revidx.plans import index as ix
-from revidx.plans import measures, query
+from revidx.plans import experiments, measures, query
 from revidx.sources import histories
+from revidx.sources.scratch import scratch_path
 from revidx.sources.tables import table
+from revidx.streaming import stream
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -372,3 +374,35 @@ register(
 )
 
 surround.register_all(register, HISTORIES, with_history)
+
+# 8. experiments: sizes and times that SQL has no codecs for
+register("table_level1_h2", _on("h2", experiments.level1_sizes))
+register("table_one_and_two_levels_h2", _on("h2", experiments.one_and_two_levels))
+register("table_reordered_h2", _on("h2", experiments.reordered))
+register("table_frequencies_h3", _on("h3", experiments.with_frequencies))
+register("curve_cutoff_h2", _on("h2", experiments.cutoff_bytes))
+register("curve_tree_h3", _on("h3", experiments.tree_curve))
+register("table_change_driven_h3", _on("h3", experiments.change_driven_sizes))
+register("table_query_costs_h3", lambda s, d: experiments.query_costs(histories.dialogue(s, d), trace(s, d)))
+register("ablation_affinity_h3", _on("h3", experiments.affinity_ablation))
+register("ablation_alignment_h3", _on("h3", experiments.alignment_ablation))
+register("codec_throughput", lambda s, d: experiments.throughput(s))
+
+# 9. streams
+
+
+def _stream_changes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    at = scratch_path(spark, "stream")
+    stream.run_to_segments(stream.replay(histories.user_days(spark, sf_dir), f"{at}/in"), f"{at}/segments", f"{at}/state")
+    return stream.read_segments(spark, f"{at}/segments")[0].select("doc_id", *_big("ver"), "term", "kind")
+
+
+def _stream_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    at = scratch_path(spark, "windows")
+    events = table(spark, sf_dir, "events")
+    live = spark.readStream.schema(events.schema).parquet(f"{sf_dir}/events.parquet*")
+    return stream.run_to_table(stream.event_windows(live), f"{at}/out", f"{at}/state").groupBy("event_type").agg((F.count("*") > 0).alias("some"))
+
+
+register("stream_changes_h5", _stream_changes, with_history("h5", "select doc_id, ver::bigint as ver, term, kind from tg"))
+register("stream_event_windows", _stream_windows, "select event_type, true as some from events group by 1")
