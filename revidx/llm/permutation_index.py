@@ -4,8 +4,8 @@ A vector is represented by its `length` nearest pivots in order. The index is cu
 shards of bounded size; a shard has an inverted file per pivot, which lists the vectors that have
 the pivot and its place in their order. A query goes to all shards, in blocks of bounded size. It
 reads the files of its own pivots, sums up Spearman's footrule from the places (a pivot that an
-order lacks counts as standing right behind it), and keeps the nearest entries; the best of all
-shards are reranked by exact cosine in double precision.
+order lacks counts as standing right behind it), and reranks the nearest entries by exact cosine in
+double precision; only a shard's best neighbours leave it.
 
 Equal vectors are one entry, which carries as many of its smallest ids as a result can need; all
 others of its ids lose every tie. Pivots come from a bounded sample by hash. exact_neighbours
@@ -60,13 +60,13 @@ def _orders(pivots: np.ndarray, length: int):
                 x = kept.column("v").flatten().to_numpy(zero_copy_only=False).reshape(kept.num_rows, -1)
                 near = -(x / np.linalg.norm(x, axis=1)[:, None]) @ pivots.T
                 order = np.argsort(near, axis=1, kind="stable")[:, :m].astype(np.uint16)
-                yield pa.RecordBatch.from_arrays([kept.column("id"), pa.array([o.tobytes() for o in order], pa.binary())], ["id", "pivots"])
+                yield pa.RecordBatch.from_arrays([kept.column("id"), pa.array([o.tobytes() for o in order], pa.binary()), pa.array([r.tobytes() for r in x], pa.binary())], ["id", "pivots", "vector"])
 
     return run
 
 
 def _post(pdf):
-    """The inverted files of one shard: per pivot the vectors that have it, and where; under -1 the vectors' ids."""
+    """The inverted files of one shard: per pivot the vectors that have it, and where; under -1 the ids, and the vectors."""
     import pandas as pd
 
     pdf = pdf.sort_values("id", ignore_index=True)
@@ -77,20 +77,24 @@ def _post(pdf):
     cuts = np.flatnonzero(np.diff(flat[by_pivot])) + 1
     groups = np.split(by_pivot, cuts)
     shard = int(pdf["shard"].iloc[0])
-    rows = [(shard, -1, pdf["id"].to_numpy(np.int64).tobytes(), b"", m)]
+    rows = [(shard, -1, pdf["id"].to_numpy(np.int64).tobytes(), b"".join(pdf["vector"]), m)]
     rows += [(shard, int(flat[g[0]]), (g // m).astype(np.uint32).tobytes(), (g % m).astype(np.uint16).tobytes(), m) for g in groups]
     return pd.DataFrame(rows, columns=["shard", "pivot", "members", "places", "length"])
 
 
-def _footrule(candidates: int):
+def _search(candidates: int, k: int):
     def run(key, queries, files):
-        """Each query's nearest vectors of one shard by footrule, the smaller id first in ties."""
+        """Of one shard: each query's nearest vectors by footrule, the smaller id first in ties; of these, the k with the
+        largest cosine."""
         import pandas as pd
 
-        out = {"query": [], "entry": [], "distance": []}
+        out = {"query": [], "entry": [], "score": []}
         if len(queries) and len(files):
             m = int(files["length"].iloc[0])
-            ids = np.frombuffer(files.loc[files["pivot"] == -1, "members"].iloc[0], np.int64)
+            head = files[files["pivot"] == -1].iloc[0]
+            ids = np.frombuffer(head["members"], np.int64)
+            vectors = np.frombuffer(head["places"], np.float64).reshape(len(ids), -1)
+            norms = np.linalg.norm(vectors, axis=1)
             places = {}
             for pivot, members, at in zip(files["pivot"], files["members"], files["places"], strict=True):
                 if pivot >= 0:
@@ -98,7 +102,7 @@ def _footrule(candidates: int):
                     column[np.frombuffer(members, np.uint32)] = np.frombuffer(at, np.uint16)
             # a vector's own pivots that the query lacks: m - place each; what all of them would add, less those read
             whole = np.int32(m * (m + 1) // 2)
-            for name, order in zip(queries["id"], queries["pivots"], strict=True):
+            for name, order, vector in zip(queries["id"], queries["pivots"], queries["vector"], strict=True):
                 distance = np.full(len(ids), whole, np.int32)
                 for i, pivot in enumerate(np.frombuffer(order, np.uint16).tolist()):
                     column = places.get(pivot)
@@ -106,13 +110,17 @@ def _footrule(candidates: int):
                         distance += m - i
                     else:
                         distance += np.abs(column - np.int16(i)) - (m - column)
-                k = min(candidates, len(ids))
-                limit = np.partition(distance, k - 1)[k - 1]
-                best = np.concatenate([np.flatnonzero(distance < limit), np.flatnonzero(distance == limit)])[:k]
-                out["query"].append(np.full(k, name))
-                out["entry"].append(ids[best])
-                out["distance"].append(distance[best])
-        return pd.DataFrame({c: np.concatenate(v) if v else np.zeros(0, np.int64) for c, v in out.items()})
+                c = min(candidates, len(ids))
+                limit = np.partition(distance, c - 1)[c - 1]
+                best = np.concatenate([np.flatnonzero(distance < limit), np.flatnonzero(distance == limit)])[:c]
+                q = np.frombuffer(vector, np.float64)
+                score = vectors[best] @ q / (norms[best] * np.linalg.norm(q))
+                top = np.lexsort((ids[best], -score))[:k]
+                out["query"].append(np.full(len(top), name))
+                out["entry"].append(ids[best[top]])
+                out["score"].append(score[top])
+        kinds = {"query": np.int64, "entry": np.int64, "score": np.float64}
+        return pd.DataFrame({c: np.concatenate(v) if v else np.zeros(0, kinds[c]) for c, v in out.items()})
 
     return run
 
@@ -140,8 +148,8 @@ class PermutationIndex:
         self.files = self.shelf.keep(files, "files")
 
     def orders(self, rows: DataFrame) -> DataFrame:
-        """(id, v) -> (id, pivots): the nearest pivots in order, as 16-bit numbers."""
-        return rows.mapInArrow(_orders(self.pivots, self.length), "id bigint, pivots binary")
+        """(id, v) -> (id, pivots, vector): the nearest pivots in order, as 16-bit numbers; the components as bytes."""
+        return rows.mapInArrow(_orders(self.pivots, self.length), "id bigint, pivots binary, vector binary")
 
     def search(self, queries: DataFrame, k: int = 5, candidates: int | None = None, block: int = 20_000) -> DataFrame:
         """(vec_id, v) queries -> (query_id, rank, vec_id, score), nearest first; a query does not find its own id.
@@ -157,18 +165,16 @@ class PermutationIndex:
         by_vector = self.shelf.keep(asked.groupBy("v").agg(F.min("vec_id").alias("query")), "queries")
         blocks = max(1, math.ceil(by_vector.count() / block))
         probes = self.orders(by_vector.select(F.col("query").alias("id"), "v")).withColumn("block", F.pmod(F.xxhash64("id", F.lit(7)), F.lit(blocks)).cast("int"))
-        probes = probes.select("id", "pivots", "block", F.explode(F.sequence(F.lit(0), F.lit(self.shards - 1))).alias("shard"))
+        probes = probes.select("id", "pivots", "vector", "block", F.explode(F.sequence(F.lit(0), F.lit(self.shards - 1))).alias("shard"))
         files = self.files.select("*", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
         # a shard's share of the candidates, with room for chance
         share = candidates if self.shards == 1 else math.ceil(1.3 * candidates / self.shards) + 20
-        seen = probes.groupBy("shard", "block").cogroup(files.groupBy("shard", "block")).applyInPandas(_footrule(share), "query bigint, entry bigint, distance int")
-        best = F.row_number().over(Window.partitionBy("query").orderBy("distance", "entry"))
-        found = seen.withColumn("r", best).where(F.col("r") <= candidates).select("query", "entry")
-        vectors = self.entries.select("entry", F.col("v").alias("w"), "ids")
-        scored = found.join(by_vector, "query").join(vectors, "entry").select("query", "ids", cosine(F.col("v"), F.col("w")).alias("score"))
+        # a query's own vector may be among them
+        found = probes.groupBy("shard", "block").cogroup(files.groupBy("shard", "block")).applyInPandas(_search(share, k + 1), "query bigint, entry bigint, score double")
+        depth = F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "entry"))
+        found = found.withColumn("r", depth).where(F.col("r") <= k + 1).drop("r")
         # a vector's best entries serve all queries that equal it
-        depth = F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), F.col("ids")[0]))
-        top = scored.withColumn("r", depth).where(F.col("r") <= k + 1).select("query", "score", F.explode("ids").alias("vec_id"))
+        top = found.join(self.entries.select("entry", "ids"), "entry").select("query", "score", F.explode("ids").alias("vec_id"))
         top = top.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "vec_id"))).where(F.col("r") <= k + 1)
         same = asked.join(by_vector, "v").select(F.col("vec_id").alias("query_id"), "query")
         answers = same.join(top, "query").where("query_id <> vec_id")
