@@ -72,6 +72,29 @@ def small(df: DataFrame, most_rows: int) -> DataFrame:
     return F.broadcast(df) if len(df.limit(most_rows + 1).select(F.lit(1)).collect()) <= most_rows else df
 
 
+def kept_in_process(name: str, make):
+    """What make() gives, kept for this Python worker's later tasks: shipped functions lose their globals between tasks."""
+    import types
+
+    store = sys.modules.setdefault("_revidx_kept", types.ModuleType("_revidx_kept"))
+    if not hasattr(store, name):
+        setattr(store, name, make())
+    return getattr(store, name)
+
+
+def give_back() -> None:
+    """Return memory that allocators hold but nobody uses: Python workers live on between tasks."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective finaliser over unsigned 64-bit integers."""
     x = x.astype(np.uint64, copy=True)
@@ -83,17 +106,16 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
-_powers: dict[str, np.ndarray] = {}
-
-
 def _power(kind: str, base: int, n: int) -> np.ndarray:
-    """base ** i modulo 2**64 for i < n, kept for the next call."""
-    have = _powers.get(kind)
+    """base ** i modulo 2**64 for i < n, kept for the next call unless it is long."""
+    powers = kept_in_process("powers", dict)
+    have = powers.get(kind)
     if have is None or len(have) < n:
         have = np.full(max(n, 1 << 16), base, np.uint64)
         have[0] = 1
         have = np.multiply.accumulate(have)
-        _powers[kind] = have
+        if n <= 1 << 22:
+            powers[kind] = have
     return have[:n]
 
 
@@ -106,7 +128,7 @@ def slice_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.nda
     return mix64((prefix[end] - prefix[start]) * _power("down", _INVERSE, len(data) + 1)[start])
 
 
-def text_blocks(batch, column: str, most_bytes: int = 8_000_000):
+def text_blocks(batch, column: str, most_bytes: int = 2_000_000):
     """Cuts of an Arrow record batch whose texts have about so many bytes each; a long text may be alone in its cut."""
     import pyarrow as pa
     import pyarrow.compute as pc
@@ -119,6 +141,7 @@ def text_blocks(batch, column: str, most_bytes: int = 8_000_000):
         to = max(at + 1, int(np.searchsorted(ends, before + most_bytes, side="right")))
         yield pa.Table.from_batches([batch.slice(at, to - at)]).combine_chunks()
         at = to
+    give_back()
 
 
 def words_of(texts):
@@ -149,5 +172,11 @@ def word_hashes(words) -> np.ndarray:
         return np.zeros(0, np.uint64)
     buffers = words.buffers()
     offsets = np.frombuffer(buffers[1], np.int64)[words.offset : words.offset + len(words) + 1]
-    data = np.frombuffer(buffers[2], np.uint8)[offsets[0] : offsets[-1]] if buffers[2] is not None else np.zeros(0, np.uint8)
-    return slice_hashes(data, offsets[:-1] - offsets[0], offsets[1:] - offsets[0])
+    data = np.frombuffer(buffers[2], np.uint8) if buffers[2] is not None else np.zeros(0, np.uint8)
+    out, at = np.empty(len(words), np.uint64), 0
+    while at < len(words):  # some megabytes at a time
+        to = max(at + 1, int(np.searchsorted(offsets, offsets[at] + 2_000_000, side="right")) - 1)
+        begin, end = offsets[at], offsets[to]
+        out[at:to] = slice_hashes(data[begin:end], offsets[at:to] - begin, offsets[at + 1 : to + 1] - begin)
+        at = to
+    return out

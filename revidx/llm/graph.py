@@ -2,33 +2,35 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from revidx.llm.common import Shelf
 
 
-def _tally(edges: DataFrame) -> tuple:
-    return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
+def _star(edges: DataFrame) -> DataFrame:
+    """(a, b) with m: the smallest of a and its neighbours b."""
+    return edges.withColumn("m", F.least(F.col("a"), F.min("b").over(Window.partitionBy("a"))))
 
 
 def components(edges: DataFrame, shelf: Shelf, name: str = "components", most_rounds: int = 60) -> DataFrame:
     """edges (a, b) -> (node, component), component the smallest node reachable; nodes without edges are absent.
 
     A round links every node's larger neighbours to its smallest one, then every node and its smaller neighbours to
-    the smallest of them; both are aggregates and joins by node. Each round's edges are a table in the shared folder.
+    the smallest of them. Each round's edges are a table in the shared folder; a count and a sum of hashes that are
+    taken as it is written tell when nothing changes any more.
     """
-    now = shelf.keep(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), f"{name}-0")
-    tally = _tally(now)
-    for step in range(1, most_rounds + 1):
-        both = now.union(now.select("b", "a"))
-        least = both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("m"))
-        large = both.join(least, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
-        down = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(down, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").union(down.select("a", "m")).distinct()
-        now = shelf.keep(small, f"{name}-{step}")
-        shelf.drop(f"{name}-{step - 1}")
-        last, tally = tally, _tally(now)
+    now = edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
+    tally = None
+    for step in range(most_rounds):
+        large = _star(now.union(now.select("b", "a"))).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b")
+        small = _star(large)
+        small = small.select(F.explode(F.array("a", "b")).alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
+        seen = Observation()
+        now = shelf.keep(small.observe(seen, F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("h")), f"{name}-{step}")
+        if step:
+            shelf.drop(f"{name}-{step - 1}")
+        last, tally = tally, tuple(seen.get.values())
         if tally == last:
             break
     parents = now.select(F.col("a").alias("node"), F.col("b").alias("component"))

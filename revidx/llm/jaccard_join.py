@@ -10,9 +10,9 @@ with more empty segments than that posts them, too, so no link is lost.
 
 Sets that share a key form a bucket; buckets are found by one shuffle of (key, set). Members are
 first linked to their bucket's first one, and components taken; then only buckets that still hold
-several components are looked at again, first against other members, at last all their pairs
-across components: whole sketches are compared in memory, and only pairs within the bound leave
-the task. All links are verified on the sets themselves. Equal sets are one node throughout.
+several components are looked at again: against other members, then by the nearest pair of any two
+components, at last by all pairs across components. Whole sketches are compared in memory, and only
+pairs within the bound leave the task. All links are verified on the sets themselves. Equal sets are one node throughout.
 
 Texts: A-Z lower-cased, words parted by ASCII white space. Texts with fewer words than a shingle
 have their word sequence as the one shingle; null, empty and blank texts have none and link with
@@ -22,6 +22,7 @@ like others. An empty table gives an empty result.
 
 from __future__ import annotations
 
+import math
 from functools import lru_cache
 
 import numpy as np
@@ -35,9 +36,9 @@ ship(__name__)
 
 #: 64-bit words of the folded sketch that pairs are compared by.
 FOLD = 16
-#: Bit positions of a segment.
-POSITIONS = 1 << 16
-#: Members of a bucket that are compared at once.
+#: Bit positions of a segment: so many that different shingles hardly ever flip the same bit.
+POSITIONS = 1 << 32
+#: Members of a bucket that one block holds.
 BLOCK = 2_000
 
 
@@ -55,15 +56,45 @@ def size_bands(num: int, den: int, most: int = 1 << 31) -> list[int]:
     return ends
 
 
-def band_classes(n: int, num: int, den: int) -> list[tuple[int, int, int]]:
-    """(class, largest difference, segments) for a set of size n. A class spans three bands and shares one with the next."""
-    ends = size_bands(num, den)
-    band = int(np.searchsorted(ends, n, side="right")) - 1
-    out = []
-    for c in {band // 2, (band - 1) // 2} if band else {0}:
-        d = largest_difference(2 * (ends[2 * c + 3] - 1), num, den)
-        out.append((c, d, 1 if d == 0 else d + 3 + d // 14))
-    return out
+@lru_cache
+def band_class(c: int, num: int, den: int) -> tuple[int, int, int]:
+    """(largest difference, segments, allowed empty segments) of a class of size bands.
+
+    Classes span three bands and share one with the next, or two bands where the threshold is low and segments would
+    hold too few shingles. A set of the class may have some more empty segments than its smallest one would by chance;
+    what is left of the segments beyond d and these are segments that linked sets agree in.
+    """
+    ends, step = size_bands(num, den), class_step(num, den)
+    low, high = ends[step * c], ends[step * (c + 1) + 1] - 1
+    d = largest_difference(2 * high, num, den)
+    if d == 0:
+        return 0, 1, 0
+    k = empty = 0
+    for _ in range(8):
+        empty = math.ceil(1.3 * max(k, d) * math.exp(-low / max(k, d))) + 2
+        k = d + empty + 2 + d // 16
+    return d, k, empty
+
+
+def class_step(num: int, den: int) -> int:
+    return 2 if 20 * num >= 17 * den else 1
+
+
+def classes_of(n: int, num: int, den: int) -> set[int]:
+    """The one or two classes of a set of size n."""
+    step = class_step(num, den)
+    band = int(np.searchsorted(size_bands(num, den), n, side="right")) - 1
+    return {band // step, (band - 1) // step} if band else {0}
+
+
+@lru_cache(maxsize=200_000)
+def agreeing_segments(n: int, m: int, num: int, den: int) -> int:
+    """Of how many keys two linked sets of these sizes share at least."""
+    apart, least = largest_difference(n + m, num, den), None
+    for c in classes_of(n, num, den) & classes_of(m, num, den):
+        _, k, empty = band_class(c, num, den)
+        least = min(k - apart - empty, least or k)
+    return max(1, least or 1)
 
 
 def shingle_sets(texts, width: int):
@@ -103,7 +134,8 @@ def folded(u: np.ndarray) -> bytes:
 def segment_keys(u: np.ndarray, num: int, den: int) -> np.ndarray:
     """The keys of a set's segments, in all its classes."""
     out = []
-    for c, d, k in band_classes(len(u), num, den):
+    for c in classes_of(len(u), num, den):
+        d, k, allowed = band_class(c, num, den)
         salt = np.uint64((c + 1) * 0x632BE59BD9B4E019 & 0xFFFFFFFFFFFFFFFF)
         z = mix64(u + salt)
         segment = ((z >> np.uint64(32)) * np.uint64(k)) >> np.uint64(32)
@@ -114,7 +146,7 @@ def segment_keys(u: np.ndarray, num: int, den: int) -> np.ndarray:
         parity = np.bitwise_xor.reduceat(bits[order], first)
         full = parity != 0
         keys = mix64(parity[full] + ordered[first][full])
-        if k - len(keys) >= k - d and d:  # more empty segments than spare ones
+        if k - len(keys) > allowed and d:
             empty = np.setdiff1d(np.arange(k, dtype=np.uint64), ordered[first][full])
             keys = np.concatenate([keys, mix64(empty * np.uint64(3) + salt + np.uint64(1))])
         out.append(keys)
@@ -132,7 +164,8 @@ def _rows(width: int):
                     n.append(len(u))
                     sig.append(signature(u) if len(u) else None)
                     sketch.append(folded(u) if len(u) else None)
-                yield pa.RecordBatch.from_arrays([block.column("doc_id").combine_chunks(), pa.array(n, pa.int64()), pa.array(sig, pa.int64()), pa.array(sketch, pa.binary())], ["doc_id", "n", "sig", "sketch"])
+                own = [block.column(c).combine_chunks() for c in ("doc_id", "text_key")]
+                yield pa.RecordBatch.from_arrays([*own, pa.array(n, pa.int64()), pa.array(sig, pa.int64()), pa.array(sketch, pa.binary())], ["doc_id", "text_key", "n", "sig", "sketch"])
 
     return run
 
@@ -143,7 +176,7 @@ def _keys(width: int, num: int, den: int):
 
         seen: set[int] = set()
         for batch in batches:
-            for block in text_blocks(batch, "text", 2_000_000):
+            for block in text_blocks(batch, "text"):
                 keys, sigs = [], []
                 for u in shingle_sets(block.column("text").combine_chunks(), width):
                     if len(u) and (s := signature(u)) not in seen:
@@ -191,10 +224,13 @@ def _sets(width: int):
     def run(batches):
         import pyarrow as pa
 
+        seen: set[int] = set()
         for batch in batches:
             for block in text_blocks(batch, "text"):
-                sets = [u for u in shingle_sets(block.column("text").combine_chunks(), width) if len(u)]
-                yield pa.RecordBatch.from_arrays([pa.array([signature(u) for u in sets], pa.int64()), pa.array([u.tobytes() for u in sets], pa.binary())], ["sig", "elements"])
+                sets = {signature(u): u for u in shingle_sets(block.column("text").combine_chunks(), width) if len(u)}
+                sets = {s: u for s, u in sets.items() if s not in seen}
+                seen.update(sets)
+                yield pa.RecordBatch.from_arrays([pa.array(list(sets), pa.int64()), pa.array([u.tobytes() for u in sets.values()], pa.binary())], ["sig", "elements"])
 
     return run
 
@@ -214,30 +250,87 @@ def _verify(num: int, den: int):
     return run
 
 
-def _across(num: int, den: int):
-    """One block of a bucket -> pairs of different components whose sketches are within the bound."""
+def telling_size(num: int, den: int) -> int:
+    """The largest size of sets that the folded sketch can still tell apart."""
+    return FOLD * 64 * 3 * (den + num) // (20 * (den - num))
+
+
+def _across(num: int, den: int, one_each: bool, most_pairs: int = 400_000):
+    """Rows sorted by bucket -> (a, b, shared, least): pairs of one bucket and different components.
+
+    shared: buckets of this task that hold both; least: of how many they need to be in. Pairs whose sketches are too
+    far apart are left out; sets without a sketch are too large for that. With one_each only the nearest pair of any
+    two components is told, among pairs that are looked at together. Buckets are gone through many at a time.
+    """
+
+    def close(sig, n, group, side, bits, told, i, j):
+        """Of pairs (i, j) of rows, those that may link."""
+        keep = (group[i] != group[j]) & (side[i] != side[j]) & (sig[i] != sig[j]) & (den * np.minimum(n[i], n[j]) >= num * np.maximum(n[i], n[j]))
+        i, j = i[keep], j[keep]
+        far = np.bitwise_count(bits[i] ^ bits[j]).sum(axis=1)
+        near = (far <= largest_difference(n[i] + n[j], num, den)) | ~told[i] | ~told[j]
+        i, j = i[near], j[near]
+        if one_each and len(i):
+            low, high = np.minimum(group[i], group[j]), np.maximum(group[i], group[j])
+            order = np.lexsort((far[near], high, low))
+            low, high = low[order], high[order]
+            kept = order[np.concatenate([[True], (low[1:] != low[:-1]) | (high[1:] != high[:-1])])]
+            i, j = i[kept], j[kept]
+        return i, j
+
+    def pairs_of(sizes, starts):
+        """All (i, j), i > j, of runs of rows, in portions."""
+        rows = np.arange(sizes.sum())
+        back = rows - np.repeat(starts, sizes)  # pairs of a row with those before it in its run
+        ends = np.cumsum(back)
+        at = 0
+        while at < len(rows):
+            before = ends[at - 1] if at else 0
+            to = max(at + 1, int(np.searchsorted(ends, before + most_pairs, side="right")))
+            i = np.repeat(rows[at:to], back[at:to])
+            j = np.arange(len(i)) - np.repeat(np.cumsum(back[at:to]) - back[at:to], back[at:to]) + np.repeat(rows[at:to] - back[at:to], back[at:to])
+            yield i, j
+            at = to
 
-    def run(pdf):
-        import pandas as pd
+    def run(batches):
+        import pyarrow as pa
 
-        pdf = pdf.drop_duplicates("sig").sort_values("sig", ignore_index=True)
-        sig, n, group, side = (pdf[c].to_numpy() for c in ("sig", "n", "component", "side"))
-        bits = np.frombuffer(b"".join(pdf["sketch"]), np.uint64).reshape(len(pdf), FOLD)
-        one_side = (side == side[0]).all()
-        out_a, out_b = [], []
-        for i in range(len(pdf) - 1):
-            rest = np.flatnonzero((group[i + 1 :] != group[i]) & (one_side | (side[i + 1 :] != side[i]))) + i + 1
-            if len(rest):
-                rest = rest[(den * np.minimum(n[rest], n[i]) >= num * np.maximum(n[rest], n[i]))]
-                apart = np.bitwise_count(bits[rest] ^ bits[i]).sum(axis=1)
-                rest = rest[apart <= largest_difference(n[rest] + n[i], num, den)]
-                out_a.append(np.full(len(rest), sig[i]))
-                out_b.append(sig[rest])
-        return pd.DataFrame({"a": np.concatenate(out_a or [np.zeros(0, np.int64)]), "b": np.concatenate(out_b or [np.zeros(0, np.int64)])})
+        held = None
+        for batch in _with_end(batches):
+            if batch is not None:
+                held = pa.Table.from_batches([batch]) if held is None else pa.concat_tables([held, pa.Table.from_batches([batch])])
+                bucket = held.column("bucket").to_numpy()
+                whole = int(np.searchsorted(bucket, bucket[-1]))
+                if not whole:
+                    continue
+                ready, held = held.slice(0, whole), held.slice(whole)
+            else:
+                ready, held = held, None
+            if ready is None or not ready.num_rows:
+                continue
+            bucket, sig, n, group, side = (ready.column(c).to_numpy() for c in ("bucket", "sig", "n", "component", "side"))
+            sketches = ready.column("sketch").to_pylist()
+            told = np.array([x is not None for x in sketches])
+            blank = bytes(8 * FOLD)
+            bits = np.frombuffer(b"".join(x or blank for x in sketches), np.uint64).reshape(-1, FOLD)
+            starts = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]]))
+            sizes = np.diff(np.concatenate([starts, [len(bucket)]]))
+            for i, j in pairs_of(sizes, starts):
+                i, j = close(sig, n, group, side, bits, told, i, j)
+                if len(i):
+                    both = np.stack([np.maximum(sig[i], sig[j]), np.minimum(sig[i], sig[j])])
+                    _, first, shared = np.unique(both, axis=1, return_index=True, return_counts=True)
+                    least = [1 if one_each else agreeing_segments(int(n[x]), int(n[y]), num, den) for x, y in zip(i[first].tolist(), j[first].tolist(), strict=True)]
+                    yield pa.RecordBatch.from_arrays([pa.array(both[0][first]), pa.array(both[1][first]), pa.array(shared), pa.array(least, pa.int64())], ["a", "b", "shared", "least"])
 
     return run
 
 
+def _with_end(batches):
+    yield from batches
+    yield None
+
+
 class JaccardJoin:
     """The join of one documents table; components() is its result."""
 
@@ -263,16 +356,19 @@ class JaccardJoin:
         num, den = self.num, self.den
         return pairs.join(left, "a").join(right, "b").mapInArrow(apart, "a bigint, b bigint")
 
-    def _verified(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    def _verified(self, pairs: DataFrame, sets: DataFrame, name: str) -> DataFrame:
+        pairs = self.shelf.keep(pairs, name)
+        needed = pairs.select(F.explode(F.array("a", "b")).alias("sig")).distinct()
+        sets = sets.join(small(needed, self.most), "sig", "left_semi")
         joined = pairs.join(sets.select(F.col("sig").alias("a"), F.col("elements").alias("x")), "a").join(sets.select(F.col("sig").alias("b"), F.col("elements").alias("y")), "b")
         return joined.select("a", "b", "x", "y").mapInArrow(_verify(self.num, self.den), "a bigint, b bigint")
 
     def rows(self) -> DataFrame:
-        """(doc_id, n, sig, sketch): a row per document."""
-        return self.docs.mapInArrow(_rows(self.width), "doc_id bigint, n bigint, sig bigint, sketch binary")
+        """(doc_id, text_key, n, sig, sketch): a row per document; text_key is xxhash64 of its text."""
+        return self.docs.withColumn("text_key", F.xxhash64("text")).mapInArrow(_rows(self.width), "doc_id bigint, text_key bigint, n bigint, sig bigint, sketch binary")
 
     def components(self) -> DataFrame:
-        """(doc_id, n_shingles, component_id, sig): a row per document."""
+        """(doc_id, text_key, n_shingles, component_id, sig): a row per document."""
         shelf = self.shelf
         rows = shelf.keep(self.rows(), "rows")
         nodes = rows.where(F.col("sig").isNotNull()).groupBy("sig").agg(F.min("doc_id").alias("doc_id"), F.max("n").alias("n"), F.max("sketch").alias("sketch"))
@@ -282,14 +378,18 @@ class JaccardJoin:
         members = shelf.keep(buckets.select("sig").distinct().join(nodes, "sig"), "members")
         wanted = members.select(F.col("doc_id").alias("wanted"))
         texts = self.docs.join(small(wanted, self.most), self.docs["doc_id"].eqNullSafe(F.col("wanted")), "left_semi")
-        sets = texts.mapInArrow(_sets(self.width), "sig bigint, elements binary").join(members.select("sig"), "sig", "left_semi").dropDuplicates(["sig"])
+        # only representatives come through, once in a task
+        sets = texts.mapInArrow(_sets(self.width), "sig bigint, elements binary").join(small(members.select("sig"), self.most), "sig", "left_semi")
         sets = shelf.keep(sets, "sets")
 
         # each member to the first of the centers that its sketch allows
         pairs = buckets.where("sig <> center").select(F.col("sig").alias("a"), F.col("center").alias("b")).distinct()
-        links = shelf.keep(self._verified(self._checked(pairs, members).groupBy("a").agg(F.min("b").alias("b")), sets), "links-0")
+        links = shelf.keep(self._verified(self._checked(pairs, members).groupBy("a").agg(F.min("b").alias("b")), sets, "pairs-0"), "links-0")
         found = shelf.keep(components(links, shelf, "c0"), "found-0")
-        for step in (1, 2, 3):
+        stalled = False
+        for step, how in enumerate(("center", "nearest", "nearest", "nearest", "all"), 1):
+            if stalled and how == "nearest":
+                continue
             label = members.select("sig", "n", "sketch").join(found.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
             label = shelf.keep(label, f"label-{step}")
             named = buckets.select("key", "sig").join(label.select("sig", "component"), "sig")
@@ -297,19 +397,31 @@ class JaccardJoin:
             left = shelf.keep(named.join(mixed.select("key", "m"), "key"), f"left-{step}")
             if left.isEmpty():
                 break
-            if step < 3:  # against one other member, another one in each bucket
+            if how == "center":  # against one other member, another one in each bucket
                 center = left.groupBy("key").agg(F.min_by(F.struct("sig", "component"), F.xxhash64("sig", "key", F.lit(step))).alias("center"))
                 pairs = left.join(center, "key").where(F.col("component") != F.col("center.component")).select(F.greatest("sig", "center.sig").alias("a"), F.least("sig", "center.sig").alias("b")).distinct()
                 pairs = self._checked(pairs, members).withColumn("w", F.xxhash64("a", "b")).groupBy("a").agg(F.min_by("b", "w").alias("b"))
             else:
+                tells = F.col("n") <= telling_size(self.num, self.den)
+                known = label.withColumn("sketch", F.when(tells, F.col("sketch")))
+                if how == "nearest":
+                    known = known.where(tells)
                 parts = F.ceil(F.col("m") / BLOCK).cast("int")
                 dealt = left.withColumn("parts", parts).withColumn("i", F.pmod(F.xxhash64("sig"), F.col("parts")).cast("int"))
-                dealt = dealt.select("key", "sig", F.col("i").alias("side"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("j")).withColumns({"p": F.least("side", "j"), "q": F.greatest("side", "j")})
-                pairs = dealt.drop("j").join(label, "sig").groupBy("key", "p", "q").applyInPandas(_across(self.num, self.den), "a bigint, b bigint").distinct()
-            links = links.union(shelf.keep(self._verified(pairs, sets), f"links-{step}"))
+                dealt = dealt.select("key", "sig", "i", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("j"))
+                # a block meets itself once, each pair of its rows apart; two blocks meet each other only
+                side = F.when(F.col("i") == F.col("j"), F.monotonically_increasing_id()).otherwise(F.col("i").cast("bigint"))
+                dealt = dealt.select(F.xxhash64("key", F.least("i", "j"), F.greatest("i", "j")).alias("bucket"), "sig", side.alias("side")).join(known, "sig")
+                met = dealt.repartition("bucket").sortWithinPartitions("bucket").select("bucket", "sig", "n", "component", "side", "sketch").mapInArrow(_across(self.num, self.den, how == "nearest"), "a bigint, b bigint, shared bigint, least bigint")
+                pairs = met.groupBy("a", "b").agg(F.sum("shared").alias("shared"), F.max("least").alias("least")).where("shared >= least").select("a", "b")
+            more = shelf.keep(self._verified(pairs, sets, f"pairs-{step}"), f"links-{step}")
+            if more.isEmpty():
+                stalled = how == "nearest"
+                continue
+            links = links.union(more)
             found = shelf.keep(components(links, shelf, f"c{step}"), f"found-{step}")
         smallest = members.select("sig", "doc_id").join(found.withColumnRenamed("node", "sig"), "sig").groupBy("component").agg(F.min("doc_id").alias("component_id"))
         named = found.join(smallest, "component").select(F.col("node").alias("sig"), "component_id")
         own = nodes.select("sig", F.col("doc_id").alias("own")).join(named, "sig", "left").select("sig", F.coalesce("component_id", "own").alias("component_id"))
-        out = rows.select("doc_id", F.col("n").alias("n_shingles"), "sig").join(own, "sig", "left")
-        return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), "sig")
+        out = rows.select("doc_id", "text_key", F.col("n").alias("n_shingles"), "sig").join(own, "sig", "left")
+        return out.select("doc_id", "text_key", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), "sig")

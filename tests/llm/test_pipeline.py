@@ -41,3 +41,11 @@ def test_empty_documents(spark):
     for _, stage in corpus_pipeline.STAGES:
         docs = stage(spark, docs, "/root/testdata/sf0.001")
     assert docs.count() == 0 and language_id.UNDETERMINED == "und"
+
+
+def test_repeated_rows_and_keys(spark):
+    text = " ".join(f"w{i}" for i in range(40))
+    rows = [(1, text, "en", "a", 1), (1, text, "en", "a", 1), (1, "quite another text that has its own words in it", "en", "a", 1), (2, text + " more", "en", "b", 1), (3, None, None, None, None), (3, None, None, None, None), (None, "a text without a key but with words", "en", "a", 1)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    kept = corpus_pipeline.keep_one_of_each(spark, docs, "")
+    assert sorted((str(r.doc_id), (r.text or "")[:5]) for r in kept.collect()) == [("1", "quite"), ("1", "w0 w1"), ("3", ""), ("3", ""), ("None", "a tex")]
