@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from revidx.llm.common import ship, text_blocks, words_of
+from revidx.llm.common import kept_in_process, ship, text_blocks, words_of
 
 ship(__name__)
 
@@ -31,47 +31,128 @@ SCHEMA = T.StructType([
 ])
 
 
+#: How the word tokenizer's file splits lower-case text; each match is a unit that is encoded alone.
+UNITS = r"('s|'t|'re|'ve|'m|'ll|'d|\pL+|\pN|[^\s\pL\pN]+)"
+#: Words of these characters are not changed by the file's normaliser, once in lower case.
+PLAIN = r"^[\x21-\x7e\x{a1}-\x{ff}]+$"
+
+
+class _Known:
+    """Lists of ids by string, up to so many strings."""
+
+    def __init__(self, most: int):
+        import numpy as np
+
+        self.most, self.row = most, {}
+        self.ids, self.starts = np.zeros(0, np.int32), np.zeros(1, np.int64)
+
+    def look_up(self, keys: list[str], make):
+        """(ids, starts, rows): key i has ids[starts[rows[i]]:starts[rows[i] + 1]]. make(new keys) -> their ids, one
+        behind the other, and their lengths."""
+        import numpy as np
+
+        rows = np.fromiter((self.row.get(k, -1) for k in keys), np.int64, len(keys))
+        new = np.flatnonzero(rows < 0)
+        if not len(new):
+            return self.ids, self.starts, rows
+        fresh = [keys[i] for i in new.tolist()]
+        values, lengths = make(fresh)
+        ids, starts = np.concatenate([self.ids, values]), np.concatenate([self.starts, self.starts[-1] + np.cumsum(lengths)])
+        first = len(self.starts) - 1
+        rows[new] = np.arange(first, first + len(new))
+        if len(self.row) < self.most:
+            self.row.update(zip(fresh, range(first, first + len(new)), strict=True))
+            self.ids, self.starts = ids, starts
+        return ids, starts, rows
+
+
 class WordEncoder:
     """Encodes texts with a tokenizer that drops white space, each distinct word once.
 
-    Between white-space words such a tokenizer keeps no state, so a text's ids are its words' ids
-    in turn. Distinct words go through the library together, parted by a special token; texts
-    that hold a special token's own string are encoded whole.
+    Between white-space words such a tokenizer keeps no state, so a text's ids are its words' ids in turn. New words
+    are cut into the tokenizer's own units, and distinct units go through the library many at a time: a unit's last id
+    is one that ends a word, which parts them again. Words outside PLAIN go through the whole tokenizer one by one,
+    and so do texts that hold the string of a special token. Other tokenizers encode whole texts.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, most_known: int = 400_000):
         import json
         import os
 
+        import numpy as np
+
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, normalizers, pre_tokenizers
 
-        self.model = Tokenizer.from_file(path)
-        self.model.no_truncation()
-        self.model.no_padding()
+        self.path, self.model = path, None
         with open(path) as f:
             form = json.load(f)
         self.special = [x["content"] for x in form["added_tokens"]]
-        split = json.dumps(form["pre_tokenizer"])
-        self.by_word = bool(self.special) and '"Removed"' in split and "\\\\s" in split and '"invert": true' in split
-        self.mark = self.special[0] if self.special else None
-        self.mark_id = self.model.token_to_id(self.mark) if self.mark else None
+        split = (form["pre_tokenizer"] or {}).get("pretokenizers", [{}])[0]
+        pattern = split.get("pattern", {}).get("Regex", "").replace("[\\p{L}]", "\\pL").replace("[\\p{N}]", "\\pN").replace("\\p{L}", "\\pL").replace("\\p{N}", "\\pN")
+        ends = form["model"].get("end_of_word_suffix")
+        self.by_word = f"({pattern})" == UNITS and split.get("behavior") == "Removed" and split.get("invert") is True and bool(ends)
+        self.words, self.known_units = _Known(most_known), _Known(most_known)
+        if self.by_word:
+            self.units = Tokenizer.from_file(path)
+            self.units.normalizer = normalizers.Sequence([])
+            self.units.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+            vocabulary = form["model"]["vocab"]
+            self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
+            self.ends_word[[i for x, i in vocabulary.items() if x.endswith(ends)]] = True
 
     def whole(self, texts: list[str]) -> list[list[int]]:
+        if self.model is None:
+            from tokenizers import Tokenizer
+
+            self.model = Tokenizer.from_file(self.path)
+            self.model.no_truncation()
+            self.model.no_padding()
         return [x.ids for x in self.model.encode_batch(texts, add_special_tokens=False)]
 
+    def _unit_ids(self, units: list[str], many: int = 2_000):
+        """ids of all units, and each unit's number of ids."""
+        import numpy as np
+
+        lines = [" ".join(units[i : i + many]) for i in range(0, len(units), many)]
+        ids = [np.array(x.ids, np.int32) for x in self.units.encode_batch_fast(lines, add_special_tokens=False)]
+        flat = np.concatenate(ids) if ids else np.zeros(0, np.int32)
+        ends = np.flatnonzero(self.ends_word[flat]) + 1
+        assert len(ends) == len(units)
+        return flat, np.diff(ends, prepend=0)
+
+    def _new_words(self, words: list[str]):
+        """ids of all words, and each word's number of ids."""
+        import numpy as np
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        words = pa.array(words, pa.large_string())
+        low, plain = pc.utf8_lower(words), pc.match_substring_regex(words, PLAIN)
+        odd = np.flatnonzero(~plain.to_numpy(zero_copy_only=False))
+        offsets, units = words_of(pc.replace_substring_regex(pc.if_else(plain, low, ""), UNITS, r"\1 "))
+        coded = pc.dictionary_encode(units)
+        coded = coded.combine_chunks() if isinstance(coded, pa.ChunkedArray) else coded
+        flat, starts, rows = self.known_units.look_up(coded.dictionary.to_pylist(), self._unit_ids)
+        values, lengths = take_lists(flat, starts, rows[coded.indices.to_numpy()])
+        ends = np.concatenate([[0], np.cumsum(lengths)])[offsets]
+        if not len(odd):
+            return values, np.diff(ends)
+        pieces = [values[a:b] for a, b in zip(ends[:-1].tolist(), ends[1:].tolist(), strict=True)]
+        for i, ids in zip(odd.tolist(), self.whole(words.take(pa.array(odd)).to_pylist()) if len(odd) else [], strict=True):
+            pieces[i] = np.array(ids, np.int32)
+        return np.concatenate(pieces), np.array([len(x) for x in pieces])
+
     def encode(self, texts):
         """Arrow string array without nulls -> Arrow list array of int32 ids."""
         import numpy as np
         import pyarrow as pa
         import pyarrow.compute as pc
 
-        kind = pa.list_(pa.int32())
-        odd = pc.match_substring(texts, self.special[0]) if self.special else pa.array([False] * len(texts))
-        for x in self.special[1:]:
-            odd = pc.or_(odd, pc.match_substring(texts, x))
-        if not self.by_word or pc.any(odd).as_py():
-            odd = odd.to_numpy(zero_copy_only=False) if self.by_word else np.ones(len(texts), bool)
+        odd = np.full(len(texts), not self.by_word)
+        for x in self.special if self.by_word else []:
+            odd |= pc.match_substring(texts, x).to_numpy(zero_copy_only=False)
+        if odd.any():
             out = [None] * len(texts)
             for i, ids in zip(np.flatnonzero(odd), self.whole(texts.filter(pa.array(odd)).to_pylist()), strict=True):
                 out[i] = ids
@@ -79,27 +160,26 @@ class WordEncoder:
             if len(rest):
                 for i, ids in zip(rest, self.encode(texts.take(pa.array(rest))).to_pylist(), strict=True):
                     out[i] = ids
-            return pa.array(out, kind)
+            return pa.array(out, pa.list_(pa.int32()))
         offsets, words = words_of(texts)
         coded = pc.dictionary_encode(words)
-        if isinstance(coded, pa.ChunkedArray):
-            coded = coded.combine_chunks()
-        distinct, ids, lengths = coded.dictionary, [], []
-        for at in range(0, len(distinct), 20_000):
-            some = distinct.slice(at, 20_000).to_pylist()
-            line = f" {self.mark} ".join(some)
-            flat = np.array(self.model.encode(line, add_special_tokens=False).ids, np.int32)
-            cuts = np.flatnonzero(flat == self.mark_id)
-            assert len(cuts) == len(some) - 1
-            ids.append(np.delete(flat, cuts))
-            lengths.append(np.diff(np.concatenate([[-1], cuts, [len(flat)]])) - 1)
-        lengths = np.concatenate(lengths) if lengths else np.zeros(0, np.int64)
-        starts = np.concatenate([[0], np.cumsum(lengths)]).astype(np.int32)
-        table = pa.ListArray.from_arrays(pa.array(starts), pa.array(np.concatenate(ids) if ids else np.zeros(0, np.int32)))
-        which = coded.indices.to_numpy()
-        values = pa.array(np.zeros(0, np.int32)) if not len(which) else table.take(coded.indices).flatten()
-        ends = np.concatenate([[0], np.cumsum(lengths[which])]).astype(np.int64)
-        return pa.ListArray.from_arrays(pa.array(ends[offsets].astype(np.int32)), values)
+        coded = coded.combine_chunks() if isinstance(coded, pa.ChunkedArray) else coded
+        ids, starts, rows = self.words.look_up(coded.dictionary.to_pylist(), self._new_words)
+        values, lengths = take_lists(ids, starts, rows[coded.indices.to_numpy()])
+        ends = np.concatenate([[0], np.cumsum(lengths)])
+        return pa.ListArray.from_arrays(pa.array(ends[offsets].astype(np.int32)), pa.array(values))
+
+
+def take_lists(values, starts, rows):
+    """The lists values[starts[r]:starts[r + 1]] of all rows one behind the other, and their lengths."""
+    import numpy as np
+
+    lengths = starts[rows + 1] - starts[rows]
+    ends = np.cumsum(lengths)
+    if not len(rows) or not ends[-1]:
+        return np.zeros(0, np.int32), lengths
+    at = np.arange(ends[-1]) + np.repeat(starts[rows] - ends + lengths, lengths)
+    return values[at], lengths
 
 
 def _append_end(lists, end_id: int):
@@ -125,9 +205,9 @@ def _encode(path: str, end_id: int):
         import numpy as np
         import pyarrow as pa
 
-        encoder, start = WordEncoder(path), 0
+        encoder, start = kept_in_process("encoder:" + path, lambda: WordEncoder(path)), 0
         for batch in batches:
-            for block in text_blocks(batch, "text"):
+            for block in text_blocks(batch, "text", 3_000_000):
                 lists = _append_end(encoder.encode(block.column("text").combine_chunks()), end_id)
                 n = np.diff(lists.offsets.to_numpy()).astype(np.int64)
                 starts = start + np.cumsum(n) - n
