@@ -26,10 +26,19 @@ def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of documents joined by five-word-shingle similarities of 0.8 and more, the one with the smallest doc_id stays."""
-    found = jaccard_join.JaccardJoin(docs, width=5, num=4, den=5).components()
-    gone = found.where("doc_id <> component_id").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*COLUMNS)
+    """Of documents joined by five-word-shingle similarities of 0.8 and more, the one with the smallest doc_id stays.
+
+    Of rows with equal doc_id and text one stays; rows with equal doc_id and other texts are documents of their own.
+    """
+    shelf = Shelf(spark, "one-of-each")
+    found = shelf.keep(jaccard_join.JaccardJoin(docs, width=5, num=4, den=5).components().where("n_shingles > 0").select("doc_id", "text_key", "component_id"), "found")
+    gone = found.where("doc_id <> component_id").select("doc_id", "text_key").distinct()
+    keyed = docs.withColumn("text_key", decontaminate.text_key(F.col("text")))
+    kept = keyed.join(gone, ["doc_id", "text_key"], "left_anti")
+    if not found.groupBy("doc_id", "text_key").count().where("count > 1").isEmpty():
+        blank = kept.where(F.trim(F.coalesce("text", F.lit(""))) == "")
+        kept = kept.where(F.trim(F.coalesce("text", F.lit(""))) != "").dropDuplicates(["doc_id", "text_key"]).union(blank)
+    return kept.select(*COLUMNS)
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
