@@ -29,7 +29,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from revidx.llm.common import Shelf, mix64, ship, small, text_blocks, word_hashes, words_of
+from revidx.llm.common import Shelf, give_back, mix64, ship, small, text_blocks, word_hashes, words_of
 from revidx.llm.graph import components
 
 ship(__name__)
@@ -255,7 +255,7 @@ def telling_size(num: int, den: int) -> int:
     return FOLD * 64 * 3 * (den + num) // (20 * (den - num))
 
 
-def _across(num: int, den: int, one_each: bool, most_pairs: int = 400_000):
+def _across(num: int, den: int, one_each: bool, most_pairs: int = 100_000):
     """Rows sorted by bucket -> (a, b, shared, least): pairs of one bucket and different components.
 
     shared: buckets of this task that hold both; least: of how many they need to be in. Pairs whose sketches are too
@@ -322,6 +322,7 @@ def _across(num: int, den: int, one_each: bool, most_pairs: int = 400_000):
                     _, first, shared = np.unique(both, axis=1, return_index=True, return_counts=True)
                     least = [1 if one_each else agreeing_segments(int(n[x]), int(n[y]), num, den) for x, y in zip(i[first].tolist(), j[first].tolist(), strict=True)]
                     yield pa.RecordBatch.from_arrays([pa.array(both[0][first]), pa.array(both[1][first]), pa.array(shared), pa.array(least, pa.int64())], ["a", "b", "shared", "least"])
+        give_back()
 
     return run
 
@@ -334,7 +335,7 @@ def _with_end(batches):
 class JaccardJoin:
     """The join of one documents table; components() is its result."""
 
-    def __init__(self, docs: DataFrame, width: int = 4, num: int = 85, den: int = 100, shelf: Shelf | None = None, doc_id: str = "doc_id", text: str = "text", most_broadcast_rows: int = 100_000):
+    def __init__(self, docs: DataFrame, width: int = 4, num: int = 85, den: int = 100, shelf: Shelf | None = None, doc_id: str = "doc_id", text: str = "text", most_broadcast_rows: int = 200_000):
         self.docs = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
         self.width, self.num, self.den, self.most = width, num, den, most_broadcast_rows
         self.shelf = shelf or Shelf(docs.sparkSession, "jaccard")
@@ -392,7 +393,7 @@ class JaccardJoin:
                 continue
             label = members.select("sig", "n", "sketch").join(found.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
             label = shelf.keep(label, f"label-{step}")
-            named = buckets.select("key", "sig").join(label.select("sig", "component"), "sig")
+            named = buckets.select("key", "sig").join(small(label.select("sig", "component"), self.most), "sig")
             mixed = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("m")).where("lo < hi")
             left = shelf.keep(named.join(mixed.select("key", "m"), "key"), f"left-{step}")
             if left.isEmpty():
@@ -411,7 +412,7 @@ class JaccardJoin:
                 dealt = dealt.select("key", "sig", "i", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("j"))
                 # a block meets itself once, each pair of its rows apart; two blocks meet each other only
                 side = F.when(F.col("i") == F.col("j"), F.monotonically_increasing_id()).otherwise(F.col("i").cast("bigint"))
-                dealt = dealt.select(F.xxhash64("key", F.least("i", "j"), F.greatest("i", "j")).alias("bucket"), "sig", side.alias("side")).join(known, "sig")
+                dealt = dealt.select(F.xxhash64("key", F.least("i", "j"), F.greatest("i", "j")).alias("bucket"), "sig", side.alias("side")).join(small(known, self.most), "sig")
                 met = dealt.repartition("bucket").sortWithinPartitions("bucket").select("bucket", "sig", "n", "component", "side", "sketch").mapInArrow(_across(self.num, self.den, how == "nearest"), "a bigint, b bigint, shared bigint, least bigint")
                 pairs = met.groupBy("a", "b").agg(F.sum("shared").alias("shared"), F.max("least").alias("least")).where("shared >= least").select("a", "b")
             more = shelf.keep(self._verified(pairs, sets, f"pairs-{step}"), f"links-{step}")
