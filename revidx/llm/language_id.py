@@ -164,13 +164,13 @@ def _sample(docs: DataFrame, sample_docs: int, key: str, text: str, lang: str) -
     return labelled.where(uniform < share).select(F.col(lang).alias("lang"), F.col(text).alias("text"))
 
 
-def fit(docs: DataFrame, vocabulary_path: str, sample_docs: int = 600, rounds: int = 3, key: str = "doc_id", text: str = "text", lang: str = "lang") -> LanguageModel:
-    """Learn from a bounded sample of labelled rows. Words are counted, and expectations summed, by Spark; the driver gets
+def fit(docs: DataFrame, vocabulary_path: str, sample_docs: int = 600, rounds: int = 3, longest_word: int = 200, key: str = "doc_id", text: str = "text", lang: str = "lang") -> LanguageModel:
+    """Learn from a bounded sample of labelled rows; words of over longest_word characters teach nothing. Words are counted, and expectations summed, by Spark; the driver gets
     pieces x languages numbers a round."""
     pieces = vocabulary(vocabulary_path)
     sample = _sample(docs, sample_docs, key, text, lang)
     words = F.explode(F.split(F.lower("text"), r"[\x20\x09-\x0D]+"))
-    counted = sample.select("lang", words.alias("word")).where("word <> ''").groupBy("lang", "word").agg(F.count("*").alias("n")).persist()
+    counted = sample.select("lang", words.alias("word")).where(F.char_length("word").between(1, longest_word)).groupBy("lang", "word").agg(F.count("*").alias("n")).persist()
     totals = {r[0]: r[1] for r in counted.groupBy("lang").agg(F.sum("n")).collect()}
     languages = sorted(totals)
     n = len(pieces)
@@ -233,8 +233,8 @@ def _predict(model: LanguageModel, keep_text: bool):
                 for rows, codes in code_matrices(names):
                     got[rows] = forward(lattice, codes, model.table)
                 scores[fresh] = got
-                if len(known) < 200_000:  # words that come again in the task
-                    known.update((w, got[i]) for i, w in enumerate(names) if len(w) < 8)
+                if len(known) < 60_000:  # words that come again in the task
+                    known.update((w, got[i].copy()) for i, w in enumerate(names) if len(w) < 8)
                 which = coded.indices.to_numpy()
                 total = np.tile(model.log_prior, (len(texts), 1))
                 for k in range(len(model.languages)):

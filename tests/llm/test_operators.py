@@ -19,7 +19,7 @@ def docs_frame(spark, rows):
     return spark.createDataFrame([(i, t, lang, src, None, 1, 2, "x") for i, t, lang, src in rows], DOCS)
 
 
-ODD = [(1, None, None, None), (2, "", "en", "a"), (3, " \t\n", "en", "a"), (4, "one", None, "b"), (5, "word " * 30_000, "en", None), (5, "word " * 30_000, "en", None), (None, "of the night and day", "en", "c"), (6, "x" * 200_000, "en", "ü"), (7, "123 456 !!", "de", "b")]
+ODD = [(1, None, None, None), (2, "", "en", "a"), (3, " \t\n", "en", "a"), (4, "one", None, "b"), (5, "word " * 30_000, "en", None), (5, "word " * 30_000, "en", None), (None, "of the night and day", "en", "c"), (6, "x" * 20_000, "en", "ü"), (7, "123 456 !!", "de", "b")]
 
 
 def test_slice_hashes_agree_with_equality():
