@@ -75,7 +75,7 @@ class WordEncoder:
     and so do texts that hold the string of a special token. Other tokenizers encode whole texts.
     """
 
-    def __init__(self, path: str, most_known: int = 400_000):
+    def __init__(self, path: str, most_known: int = 150_000):
         import json
         import os
 
@@ -130,7 +130,10 @@ class WordEncoder:
         words = pa.array(words, pa.large_string())
         low, plain = pc.utf8_lower(words), pc.match_substring_regex(words, PLAIN)
         odd = np.flatnonzero(~plain.to_numpy(zero_copy_only=False))
-        offsets, units = words_of(pc.replace_substring_regex(pc.if_else(plain, low, ""), UNITS, r"\1 "))
+        # a word of letters is one unit
+        letters = pc.match_substring_regex(low, r"^\pL+$")
+        cut = pc.replace_substring_regex(pc.if_else(pc.and_not(plain, letters), low, ""), UNITS, r"\1 ")
+        offsets, units = words_of(pc.if_else(pc.and_(plain, letters), low, cut))
         coded = pc.dictionary_encode(units)
         coded = coded.combine_chunks() if isinstance(coded, pa.ChunkedArray) else coded
         flat, starts, rows = self.known_units.look_up(coded.dictionary.to_pylist(), self._unit_ids)
@@ -207,7 +210,7 @@ def _encode(path: str, end_id: int):
 
         encoder, start = kept_in_process("encoder:" + path, lambda: WordEncoder(path)), 0
         for batch in batches:
-            for block in text_blocks(batch, "text", 3_000_000):
+            for block in text_blocks(batch, "text", 8_000_000):
                 lists = _append_end(encoder.encode(block.column("text").combine_chunks()), end_id)
                 n = np.diff(lists.offsets.to_numpy()).astype(np.int64)
                 starts = start + np.cumsum(n) - n
