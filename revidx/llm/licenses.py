@@ -1,12 +1,16 @@
 """License scan: text segments against licence templates by the Dice coefficient of word bigrams.
 
-A segment is a line, or a run of lines between blank ones, or the whole text; each is normalised
-to lower-case words of letters and digits. Its bigram multiset is compared with a template's: the
-Dice coefficient is twice the common bigrams over all bigrams of both. A segment with a bigrams can
+A segment is a line, a run of lines between blank ones (a paragraph), a run of paragraphs, the whole
+text, or, in a text longer than a template's bounds below, any window of words; each is normalised to
+lower-case words of letters and digits. A text within a template's bounds is compared with it as it
+stands: no words are cut off it that tell it from the template. A segment's bigram multiset is compared
+with a template's: the Dice coefficient is twice the common bigrams over all bigrams of both. A segment with a bigrams can
 reach a threshold t with a template of m bigrams only if a * t / (2 - t) <= m <= a * (2 - t) / t:
 only templates within these bounds are compared. Reaching it also takes t / (2 - t) of the
 template's bigrams, so a text without any of a template's rarest remaining ones is passed by;
-a search for these runs over whole texts first. Neither step drops a match.
+a search for these runs over whole texts first. Runs and windows are only looked at where enough of a
+template's bigrams stand close enough together; the best window begins and ends on one of them. None of
+these steps drops a match.
 
 Of each (document, template) the best segment is returned, the first of equals. Null and empty
 texts match nothing. Rows are scanned one by one: equal rows give equal results. An empty table
@@ -15,8 +19,10 @@ gives an empty result; extra columns are ignored.
 
 from __future__ import annotations
 
+import math
 import re
-from collections import Counter
+from bisect import bisect_left
+from collections import Counter, defaultdict
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -60,14 +66,18 @@ def dice(a: Counter, b: Counter) -> float:
     return 2 * (a & b).total() / total if total else 0.0
 
 
+def word_spans(text: str) -> list[tuple[str, int, int]]:
+    """(word, start, end) of each word of word_list(text), by positions in text."""
+    lower = text.lower()
+    if len(lower) == len(text):
+        return [(m[0], m.start(), m.end()) for m in _WORD.finditer(lower)]
+    source = [i for i, c in enumerate(text) for _ in c.lower()]  # some characters have two in lower case
+    return [(m[0], source[m.start()], source[m.end() - 1] + 1) for m in _WORD.finditer(lower)]
+
+
 def segments(text: str):
-    """(kind, start, length) of lines, paragraphs of several lines, and the whole text if it has several paragraphs."""
-    paragraphs = [(m.start(), m.end()) for m in re.finditer(r"\S[^\n]*(?:\n[^\n]*\S[^\n]*)*", text)]
-    lines = [(m.start(), m.end()) for m in re.finditer(r"[^\n]*\S[^\n]*", text)]
-    yield from (("line", a, b - a) for a, b in lines)
-    yield from (("paragraph", a, b - a) for a, b in paragraphs if "\n" in text[a:b])
-    if len(paragraphs) > 1:
-        yield "text", 0, len(text)
+    """(kind, start, length) of all segments that TEMPLATES are compared with at 0.8."""
+    return Scanner(TEMPLATES, 0.8).segments(text)
 
 
 class Scanner:
@@ -78,6 +88,10 @@ class Scanner:
         self.forms = {name: bigrams(text) for name, text in templates.items()}
         self.sizes = {name: form.total() for name, form in self.forms.items()}
         uses = Counter(b for form in self.forms.values() for b in form)
+        self.users = defaultdict(list)
+        for name, form in self.forms.items():
+            for b in form:
+                self.users[b].append(name)
         anchors = set()
         for name, form in self.forms.items():
             # a segment that reaches the threshold lacks at most `spare` of the template's bigrams
@@ -90,12 +104,82 @@ class Scanner:
                 got += form[b]
         self.pattern = "(?i)(?:" + "|".join(rf"{re.escape(a)}[^\pL\p{{N}}]+{re.escape(b)}" for a, b in sorted(anchors)) + ")"
 
+    def bounds(self, name: str) -> tuple[int, int]:
+        """The least and the most bigrams of a segment that can reach the threshold; the least are needed in common, too."""
+        m, t = self.sizes[name], self.threshold
+        return math.ceil(m * t / (2 - t) - 1e-9), math.floor(m * (2 - t) / t + 1e-9)
+
+    def segments(self, text: str):
+        """(kind, start, length) of lines, paragraphs of several lines, runs of paragraphs, the whole text if it has
+        several paragraphs, and the best window of each template that the text is too long for. Runs have enough bigrams
+        of some template and its size, windows reach the threshold."""
+        paragraphs = [(m.start(), m.end()) for m in re.finditer(r"\S[^\n]*(?:\n[^\n]*\S[^\n]*)*", text)]
+        lines = [(m.start(), m.end()) for m in re.finditer(r"[^\n]*\S[^\n]*", text)]
+        yield from (("line", a, b - a) for a, b in lines)
+        yield from (("paragraph", a, b - a) for a, b in paragraphs if "\n" in text[a:b])
+        words = word_spans(text)
+        found = defaultdict(list)  # where each template's bigrams stand
+        for at, (a, b) in enumerate(zip(words, words[1:], strict=False)):
+            for name in self.users.get((a[0], b[0]), ()):
+                found[name].append(at)
+        yield from (("paragraphs", a, b - a) for a, b in self._runs(paragraphs, words, found))
+        if len(paragraphs) > 1:
+            yield "text", 0, len(text)
+        for name, at in found.items():
+            if len(words) - 1 > self.bounds(name)[1]:
+                window = self._window(name, at, words)
+                if window:
+                    a, b = words[window[0]][1], words[window[1] + 1][2]
+                    yield "window", a, b - a
+
+    def _runs(self, paragraphs: list, words: list, found: dict):
+        """Runs of two and more paragraphs, but not of all, within the bounds of a template with enough of its bigrams."""
+        starts = [w[1] for w in words]
+        first = [bisect_left(starts, a) for a, _ in paragraphs] + [len(words)]
+        runs = set()
+        for name, at in found.items():
+            low, high = self.bounds(name)
+            if len(at) < low:
+                continue
+            for i in range(len(paragraphs)):
+                for j in range(i + 2, len(paragraphs) + 1):
+                    size = first[j] - first[i] - 1
+                    if size > high:
+                        break
+                    if size >= low and j - i < len(paragraphs) and bisect_left(at, first[j] - 1) - bisect_left(at, first[i]) >= low:
+                        runs.add((paragraphs[i][0], paragraphs[j - 1][1]))
+        return sorted(runs)
+
+    def _window(self, name: str, at: list[int], words: list):
+        """The first and the last bigram of the window of the largest Dice coefficient; of equals, the first that begins."""
+        form, m = self.forms[name], self.sizes[name]
+        low, high = self.bounds(name)
+        best, window = self.threshold, None
+        for i in range(len(at) - low + 1):
+            if at[i + low - 1] - at[i] >= high:
+                continue
+            got, common = Counter(), 0
+            for j in range(i, len(at)):
+                size = at[j] - at[i] + 1
+                if size > high:
+                    break
+                b = words[at[j]][0], words[at[j] + 1][0]
+                got[b] += 1
+                if got[b] <= form[b]:
+                    common += 1
+                    d = 2 * common / (m + size)
+                    if d > best or d == best and window is None:
+                        best, window = d, (at[i], at[j])
+            if best == 1:
+                break
+        return window
+
     def scan(self, text: str):
         """Best (license, dice, kind, start, length) of each template that some segment of the text reaches."""
         best: dict[str, tuple] = {}
         t = self.threshold
         low, high = min(self.sizes.values()) * t / (2 - t), max(self.sizes.values()) * (2 - t) / t
-        for kind, start, length in segments(text):
+        for kind, start, length in self.segments(text):
             w = word_list(text[start : start + length])
             a = len(w) - 1
             if not low - 1e-9 <= a <= high + 1e-9:

@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import re
 import zlib
 
 import numpy as np
@@ -503,3 +504,49 @@ def test_license_scan_edges(spark):
             assert scanner.scan(text) == want
             assert not want or pc.match_substring_regex(pa.array([text]), scanner.pattern)[0].as_py()
     assert licenses.scan_licenses(docs_frame(spark, rows).limit(0)).count() == 0
+
+
+def best_windows(text, threshold=0.8):
+    """Of each template the largest Dice coefficient of all windows of words, one by one."""
+    words, best = licenses.word_list(text), {}
+    for name, template in licenses.TEMPLATES.items():
+        form = licenses.bigrams(template)
+        for i in range(len(words)):
+            for j in range(i + 2, min(len(words), i + 2 + 2 * form.total()) + 1):
+                d = licenses.dice(licenses.bigrams(" ".join(words[i:j])), form)
+                if d >= threshold and d > best.get(name, 0):
+                    best[name] = d
+    return best
+
+
+def test_license_in_a_longer_text(spark):
+    t = licenses.TEMPLATES
+    cut = lambda name, *marks: "\n\n".join(p.strip() for p in re.split("|".join(f"(?={m})" for m in marks), t[name]))
+    around = " ".join(f"own{i} words" for i in range(300))
+    mit, apache, bsd = cut("mit", "The above copyright", "THE SOFTWARE IS"), cut("apache-2.0-header", "You may obtain", "Unless required"), cut("bsd-2-conditions", "1\\. ", "2\\. ")
+    assert [x.count("\n\n") for x in (mit, apache, bsd)] == [2, 2, 2]
+    rows = [(i, f"{around}\n\n{x}\n\n{around}", "en", "a") for i, x in enumerate((mit, apache, bsd, cut("gpl-header", "This program is distributed")))]
+    rows += [(10, f"{around} \u0130 Released under the MIT License. {around}", "en", "a"), (11, around, "en", "a"), (12, None, "en", "a"), (13, f"\u0130 {around}\n\n{mit[: len(mit) * 3 // 4]} {around}", "en", "a")]
+    got = {(r.doc_id, r.license): r for r in licenses.scan_licenses(docs_frame(spark, rows)).collect()}
+    assert {(0, "mit"), (1, "apache-2.0-header"), (2, "bsd-2-conditions"), (3, "gpl-header"), (10, "mit-notice"), (13, "mit")} <= set(got) and not {i for i, _ in got} & {11, 12}
+    assert all(got[k].segment == "paragraphs" and got[k].dice == 1 for k in ((0, "mit"), (1, "apache-2.0-header"), (2, "bsd-2-conditions"), (3, "gpl-header")))
+    for (i, name), r in got.items():
+        text = dict(x[:2] for x in rows)[i]
+        assert licenses.dice(licenses.bigrams(text[r.start : r.start + r.length]), licenses.bigrams(t[name])) == r.dice
+    found = got[10, "mit-notice"]
+    assert (found.segment, found.dice) == ("window", 1) and rows[4][1][found.start : found.start + found.length] == "Released under the MIT License"
+
+
+def test_license_windows_equal_all_windows():
+    rng = random.Random(5)
+    scanner = licenses.Scanner(licenses.TEMPLATES, 0.8)
+    short = [x for x in licenses.TEMPLATES.values() if len(x.split()) < 25]
+    for _ in range(25):
+        words = []
+        for _ in range(4):
+            w = rng.choice(short).split()
+            for _ in range(rng.randrange(3)):
+                w[rng.randrange(len(w))] = rng.choice(("the", "license", "under", "other"))
+            words += [f"x{i}" for i in range(rng.randrange(20))] + w
+        words += [f"y{i}" for i in range(60)]
+        assert {name: d for name, d, *_ in scanner.scan(" ".join(words))} == best_windows(" ".join(words))
