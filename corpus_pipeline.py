@@ -5,7 +5,7 @@ Part of the same group as the package revidx.llm, and gone where that is gone.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from revidx.llm import decontaminate, jaccard_join, language_id, mixing, token_output
@@ -26,15 +26,16 @@ def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of documents joined by five-word-shingle similarities of 0.8 and more, the one with the smallest doc_id stays.
+    """Of documents joined by five-word-shingle similarities of 0.8 and more, the first by (doc_id, text) stays, null ids last.
 
-    Of rows with equal doc_id and text one stays; rows with equal doc_id and other texts are documents of their own.
+    Of rows with equal doc_id and text one stays; rows with equal doc_id and texts that are not joined are documents of
+    their own. Texts are ordered by their keys.
     """
     shelf = Shelf(spark, "one-of-each")
-    found = shelf.keep(jaccard_join.JaccardJoin(docs, width=5, num=4, den=5).components().where("n_shingles > 0").select("doc_id", "text_key", "component_id"), "found")
-    gone = found.where("doc_id <> component_id").select("doc_id", "text_key").distinct()
+    found = shelf.keep(jaccard_join.JaccardJoin(docs, width=5, num=4, den=5).components().where("n_shingles > 0").select("doc_id", "text_key", "first_id", "first_key"), "found")
+    gone = found.where("not (doc_id <=> first_id and text_key = first_key)").select(F.col("doc_id").alias("gone_id"), F.col("text_key").alias("gone_key")).distinct()
     keyed = docs.withColumn("text_key", decontaminate.text_key(F.col("text")))
-    kept = keyed.join(gone, ["doc_id", "text_key"], "left_anti")
+    kept = keyed.join(gone, keyed["doc_id"].eqNullSafe(F.col("gone_id")) & (keyed["text_key"] == F.col("gone_key")), "left_anti")
     if not found.groupBy("doc_id", "text_key").count().where("count > 1").isEmpty():
         blank = kept.where(F.trim(F.coalesce("text", F.lit(""))) == "")
         kept = kept.where(F.trim(F.coalesce("text", F.lit(""))) != "").dropDuplicates(["doc_id", "text_key"]).union(blank)
@@ -49,10 +50,25 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """As many copies of each document as its source's target asks for; none of some."""
-    plan = mixing.mix(docs).where("copies > 0").groupBy("doc_id", "text_key").agg(F.sum("copies").alias("copies"), F.count("*").alias("rows"))
-    keyed = docs.withColumn("text_key", F.xxhash64(F.coalesce(F.col("text"), F.lit(""))))
-    return keyed.join(plan, ["doc_id", "text_key"]).select(*COLUMNS, F.explode(F.sequence(F.lit(1), F.expr("copies div rows"))).alias("copy")).select(*COLUMNS)
+    """As many copies of each document as its source's target asks for; none of some.
+
+    Rows with equal doc_id, text and source share their copies: each has as many as the others, the first ones one more.
+    """
+    own = (F.col("doc_id").alias("plan_id"), F.col("text_key").alias("plan_key"), F.col("source").alias("plan_source"))
+    shares = mixing.mix(docs).groupBy(*own).agg(F.sum("copies").alias("copies"), F.count("*").alias("rows")).where("copies > 0")
+    plan = Shelf(spark, "copies").keep(shares, "plan")
+    keyed = docs.select(*COLUMNS, F.xxhash64(F.coalesce(F.col("text"), F.lit(""))).alias("text_key"))
+    same = keyed["doc_id"].eqNullSafe(F.col("plan_id")) & (keyed["text_key"] == F.col("plan_key")) & keyed["source"].eqNullSafe(F.col("plan_source"))
+    again = F.explode(F.expr("sequence(1L, share)"))
+    out = keyed.join(plan.where("rows = 1"), same).withColumn("share", F.col("copies")).select(*COLUMNS, again).select(*COLUMNS)
+    if plan.where("rows > 1").isEmpty():
+        return out
+    # rows that are equal in all columns are counted, so that a window has a row per other value of them only
+    alike = keyed.join(plan.where("rows > 1"), same).groupBy(*COLUMNS, "text_key", "copies", "rows").agg(F.count("*").alias("n"))
+    ahead = Window.partitionBy("doc_id", "text_key", "source").orderBy("lang", "n_chars", "text").rowsBetween(Window.unboundedPreceding, -1)
+    dealt = alike.withColumn("before", F.coalesce(F.sum("n").over(ahead), F.lit(0)))
+    dealt = dealt.withColumn("share", F.expr("n * (copies div rows) + greatest(0L, least(n, copies % rows - before))")).where("share > 0")
+    return out.union(dealt.select(*COLUMNS, again).select(*COLUMNS))
 
 
 def write_token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -369,10 +369,14 @@ class JaccardJoin:
         return self.docs.withColumn("text_key", F.xxhash64("text")).mapInArrow(_rows(self.width), "doc_id bigint, text_key bigint, n bigint, sig bigint, sketch binary")
 
     def components(self) -> DataFrame:
-        """(doc_id, text_key, n_shingles, component_id, sig): a row per document."""
+        """(doc_id, text_key, n_shingles, component_id, sig, first_id, first_key): a row per document.
+
+        first_id and first_key are doc_id and text_key of the component's first document by (doc_id, text_key), null ids last.
+        """
         shelf = self.shelf
         rows = shelf.keep(self.rows(), "rows")
-        nodes = rows.where(F.col("sig").isNotNull()).groupBy("sig").agg(F.min("doc_id").alias("doc_id"), F.max("n").alias("n"), F.max("sketch").alias("sketch"))
+        first = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "text_key")
+        nodes = rows.where(F.col("sig").isNotNull()).groupBy("sig").agg(F.min("doc_id").alias("doc_id"), F.min(first).alias("first"), F.max("n").alias("n"), F.max("sketch").alias("sketch"))
         keys = self.docs.mapInArrow(_keys(self.width, self.num, self.den), "key bigint, sig bigint")
         found = keys.repartition("key").sortWithinPartitions("key", "sig").mapInArrow(_buckets, "key bigint, sig bigint, center bigint")
         buckets = shelf.keep(found, "buckets")
@@ -421,8 +425,10 @@ class JaccardJoin:
                 continue
             links = links.union(more)
             found = shelf.keep(components(links, shelf, f"c{step}"), f"found-{step}")
-        smallest = members.select("sig", "doc_id").join(found.withColumnRenamed("node", "sig"), "sig").groupBy("component").agg(F.min("doc_id").alias("component_id"))
-        named = found.join(smallest, "component").select(F.col("node").alias("sig"), "component_id")
-        own = nodes.select("sig", F.col("doc_id").alias("own")).join(named, "sig", "left").select("sig", F.coalesce("component_id", "own").alias("component_id"))
+        smallest = members.select("sig", "doc_id", "first").join(found.withColumnRenamed("node", "sig"), "sig").groupBy("component").agg(F.min("doc_id").alias("component_id"), F.min("first").alias("component_first"))
+        named = found.join(smallest, "component").select(F.col("node").alias("sig"), "component_id", "component_first")
+        own = nodes.select("sig", F.col("doc_id").alias("own"), "first").join(named, "sig", "left").select("sig", F.coalesce("component_id", "own").alias("component_id"), F.coalesce("component_first", "first").alias("first"))
         out = rows.select("doc_id", "text_key", F.col("n").alias("n_shingles"), "sig").join(own, "sig", "left")
-        return out.select("doc_id", "text_key", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), "sig")
+        own_key = F.when(F.col("first").isNull(), F.col("text_key")).otherwise(F.col("first.text_key"))
+        own_id = F.when(F.col("first").isNull(), F.col("doc_id")).otherwise(F.col("first.doc_id"))
+        return out.select("doc_id", "text_key", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), "sig", own_id.alias("first_id"), own_key.alias("first_key"))

@@ -137,7 +137,7 @@ def _round_cells(cap: float, most_moves: int = 20):
 
 
 def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), cap: float = CAP, size: Column | None = None, source: str = "source", doc_id: str = "doc_id", shelf: Shelf | None = None) -> DataFrame:
-    """One row per document: doc_id, text_key, size, source_size, target, rate, copies, taken.
+    """One row per document: doc_id, text_key, size, source_size, target, rate, copies, taken, source.
 
     The histogram has a row per source and distinct size; a source's part of it (as many rows as it
     has distinct sizes) is rounded in one task. Documents are ranked within (source, size, salt).
@@ -152,7 +152,8 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), cap: floa
     fine = shelf.keep(rows.groupBy("source_key", "size", "salt").agg(F.count("*").alias("n")), "fine")
     cells = shelf.keep(fine.groupBy("source_key", "size").agg(F.sum("n").alias("n")), "cells")
     sums = cells.groupBy("source_key").agg(F.sum(F.col("size") * F.col("n")).cast("bigint").alias("source_size"), F.sum("n").alias("source_docs"))
-    sums = sums.withColumn("source", F.when(F.col("source_key").startswith("1"), F.expr("substr(source_key, 2)")))
+    own_source = F.when(F.col("source_key").startswith("1"), F.expr("substr(source_key, 2)"))
+    sums = sums.withColumn("source", own_source)
     targets = source_targets(sums.select("source", "source_size", "source_docs"), weights, cap).join(sums.select(F.col("source").alias("s"), "source_key", "source_docs"), F.col("source").eqNullSafe(F.col("s"))).drop("s")
     targets = shelf.keep(targets.withColumn("mean_size", F.greatest(F.col("source_size") / F.col("source_docs"), F.lit(1e-9))), "targets")
     state = solve_rates(cells, targets, shelf, cap)
@@ -168,4 +169,4 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (5.0, 2.0, 1.0), cap: floa
     split = shelf.keep(split, "split")
     rank = F.row_number().over(Window.partitionBy("source_key", "size", "salt").orderBy(F.xxhash64("doc_id", "text_key", F.lit(29)), "doc_id", "text_key"))
     dealt = rows.join(split, ["source_key", "size", "salt"]).withColumn("copies", F.col("base") + F.when(rank <= F.col("odd"), 1).otherwise(0))
-    return dealt.select("doc_id", "text_key", "size", "source_size", "target", "rate", "copies", (F.col("copies") * F.col("size")).alias("taken"))
+    return dealt.select("doc_id", "text_key", "size", "source_size", "target", "rate", "copies", (F.col("copies") * F.col("size")).alias("taken"), own_source.alias("source"))

@@ -49,3 +49,33 @@ def test_repeated_rows_and_keys(spark):
     docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint")
     kept = corpus_pipeline.keep_one_of_each(spark, docs, "")
     assert sorted((str(r.doc_id), (r.text or "")[:5]) for r in kept.collect()) == [("1", "quite"), ("1", "w0 w1"), ("3", ""), ("3", ""), ("None", "a tex")]
+
+
+def test_null_and_shared_ids_are_deduplicated(spark):
+    words = [f"w{i}" for i in range(40)]
+    text, lone = " ".join(words), " ".join(f"n{i}" for i in range(40))
+    rows = [(None, text + " more"), (5, text), (5, text + " other"), (None, lone), (None, lone + " end"), (None, lone), (5, lone.replace("n", "m")), (6, "short text of a few words"), (None, "  "), (None, "  ")]
+    docs = spark.createDataFrame([(i, t, "en", "a", 1) for i, t in rows], "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    kept = [(r.doc_id, r.text) for r in corpus_pipeline.keep_one_of_each(spark, docs, "").collect()]
+    assert len([x for x in kept if "w0" in x[1].split()]) == 1 and len([x for x in kept if "n0" in x[1].split()]) == 1
+    assert [x[0] for x in kept if "w0" in x[1].split()] == [5]
+    assert sorted(str(x[0]) for x in kept) == ["5", "5", "6", "None", "None", "None"]
+
+
+def test_mixing_gives_every_row_its_copies(spark):
+    from revidx.llm.mixing import mix
+
+    rows = [(None, "no key " * 5, "en", "a", 1), (None, "no source " * 3, "en", None, 1), (None, None, "en", "b", 0), *[(7, "one two three " * 4, lang, "a", 1) for lang in ("en", "en", "fr", "de", None)]]
+    rows += [(7, "one two three " * 4, "en", "b", 1), *[(8, "x y", "en", "b", 1)] * 4, *[(i, "some words " * (i % 9 + 1), "en", "ab"[i % 2], 1) for i in range(20, 60)]]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    plan = mix(docs).collect()
+    want, got = {}, {}
+    for r in plan:
+        want[r.doc_id, r.source, r.size] = want.get((r.doc_id, r.source, r.size), 0) + r.copies
+    mixed = corpus_pipeline.mix_sources(spark, docs, "").collect()
+    for r in mixed:
+        key = (r.doc_id, r.source, len((r.text or "").split()))
+        got[key] = got.get(key, 0) + 1
+    assert got == {k: n for k, n in want.items() if n} and None in {k[0] for k in got}
+    each = [sum(r.doc_id == 7 and r.source == "a" and r.lang == x for r in mixed) for x in ("fr", "de", None)]
+    assert max(each) - min(each) <= 1
