@@ -40,6 +40,16 @@ def overlapping_runs(a: DataFrame, b: DataFrame) -> DataFrame:
     return met.select("x.doc_id", F.col("x.term").alias("term"), F.col("y.term").alias("other"), F.greatest("x.lo", "y.lo").alias("lo"), F.least("x.hi", "y.hi").alias("hi"))
 
 
+def overlap_counts(runs: DataFrame) -> DataFrame:
+    """Per document: pairs of runs that share a version, and versions shared by all pairs. A sweep over starts and ends, no pairs formed."""
+    ends = runs.select("doc_id", F.explode(F.array(F.struct(F.col("lo").alias("at"), F.lit(1).alias("s"), F.lit(0).alias("e")), F.struct((F.col("hi") + 1).alias("at"), F.lit(0).alias("s"), F.lit(1).alias("e")))).alias("x"))
+    marks = ends.groupBy("doc_id", F.col("x.at").alias("at")).agg(F.sum("x.s").alias("s"), F.sum("x.e").alias("e"))
+    order = Window.partitionBy("doc_id").orderBy("at")
+    swept = marks.withColumn("open", F.sum(F.col("s") - F.col("e")).over(order)).withColumn("length", F.coalesce(F.lead("at").over(order) - F.col("at"), F.lit(0)))
+    new = F.expr("s * (open - s) + s * (s - 1) div 2")
+    return swept.groupBy("doc_id").agg(F.sum(new).cast("bigint").alias("pairs"), F.sum(F.expr("open * (open - 1) div 2 * length")).cast("bigint").alias("shared"))
+
+
 def docs_without_label(docs: DataFrame, labels: DataFrame) -> DataFrame:
     return docs.join(labels, "doc_id", "left_anti").select("doc_id")
 
@@ -146,6 +156,7 @@ def register_all(register, builders, with_history) -> None:
     register("change_pivot", lambda s, d: change_pivot(stats_of(s, d, "h4")), h4("select ver, sum(re)::bigint as again, sum(fo)::bigint as first, sum(del)::bigint as gone from st group by 1"))
     register("versions_as_of", lambda s, d: versions_as_of(*_times(s, d)).select("doc_id", F.unix_timestamp("t").alias("t"), F.col("ver").cast("bigint").alias("ver")), "with o as (select o_custkey as doc_id, o_orderdate as t, o_orderkey from orders), v as (select doc_id, t, row_number() over (partition by doc_id order by t, o_orderkey) as ver from o), a as (select c_custkey as doc_id, timestamp '1997-01-01' as t from customer) select a.doc_id, epoch(a.t)::bigint as t, max(v.ver)::bigint as ver from a left join v on v.doc_id = a.doc_id and v.t <= a.t group by 1, 2")
     register("overlapping_runs", lambda s, d: _overlap(runs_of(s, d, "h4")), h4("select x.doc_id, count(*) as pairs, sum(least(x.hi, y.hi) - greatest(x.lo, y.lo) + 1)::bigint as shared from r x join r y on x.doc_id = y.doc_id and x.lo <= y.hi and y.lo <= x.hi where x.term like '1%' and y.term like '2%' group by 1"))
+    register("overlapping_runs_all", lambda s, d: overlap_counts(runs_of(s, d, "h4")), h4(", b as (select doc_id, lo as ver, count(*) as s from r group by 1, 2), c as (select doc_id, ver, count(*) as c, coalesce(any_value(s), 0) as s from n left join b using (doc_id, ver) group by 1, 2) select doc_id, sum(c * (c - 1) // 2 - (c - s) * (c - s - 1) // 2)::bigint as pairs, sum(c * (c - 1) // 2)::bigint as shared from c group by 1"))
     register("docs_without_label", lambda s, d: docs_without_label(docs(s, d), labels(s, d)), "select doc_id from documents where doc_id not in (select doc_id from labels)")
     register("docs_with_label", lambda s, d: docs_with_label(docs(s, d), labels(s, d)), "select doc_id from documents where doc_id in (select doc_id from labels where quality = 1)")
     register("compare_vectors", lambda s, d: _compare(runs_of(s, d, "h3")), h3(", a as (select doc_id, term, count(*) as a from r where lo < 3 group by 1, 2), b as (select doc_id, term, count(*) as b from r where hi > 2 group by 1, 2) select doc_id, term, a, b from a full join b using (doc_id, term) where a is distinct from b"))

@@ -315,21 +315,22 @@ register("scan_versions_h3", lambda s, d: query.scan_match(histories.dialogue(s,
 _DAYS = ("date '2024-01-08'", "date '2024-01-14'")
 
 
-def _day_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
+def _day_queries(spark: SparkSession, sf_dir: str, every: int) -> DataFrame:
     kinds = table(spark, sf_dir, "events").select(F.concat_ws(":", "event_type", F.get_json_object("props", "$.k")).alias("t")).distinct()
     ranked = kinds.withColumn("no", F.row_number().over(Window.orderBy("t")))  # one row per event kind
-    return ranked.alias("a").join(ranked.alias("b"), F.expr("b.no = a.no + 1")).where("a.no % 10 = 1").select(F.col("a.no").cast("bigint").alias("qid"), F.array("a.t", "b.t").alias("terms"))
+    return ranked.alias("a").join(ranked.alias("b"), F.expr("b.no = a.no + 1")).where((F.col("a.no") - 1) % every == 0).select(F.col("a.no").cast("bigint").alias("qid"), F.array("a.t", "b.t").alias("terms"))
 
 
-def _between(spark: SparkSession, sf_dir: str) -> DataFrame:
+def _between(spark: SparkSession, sf_dir: str, every: int = 1) -> DataFrame:
     v = histories.user_days(spark, sf_dir)
     first = table(spark, sf_dir, "events").agg(F.min(F.to_date("ts")).alias("d0"))
     times = v.select("doc_id", "ver").crossJoin(F.broadcast(first)).select("doc_id", "ver", F.expr("date_add(d0, ver - 1)").alias("vtime"), "d0")
     span = query.versions_between(times, F.expr("date_add(d0, 10)"), F.expr("date_add(d0, 16)"))
-    return query.match_versions(_build(v, "toggles", "size", "pfor", shards=4), _day_queries(spark, sf_dir), between=span).select("qid", "doc_id", *_big("lo", "hi"))
+    return query.match_versions(_build(v, "toggles", "size", "pfor", shards=4), _day_queries(spark, sf_dir, every), between=span).select("qid", "doc_id", *_big("lo", "hi"))
 
 
-register("and_versions_between_h5", _between, with_history("h5", ", kd as (select event_type || ':' || json_extract_string(props, '$.k') as t from events group by 1), kr as (select t, row_number() over (order by t) as no from kd), qt as (select a.no as qid, 2 as k, unnest([a.t, b.t]) as term from kr a join kr b on b.no = a.no + 1 where a.no % 10 = 1)" + _AND.replace("group by", "where ver between 11 and 17 group by") + _STRETCH))
+register("and_versions_between_h5", partial(_between, every=10), with_history("h5", ", kd as (select event_type || ':' || json_extract_string(props, '$.k') as t from events group by 1), kr as (select t, row_number() over (order by t) as no from kd), qt as (select a.no as qid, 2 as k, unnest([a.t, b.t]) as term from kr a join kr b on b.no = a.no + 1 where a.no % 10 = 1)" + _AND.replace("group by", "where ver between 11 and 17 group by") + _STRETCH))
+register("and_versions_between_all_h5", _between, with_history("h5", ", kd as (select event_type || ':' || json_extract_string(props, '$.k') as t from events group by 1), kr as (select t, row_number() over (order by t) as no from kd), qt as (select a.no as qid, 2 as k, unnest([a.t, b.t]) as term from kr a join kr b on b.no = a.no + 1)" + _AND.replace("group by", "where ver between 11 and 17 group by") + _STRETCH))
 
 _WTF = r"wt as (select conv_id as doc_id, row_number() over (partition by conv_id order by turn) as ver, regexp_extract_all(lower(text), '(\p{L}+)', 1) as l from conversations), tf as materialized (select doc_id, ver, term, count(*) as tf from (select doc_id, ver, unnest(l) as term from wt) group by 1, 2, 3), ln as (select doc_id, ver, len(l) as length from wt)"
 

@@ -321,3 +321,29 @@ def test_query_agrees_with_sql(spark, sf, name):
 
 def test_every_sql_has_a_query():
     assert set(q.ORACLE_SQL) <= set(q.QUERIES)
+
+
+def test_all_overlapping_runs(spark, sf):
+    from revidx.operators import surround
+
+    made = [(1, "1a", 1, 3), (1, "2b", 2, 5), (1, "3c", 3, 3), (1, "3c", 5, 5), (1, "4d", 4, 6), (2, "5a", 1, 1), (3, "1a", 1, 2), (3, "9z", 1, 2)]
+    runs = spark.createDataFrame(made, "doc_id bigint, term string, lo int, hi int")
+    brute = {}
+    for i, x in enumerate(made):
+        brute.setdefault(x[0], [0, 0])
+        for y in made[:i]:
+            shared = min(x[3], y[3]) - max(x[2], y[2]) + 1
+            if x[0] == y[0] and shared > 0:
+                brute[x[0]][0] += 1
+                brute[x[0]][1] += shared
+    assert {r.doc_id: [r.pairs, r.shared] for r in surround.overlap_counts(runs).collect()} == brute
+
+
+@pytest.mark.parametrize("name", ["overlapping_runs_all", "and_versions_between_all_h5"])
+def test_whole_queries_equal_sql(spark, sf, name):
+    con = duckdb.connect()
+    for path in glob.glob(f"{sf}/*.parquet"):
+        con.sql(f"create view {os.path.basename(path)[:-8]} as select * from read_parquet('{path}')")
+    got = q.QUERIES[name](spark, sf)
+    assert sorted(map(tuple, got.collect())) == sorted(con.sql(q.ORACLE_SQL[name]).fetchall())
+    assert name == "overlapping_runs_all" or got.where("qid % 10 <> 1").count() > 0
