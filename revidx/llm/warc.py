@@ -16,6 +16,7 @@ Tables without rows give archives without records. Extra columns are ignored.
 
 from __future__ import annotations
 
+import base64
 import hashlib
 import re
 import zlib
@@ -91,6 +92,34 @@ def write_warc(records: DataFrame, path: str, gzip: bool = True, records_per_fil
     made.select(F.col("record").cast("string").alias("value")).write.mode("overwrite").options(**options).text(path)
 
 
+#: The reason of a record that is kept although its digest could not be checked.
+UNCHECKED = "the digest is not checked"
+
+
+def _digest_agrees(named: str, block: bytes, fields: dict) -> bool | None:
+    """Whether algorithm:digest, in hex or base32, is that of the block's payload; None if that cannot be told.
+
+    The payload of an HTTP message is its body; where that is sent in chunks or cut short, only agreement tells.
+    """
+    algorithm, colon, digest = named.partition(":")
+    make = {"sha1": hashlib.sha1, "sha256": hashlib.sha256, "sha512": hashlib.sha512, "md5": hashlib.md5}.get(algorithm.strip().lower().replace("-", ""))
+    if not colon or make is None:
+        return None
+    payload, sure = block, b"warc-truncated" not in fields
+    if fields.get(b"content-type", b"").lower().startswith(b"application/http"):
+        head, gap, payload = block.partition(b"\r\n\r\n")
+        sure = sure and bool(gap) and b"transfer-encoding:" not in head.lower()
+    own, digest = make(payload), digest.strip()
+    size = own.digest_size
+    if len(digest) == 2 * size:
+        agrees = own.hexdigest() == digest.lower()
+    elif len(digest.rstrip("=")) == -(-8 * size // 5):
+        agrees = base64.b32encode(own.digest()).decode().rstrip("=") == digest.rstrip("=").upper()
+    else:
+        return None
+    return True if agrees else False if sure else None
+
+
 def _parse_record(data: bytes, at: int) -> tuple[dict, int] | str:
     """The record at `at` and where it ends, or why there is none."""
     head = VERSION.match(data, at)
@@ -112,9 +141,11 @@ def _parse_record(data: bytes, at: int) -> tuple[dict, int] | str:
     if data[end : end + 4] != b"\r\n\r\n":
         return "the length does not lead to the record's end"
     payload = data[begin:end]
-    digest = fields.get(b"warc-payload-digest", b"").decode("latin-1").rpartition(":")[2].lower()
+    named = fields.get(b"warc-payload-digest", b"").decode("latin-1")
+    digest = named.rpartition(":")[2].lower()
     kind = fields.get(b"warc-type", b"").decode("latin-1")
-    if kind == "response" and digest and hashlib.sha256(payload).hexdigest() != digest:
+    checked = _digest_agrees(named, payload, fields) if kind == "response" and digest else True
+    if checked is False:
         return "the payload has another digest"
 
     def key(name: bytes):
@@ -122,7 +153,7 @@ def _parse_record(data: bytes, at: int) -> tuple[dict, int] | str:
         return int(found[1]) if found else None
 
     size = fields.get(b"x-payload-length", b"")
-    return {"kind": kind, "record_key": key(b"warc-record-id"), "refers_to": key(b"warc-refers-to"), "uri": fields.get(b"warc-target-uri", b"").decode("utf-8", "replace"), "payload_bytes": len(payload) if kind != "revisit" or not size.isdigit() else int(size), "payload_digest": digest or hashlib.sha256(payload).hexdigest(), "payload": payload}, end + 4
+    return {"kind": kind, "record_key": key(b"warc-record-id"), "refers_to": key(b"warc-refers-to"), "uri": fields.get(b"warc-target-uri", b"").decode("utf-8", "replace"), "payload_bytes": len(payload) if kind != "revisit" or not size.isdigit() else int(size), "payload_digest": digest or hashlib.sha256(payload).hexdigest(), "payload": payload} | ({} if checked else {"reason": UNCHECKED}), end + 4
 
 
 def _inflate(data: bytes, at: int) -> tuple[bytes, int] | str:

@@ -550,3 +550,23 @@ def test_license_windows_equal_all_windows():
             words += [f"x{i}" for i in range(rng.randrange(20))] + w
         words += [f"y{i}" for i in range(60)]
         assert {name: d for name, d, *_ in scanner.scan(" ".join(words))} == best_windows(" ".join(words))
+
+
+def test_warc_digests_of_other_archives():
+    import base64
+
+    body = b"<html>text</html>"
+    http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html\r\n\r\n" + body
+    base32 = lambda x: base64.b32encode(hashlib.sha1(x).digest()).decode()
+
+    def read(digest, block=http, kind="application/http; msgtype=response"):
+        head = f"WARC/1.0\r\nWARC-Type: response\r\nWARC-Payload-Digest: {digest}\r\nContent-Type: {kind}\r\nContent-Length: {len(block)}\r\n\r\n"
+        (row,) = warc.salvage(head.encode() + block + b"\r\n\r\n")
+        return row["kind"], row.get("reason")
+
+    kept, unchecked, gap = ("response", None), ("response", warc.UNCHECKED), ("gap", "the payload has another digest")
+    assert read("sha1:" + base32(body)) == read("sha1:" + hashlib.sha1(body).hexdigest()) == read("sha256:" + hashlib.sha256(body).hexdigest()) == kept
+    assert read("sha1:" + base32(body), body, "text/html") == kept
+    assert read("blake9:abcdef") == read("sha1:abc") == unchecked
+    assert read("sha1:" + base32(b"other")) == read("sha256:" + hashlib.sha256(b"other").hexdigest(), body, "text/html") == gap
+    assert read("sha1:" + base32(b"joined"), http.replace(b"text/html\r\n", b"text/html\r\nTransfer-Encoding: chunked\r\n", 1)) == unchecked
