@@ -9,8 +9,9 @@ bounded sample of labelled texts (sample_docs per language, chosen by hash of th
 
 A text that is null or holds no letter gets `und` with score 0. The score of others is the
 posterior of the best language; ties go to the smaller name. Rows with a null language teach
-nothing. Without any labelled row, everything is `und`. Very long words are scored in blocks of
-bounded size. Rows keep their columns; columns named like the added ones are replaced.
+nothing. Without any labelled row, everything is `und`. A long word is scored position by position
+with its last sums carried on, in bounded memory, and learnt from in pieces of bounded size: nothing of
+it is left out. Of a row's columns the carried ones are returned; equal rows give equal results.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from revidx.llm.common import mix64, ship, text_blocks, words_of
+from revidx.llm.common import ship, text_blocks, words_of
 
 ship(__name__)
 
@@ -32,16 +33,22 @@ START = "▁"
 UNKNOWN = math.exp(-18.0)
 
 
-def vocabulary(model_path: str, longest: int = 12) -> list[str]:
-    """The lower-case text pieces of a public sentencepiece model, of at most so many characters."""
+#: Words of more characters are scored one by one.
+LONG = 256
+
+
+def vocabulary(model_path: str) -> list[str]:
+    """The lower-case text pieces of a public sentencepiece model."""
     import sentencepiece
 
     model = sentencepiece.SentencePieceProcessor(model_file=model_path)
     pieces = {model.id_to_piece(i) for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i))}
-    return sorted(x for x in {p.lower() for p in pieces} if x and len(x) <= longest)
+    return sorted({p.lower() for p in pieces} - {""})
 
 
 _STEP = np.uint64(0x2545F4914F6CDD1D)
+_BACK = np.uint64(pow(int(_STEP), -1, 1 << 64))
+_SIEVE = np.uint64(0x9E3779B97F4A7C15)
 
 
 class Lattice:
@@ -56,11 +63,21 @@ class Lattice:
             h = np.zeros(1, np.uint64)
             for c in p:
                 h = h * _STEP + np.uint64(ord(c) + 1)
-            hashes[i] = mix64(h + np.uint64(len(p)))[0]
+            hashes[i] = (h + np.uint64(len(p)))[0]
         assert len(np.unique(hashes)) == len(pieces)
         self.index = pd.Index(hashes.view(np.int64))
+        # most substrings are no piece, and end here
+        self.sieve = np.zeros(1 << 20, bool)
+        self.sieve[hashes * _SIEVE >> np.uint64(44)] = True
         self.powers = np.multiply.accumulate(np.concatenate([[np.uint64(1)], np.full(self.longest, _STEP, np.uint64)]))
 
+    def find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(places, piece ids) of the hashes that are pieces'."""
+        rows = np.flatnonzero(self.sieve[hashes * _SIEVE >> np.uint64(44)])
+        ids = self.index.get_indexer(hashes[rows].view(np.int64))
+        good = ids >= 0
+        return rows[good], ids[good]
+
     def arcs(self, codes: np.ndarray):
         """Per end position j, the arcs into it: (j, length, words, piece ids; -1: a character that is no piece)."""
         n, width = codes.shape
@@ -69,14 +86,17 @@ class Lattice:
             prefix[j + 1] = prefix[j] * _STEP + (codes[:, j].astype(np.uint64) + np.uint64(1))
         for j in range(1, width + 1):
             for k in range(1, min(j, self.longest) + 1):
-                ids = self.index.get_indexer(mix64(prefix[j] - prefix[j - k] * self.powers[k] + np.uint64(k)).view(np.int64))
-                rows = np.arange(n) if k == 1 else np.flatnonzero(ids >= 0)
+                rows, ids = self.find(prefix[j] - prefix[j - k] * self.powers[k] + np.uint64(k))
+                if k == 1:
+                    every = np.full(n, -1)
+                    every[rows] = ids
+                    rows, ids = np.arange(n), every
                 if len(rows):
-                    yield j, k, rows, ids[rows]
+                    yield j, k, rows, ids
 
 
-def code_matrices(words: list[str], most_cells: int = 2_000_000):
-    """(positions, code points) for words of one length at a time, the start mark first."""
+def code_matrices(words: list[str], most_cells: int = 2_000_000, mark: bool = True):
+    """(positions, code points) for words of one length at a time, the start mark first unless they have it."""
     lengths = np.fromiter(map(len, words), np.int64, len(words))
     order = np.argsort(lengths, kind="stable")
     cuts = np.flatnonzero(np.diff(lengths[order])) + 1
@@ -89,7 +109,7 @@ def code_matrices(words: list[str], most_cells: int = 2_000_000):
             some = group[at : at + step]
             text = "".join(words[i] for i in some)
             codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32).reshape(len(some), width)
-            yield some, np.concatenate([np.full((len(some), 1), ord(START), np.uint32), codes], axis=1)
+            yield some, np.concatenate([np.full((len(some), 1), ord(START), np.uint32), codes], axis=1) if mark else codes
 
 
 def forward(lattice: Lattice, codes: np.ndarray, table: np.ndarray) -> np.ndarray:
@@ -114,6 +134,47 @@ def forward(lattice: Lattice, codes: np.ndarray, table: np.ndarray) -> np.ndarra
     return np.log(ring[width % size]) + shift
 
 
+def forward_long(lattice: Lattice, word: str, table: np.ndarray, block: int = 50_000) -> np.ndarray:
+    """log P of one long word under each column: a block of characters at a time, the last sums carried on."""
+    codes = np.frombuffer((START + word).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64) + np.uint64(1)
+    keep = lattice.longest
+    shift = np.zeros(table.shape[1])
+    before = np.zeros((0, table.shape[1]))  # sums at the ends of the characters before the block
+    for at in range(0, len(codes), block):
+        lead = min(at, keep)
+        part = codes[at - lead : at + block]
+        n = len(part)
+        up, down = (np.multiply.accumulate(np.concatenate([[np.uint64(1)], np.full(n, x, np.uint64)])) for x in (_STEP, _BACK))
+        sums = np.concatenate([[np.uint64(0)], np.cumsum(part * down[1:])])
+        ends, sizes, ids = [], [], []
+        for k in range(1, min(keep, n) + 1):
+            j = np.arange(max(k, lead + 1), n + 1)
+            found, piece = lattice.find((sums[j] - sums[j - k]) * up[j] + np.uint64(k))
+            if k == 1:
+                every = np.full(len(j), -1)
+                every[found] = piece
+                found, piece = np.arange(len(j)), every
+            ends.append(j[found])
+            sizes.append(np.full(len(found), k))
+            ids.append(piece)
+        ends, sizes, ids = (np.concatenate(x) for x in (ends, sizes, ids))
+        order = np.argsort(ends, kind="stable")
+        ends, starts, ids = ends[order], (ends - sizes)[order], ids[order]
+        cuts = np.searchsorted(ends, np.arange(lead + 1, n + 2)).tolist()
+        alpha = np.zeros((n + 1, table.shape[1]))
+        alpha[: lead + 1] = before[-(lead + 1) :] if at else 1.0
+        for i, j in enumerate(range(lead + 1, n + 1)):
+            a, b = cuts[i], cuts[i + 1]
+            alpha[j] = (alpha[starts[a:b]] * table[ids[a:b]]).sum(axis=0)
+            if j % 8 == 0:
+                low = max(0, j - keep)
+                top = alpha[low : j + 1].max(axis=0)
+                alpha[low : j + 1] /= top
+                shift += np.log(top)
+        before = alpha[-(keep + 1) :]
+    return np.log(before[-1]) + shift
+
+
 def expected_counts(lattice: Lattice, codes: np.ndarray, weight: np.ndarray, column: np.ndarray, into: np.ndarray) -> None:
     """Add each word's expected piece uses, times its weight, to `into`; column: piece probabilities."""
     n, width = codes.shape
@@ -164,14 +225,15 @@ def _sample(docs: DataFrame, sample_docs: int, key: str, text: str, lang: str) -
     return labelled.where(uniform < share).select(F.col(lang).alias("lang"), F.col(text).alias("text"))
 
 
-def fit(docs: DataFrame, vocabulary_path: str, sample_docs: int = 600, rounds: int = 3, longest_word: int = 200, key: str = "doc_id", text: str = "text", lang: str = "lang") -> LanguageModel:
-    """Learn from a bounded sample of labelled rows; words of over longest_word characters teach nothing. Words are counted, and expectations summed, by Spark; the driver gets
-    pieces x languages numbers a round."""
+def fit(docs: DataFrame, vocabulary_path: str, sample_docs: int = 600, rounds: int = 3, part: int = 200, key: str = "doc_id", text: str = "text", lang: str = "lang") -> LanguageModel:
+    """Learn from a bounded sample of labelled rows: sample_docs of each language. Words, long ones in parts of so many
+    characters, are counted, and expectations summed, by Spark; the driver gets pieces x languages numbers a round."""
     pieces = vocabulary(vocabulary_path)
     sample = _sample(docs, sample_docs, key, text, lang)
-    words = F.explode(F.split(F.lower("text"), r"[\x20\x09-\x0D]+"))
-    counted = sample.select("lang", words.alias("word")).where(F.char_length("word").between(1, longest_word)).groupBy("lang", "word").agg(F.count("*").alias("n")).persist()
-    totals = {r[0]: r[1] for r in counted.groupBy("lang").agg(F.sum("n")).collect()}
+    words = sample.select("lang", F.explode(F.split(F.lower("text"), r"[\x20\x09-\x0D]+")).alias("word")).where("word <> ''").groupBy("lang", "word").agg(F.count("*").alias("n"))
+    parts = F.regexp_extract_all(F.concat(F.lit(START), F.col("word")), F.lit(f"(?s)(.{{1,{part}}})"), F.lit(1))
+    counted = words.select("lang", "n", F.explode(parts).alias("word")).persist()  # a first part has the start mark
+    totals = {r[0]: r[1] for r in counted.where(F.col("word").startswith(START)).groupBy("lang").agg(F.sum("n")).collect()}
     languages = sorted(totals)
     n = len(pieces)
     table = np.full((n + 1, max(1, len(languages))), 1.0 / n)
@@ -187,7 +249,7 @@ def fit(docs: DataFrame, vocabulary_path: str, sample_docs: int = 600, rounds: i
                 for name, group in pdf.groupby("lang"):
                     into = sums.setdefault(name, np.zeros(n + 1))
                     words, weight = group["word"].tolist(), group["n"].to_numpy(np.float64)
-                    for rows, codes in code_matrices(words, 300_000):
+                    for rows, codes in code_matrices(words, 300_000, mark=False):
                         expected_counts(lattice, codes, weight[rows], table[:, place[name]], into)
             for name, into in sums.items():
                 used = np.flatnonzero(into[:n] > 1e-9)
@@ -230,8 +292,12 @@ def _predict(model: LanguageModel, keep_text: bool):
                         scores[i] = old
                 names = [distinct[i] for i in fresh]
                 got = np.zeros((len(names), len(model.languages)))
-                for rows, codes in code_matrices(names):
-                    got[rows] = forward(lattice, codes, model.table)
+                short = [i for i, w in enumerate(names) if len(w) <= LONG]
+                for rows, codes in code_matrices([names[i] for i in short]):
+                    got[np.array(short)[rows]] = forward(lattice, codes, model.table)
+                for i, w in enumerate(names):
+                    if len(w) > LONG:
+                        got[i] = forward_long(lattice, w, model.table)
                 scores[fresh] = got
                 if len(known) < 60_000:  # words that come again in the task
                     known.update((w, got[i].copy()) for i, w in enumerate(names) if len(w) < 8)
