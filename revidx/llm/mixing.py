@@ -12,11 +12,13 @@ by a few single copies. Within a size, the documents with the smallest hashes ge
 Null sources are a source of their own, last in order; null texts and texts without words have
 size 0, rate 1 and one copy, of no words. A source without words has target 0. Equal rows with
 equal keys share a hash and are dealt copies by any order among them, the same total in all runs.
-An empty table gives an empty result. Columns that clash with the added ones are replaced.
+An empty table gives an empty result. Of the rows' columns only doc_id and source are returned.
 """
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -66,8 +68,9 @@ def _sum_rates(cells: DataFrame, state: DataFrame, cap: float) -> DataFrame:
     return joined.groupBy("source_key").agg(F.sum(F.col("n") * F.col("size") * rate).alias("f"), F.sum(F.col("n") * F.col("size") * x * inner).alias("df"))
 
 
-def solve_rates(cells: DataFrame, targets: DataFrame, shelf: Shelf, cap: float = CAP, tolerance: float = 1e-7, most_steps: int = 40) -> DataFrame:
-    """(source_key, lam, mean_size, ...): the dual's solution. One aggregate over the histogram per step."""
+def solve_rates(cells: DataFrame, targets: DataFrame, shelf: Shelf, cap: float = CAP, tolerance: float = 1e-7) -> DataFrame:
+    """(source_key, lam, mean_size, ...): the dual's solution. One aggregate over the histogram per step, until every
+    source is at its target or its bracket is closed."""
     # lambda = 0 gives source_size; above it the words grow, below it they shrink
     state = targets.select(
         "source_key", "source_size", "target", "mean_size", F.lit(0.0).alias("lam"),
@@ -75,7 +78,7 @@ def solve_rates(cells: DataFrame, targets: DataFrame, shelf: Shelf, cap: float =
         (F.col("target") >= cap * F.col("source_size") * (1 - 1e-12)).alias("full"),
     ).withColumn("done", F.col("full") | (F.col("source_size") == 0))
     state = shelf.keep(state, "state0")
-    for step in range(1, most_steps + 1):
+    for step in count(1):
         sums = _sum_rates(cells, state, cap)
         miss = F.col("f") - F.col("target")
         moved = (
@@ -95,7 +98,7 @@ def solve_rates(cells: DataFrame, targets: DataFrame, shelf: Shelf, cap: float =
     return state
 
 
-def _round_cells(cap: float, most_moves: int = 20):
+def _round_cells(cap: float):
     def run(pdf):
         """Copies of each size of one source. From the largest size down, words over or missing are carried on; what is
         left at the end is met by single copies of one size or of two."""
@@ -112,7 +115,7 @@ def _round_cells(cap: float, most_moves: int = 20):
             copies.append(c)
         copies, sizes = np.array(copies), pdf["size"].to_numpy()
         most = (cap * pdf["n"].to_numpy()).astype(np.int64)
-        for _ in range(most_moves):  # carry > 0: words are missing
+        while True:  # carry > 0: words are missing; each move brings it nearer to 0
             # one copy more or less of a size (or of none, index -1), for one less or more of another
             more = np.concatenate([np.flatnonzero((copies < most) & (sizes > 0)), [-1]])
             less = np.concatenate([np.flatnonzero((copies > 0) & (sizes > 0))[::-1], [-1]])
