@@ -107,12 +107,13 @@ ORACLE_SQL = {
         from m""",
     "op6_decontaminate": r"""
         with di as (select item_id, list_filter(string_split_regex(lower(coalesce(text, '')), '[^\p{L}\p{N}]+'), lambda x: x <> '') as w from benchmark),
-             bi as (select item_id, unnest([array_to_string(w[i:i+4], ' ') for i in range(1, len(w) - 3)]) as s from di),
-             b as (select distinct item_id, s from bi),
+             bk as (select item_id, w, least(len(w), 5) as k from di where len(w) > 0),
+             bi as (select item_id, k, unnest([array_to_string(w[i:i+k-1], ' ') for i in range(1, len(w) - k + 2)]) as s from bk),
+             b as (select distinct item_id, k, s from bi),
              dd as (select doc_id, list_filter(string_split_regex(lower(coalesce(text, '')), '[^\p{L}\p{N}]+'), lambda x: x <> '') as w from documents),
-             ds as (select doc_id, unnest([array_to_string(w[i:i+4], ' ') for i in range(1, len(w) - 3)]) as s from dd),
+             ds as (select doc_id, k, unnest([array_to_string(w[i:i+k-1], ' ') for i in range(1, len(w) - k + 2)]) as s from dd, (select distinct k from bk) where len(w) >= k),
              n as (select item_id, count(*) as n_item from b group by 1),
-             f as (select doc_id, item_id, count(distinct s) as n_found from ds join b using (s) group by 1, 2)
+             f as (select doc_id, item_id, count(distinct s) as n_found from ds join b using (k, s) group by 1, 2)
         select doc_id, item_id, n_item, n_found, round(n_found::double / n_item, 6) as containment
         from f join n using (item_id) where n_found >= 0.8 * n_item - 1e-9""",
     "op7_parity_join": r"""
