@@ -3,17 +3,19 @@
 A vector is represented by its `length` nearest pivots in order. The index is cut by a hash into
 shards of bounded size; a shard has an inverted file per pivot, which lists the vectors that have
 the pivot and its place in their order. A query goes to all shards, in blocks of bounded size. It
-reads the files of its own pivots, sums up Spearman's footrule from the places (a pivot that an
-order lacks counts as standing right behind it), and reranks the nearest entries by exact cosine in
-double precision; only a shard's best neighbours leave it.
+reads the files of its own pivots only, and sums up Spearman's footrule from the places there: a pivot
+that an order lacks counts as standing right behind it, so that each common pivot takes twice what the
+later of its two places leaves to the order's end off the distance of two orders without common pivots.
+With 64 of 1,024 pivots a file holds a sixteenth of its shard. The nearest entries are reranked by exact
+cosine in double precision; only a shard's best neighbours leave it.
 
 Equal vectors are one entry, which carries as many of its smallest ids as a result can need; all
 others of its ids lose every tie. Pivots come from a bounded sample by hash. exact_neighbours
 scans all vectors instead, for measuring recall and for whoever needs it.
 
 Vectors that are null, zero, or hold a null or non-finite component are left out, as are null ids.
-All vectors must have the same length as the first pivot; others are left out. Equal ids are rows
-like others. Ties in cosine go to smaller ids. An empty table gives an empty result.
+Vectors of another length than most are left out, too (of equally frequent lengths the smaller
+counts). Equal ids are rows like others. Ties in cosine go to smaller ids. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -43,8 +45,7 @@ def choose_pivots(rows: DataFrame, n: int, n_pivots: int, sample: int = 8) -> np
     if not picked:
         picked = rows.orderBy("vec_id").limit(n_pivots).select("vec_id", "v").collect()
     picked.sort(key=lambda r: (mix64(np.array([r[0]], np.int64).view(np.uint64))[0], r[0]))
-    width = len(picked[0][1])
-    x = np.array([r[1] for r in picked if len(r[1]) == width][:n_pivots])
+    x = np.array([r[1] for r in picked][:n_pivots])
     return x / np.linalg.norm(x, axis=1)[:, None]
 
 
@@ -54,8 +55,7 @@ def _orders(pivots: np.ndarray, length: int):
 
         m = min(length, len(pivots))
         for batch in batches:
-            good = np.diff(batch.column("v").offsets.to_numpy()) == pivots.shape[1]
-            kept = batch.filter(pa.array(good))
+            kept = batch
             if kept.num_rows:
                 x = kept.column("v").flatten().to_numpy(zero_copy_only=False).reshape(kept.num_rows, -1)
                 near = -(x / np.linalg.norm(x, axis=1)[:, None]) @ pivots.T
@@ -95,21 +95,16 @@ def _search(candidates: int, k: int):
             ids = np.frombuffer(head["members"], np.int64)
             vectors = np.frombuffer(head["places"], np.float64).reshape(len(ids), -1)
             norms = np.linalg.norm(vectors, axis=1)
-            places = {}
+            lists = {}
             for pivot, members, at in zip(files["pivot"], files["members"], files["places"], strict=True):
                 if pivot >= 0:
-                    places[pivot] = column = np.full(len(ids), m, np.int16)
-                    column[np.frombuffer(members, np.uint32)] = np.frombuffer(at, np.uint16)
-            # a vector's own pivots that the query lacks: m - place each; what all of them would add, less those read
-            whole = np.int32(m * (m + 1) // 2)
+                    lists[pivot] = np.frombuffer(members, np.uint32), np.frombuffer(at, np.uint16).astype(np.int32)
             for name, order, vector in zip(queries["id"], queries["pivots"], queries["vector"], strict=True):
-                distance = np.full(len(ids), whole, np.int32)
+                distance = np.zeros(len(ids), np.int32)  # less the same for all, halved
                 for i, pivot in enumerate(np.frombuffer(order, np.uint16).tolist()):
-                    column = places.get(pivot)
-                    if column is None:
-                        distance += m - i
-                    else:
-                        distance += np.abs(column - np.int16(i)) - (m - column)
+                    if pivot in lists:
+                        rows, at = lists[pivot]
+                        distance[rows] -= m - np.maximum(at, i)
                 c = min(candidates, len(ids))
                 limit = np.partition(distance, c - 1)[c - 1]
                 best = np.concatenate([np.flatnonzero(distance < limit), np.flatnonzero(distance == limit)])[:c]
@@ -128,7 +123,7 @@ def _search(candidates: int, k: int):
 class PermutationIndex:
     """The index of one table of vectors, as tables in the shared folder."""
 
-    def __init__(self, vectors: DataFrame, vec_id: str = "vec_id", embedding: str = "embedding", n_pivots: int = 256, length: int = 128, members: int = 6, shard_rows: int = 20_000, shelf: Shelf | None = None):
+    def __init__(self, vectors: DataFrame, vec_id: str = "vec_id", embedding: str = "embedding", n_pivots: int = 1024, length: int = 64, members: int = 6, shard_rows: int = 20_000, shelf: Shelf | None = None):
         self.spark = vectors.sparkSession
         self.shelf = shelf or Shelf(self.spark, "permutations")
         self.length, self.members = length, members
@@ -137,10 +132,13 @@ class PermutationIndex:
         rank = F.row_number().over(Window.partitionBy("v").orderBy("vec_id"))
         ranked = self.rows.withColumn("r", rank).where(F.col("r") <= members)
         entries = ranked.groupBy("v").agg(F.min("vec_id").alias("entry"), F.array_sort(F.collect_list("vec_id")).alias("ids"))
-        self.entries = self.shelf.keep(entries, "entries")
-        self.size = self.entries.count()
+        entries = self.shelf.keep(entries, "all-entries")
+        usual = entries.groupBy(F.size("v").alias("width")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "width").first()
+        self.size = usual.n if usual else 0
         if not self.size:
             return
+        self.width = usual.width
+        self.entries = entries.where(F.size("v") == self.width)
         self.shards = math.ceil(self.size / shard_rows)
         self.pivots = choose_pivots(self.entries.withColumnRenamed("entry", "vec_id"), self.size, n_pivots)
         orders = self.orders(self.entries.select(F.col("entry").alias("id"), "v")).withColumn("shard", F.pmod(F.xxhash64("id"), F.lit(self.shards)).cast("int"))
@@ -154,14 +152,15 @@ class PermutationIndex:
     def search(self, queries: DataFrame, k: int = 5, candidates: int | None = None, block: int = 20_000) -> DataFrame:
         """(vec_id, v) queries -> (query_id, rank, vec_id, score), nearest first; a query does not find its own id.
 
-        candidates: how many entries are reranked, by default 150 + 2.5 * sqrt(entries).
+        candidates: how many entries are reranked, by default 150 + 2.5 * sqrt(entries) + 3 % of them: of vectors
+        without any clusters a fixed share is what keeps recall.
         """
         if not self.size:
             return self.spark.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
         if k >= self.members:
             raise ValueError("an entry keeps too few of its ids for so many neighbours; raise members")
-        candidates = candidates or int(150 + 2.5 * math.sqrt(self.size))
-        asked = queries.select("vec_id", "v")
+        candidates = candidates or int(150 + 2.5 * math.sqrt(self.size) + 0.03 * self.size)
+        asked = queries.select("vec_id", "v").where(F.size("v") == self.width)
         by_vector = self.shelf.keep(asked.groupBy("v").agg(F.min("vec_id").alias("query")), "queries")
         blocks = max(1, math.ceil(by_vector.count() / block))
         probes = self.orders(by_vector.select(F.col("query").alias("id"), "v")).withColumn("block", F.pmod(F.xxhash64("id", F.lit(7)), F.lit(blocks)).cast("int"))
