@@ -6,7 +6,7 @@ version, is the key under which its count is stored. Documents join to the cache
 of the digests that are missing, one text each is encoded, and the counts are appended.
 
 Null texts count as empty: 0 bytes, 0 tokens. Repeated texts are encoded once. Rows keep all
-their columns. An empty table gives an empty result and leaves the cache as it is.
+their columns but those named n_bytes and n_tokens, which are replaced. An empty table gives an empty result and leaves the cache as it is.
 """
 
 from __future__ import annotations
@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from revidx.llm.common import exists, ship
+from revidx.llm.common import exists, ship, spread_join
 
 ship(__name__)
 
@@ -93,5 +93,6 @@ def count_tokens(docs: DataFrame, tokenizer: str, cache: str, text: str = "text"
     found.select(F.lit(name).alias("tokenizer_digest"), "content_digest", "n_tokens").write.mode("append").parquet(cache)
     # two runs may have appended the same digest
     counts = known().groupBy("content_digest").agg(F.max("n_tokens").alias("n_tokens"))
-    keep = docs.drop("n_bytes", "n_tokens", "content_digest")
-    return keep.withColumns({"n_bytes": F.octet_length(content).cast("bigint"), "content_digest": digest}).join(counts, "content_digest", "left").drop("content_digest")
+    keep = docs.drop("n_bytes", "n_tokens").withColumns({"n_bytes": F.octet_length(content).cast("bigint"), "_digest": digest})
+    # a digest may be that of a third of all rows
+    return spread_join(keep, counts.withColumnRenamed("content_digest", "_digest"), "_digest", F.monotonically_increasing_id(), "left").drop("_digest")
