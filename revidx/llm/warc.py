@@ -24,7 +24,7 @@ import zlib
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from revidx.llm.common import ship
+from revidx.llm.common import Shelf, ship, spread_join
 
 ship(__name__)
 
@@ -34,7 +34,7 @@ EMPTY_MEMBER = b"\x1f\x8b\x08\x00\x00\x00\x00\x00\x00\xff\x03\x00\x00\x00\x00\x0
 VERSION = re.compile(rb"WARC/1\.[01]\r\n")
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
-RECORD = "kind string, record_key bigint, refers_to bigint, uri string, payload_bytes bigint, payload_digest string, payload binary, file string, start bigint, length bigint, reason string"
+RECORD = "kind string, record_key bigint, refers_to bigint, uri string, payload_bytes bigint, payload_digest string, payload binary, file string, start bigint, length bigint, inner_start bigint, inner_length bigint, reason string"
 
 
 def classify(pages: DataFrame, least_bytes: int = 100, key: str = "page_id", body: str = "html", url: str = "url") -> DataFrame:
@@ -45,8 +45,9 @@ def classify(pages: DataFrame, least_bytes: int = 100, key: str = "page_id", bod
     payload = F.coalesce(F.col(body), F.lit("")).cast("binary")
     rows = pages.select(F.col(key).cast("bigint").alias("record_key"), F.coalesce(F.col(url), F.lit("")).alias("uri"), payload.alias("payload"))
     narrow = rows.where(F.octet_length("payload") >= least_bytes).select("record_key", F.unhex(F.sha2("payload", 256)).alias("digest"))
+    narrow = Shelf(pages.sparkSession, "warc-digests").keep(narrow, "narrow")
     first = narrow.groupBy("digest").agg(F.min("record_key").alias("refers_to"), F.count("*").alias("n")).where("n > 1")
-    again = narrow.join(first, "digest").where(F.col("record_key") > F.col("refers_to")).select("record_key", "digest", "refers_to").distinct()
+    again = spread_join(narrow, first.drop("n"), "digest", F.col("record_key")).where(F.col("record_key") > F.col("refers_to")).select("record_key", "digest", "refers_to").distinct()
     joined = rows.withColumn("digest", F.unhex(F.sha2("payload", 256))).join(again, ["record_key", "digest"], "left")
     return joined.select("record_key", "uri", "payload", "refers_to")
 
@@ -156,14 +157,16 @@ def _parse_record(data: bytes, at: int) -> tuple[dict, int] | str:
     return {"kind": kind, "record_key": key(b"warc-record-id"), "refers_to": key(b"warc-refers-to"), "uri": fields.get(b"warc-target-uri", b"").decode("utf-8", "replace"), "payload_bytes": len(payload) if kind != "revisit" or not size.isdigit() else int(size), "payload_digest": digest or hashlib.sha256(payload).hexdigest(), "payload": payload} | ({} if checked else {"reason": UNCHECKED}), end + 4
 
 
-def _inflate(data: bytes, at: int) -> tuple[bytes, int] | str:
-    """The gzip member at `at` and where it ends, or why there is none."""
+def _inflate(data: bytes, at: int, step: int = 1 << 16) -> tuple[bytes, int] | str:
+    """The gzip member at `at` and where it ends, or why there is none. Bytes are taken some at a time."""
+    view, unpack, out, end = memoryview(data), zlib.decompressobj(31), [], at
     try:
-        unpack = zlib.decompressobj(31)
-        out = unpack.decompress(memoryview(data)[at:])
+        while not unpack.eof and end < len(data):
+            out.append(unpack.decompress(view[end : end + step]))
+            end = min(end + step, len(data))
     except zlib.error as e:
         return f"gzip: {e}"
-    return (out, len(data) - len(unpack.unused_data)) if unpack.eof else "gzip: the member does not end"
+    return (b"".join(out), end - len(unpack.unused_data)) if unpack.eof else "gzip: the member does not end"
 
 
 def _salvage_plain(data: bytes, base: int = 0):
@@ -186,21 +189,19 @@ def _salvage_plain(data: bytes, base: int = 0):
         yield {"kind": "gap", "start": base + gap, "length": len(data) - gap, "reason": reason}
 
 
-def salvage(data: bytes, window: int = 4 << 20):
-    """Records and quarantined gaps of one archive's bytes, in order. Gzip members are tried where their magic stands."""
+def salvage(data: bytes):
+    """Records and quarantined gaps of one archive's bytes, in order. Gzip members are tried where their magic stands.
+
+    start and length are places in the file. Of a member that is not one record as a whole they are the member's, and
+    inner_start and inner_length say where in its inflated bytes the record or the gap is.
+    """
     if not data.startswith(MAGIC) and not (MAGIC in data and not VERSION.search(data)):
         yield from _salvage_plain(data)
         return
     at = gap = 0
     reason = ""
     while at < len(data):
-        found = _inflate(data[at : at + window], 0) if len(data) - at > window else _inflate(data, at)
-        if isinstance(found, tuple) and len(data) - at > window:
-            found = (found[0], at + found[1])
-        elif isinstance(found, str) and "does not end" in found and len(data) - at > window:
-            found = _inflate(data, at)  # a member larger than the window
-        rows = list(_salvage_plain(found[0])) if isinstance(found, tuple) else []
-        bad = isinstance(found, str) or any(x["kind"] == "gap" for x in rows)
+        found = _inflate(data, at)
         if isinstance(found, str):
             reason = reason or found
             at = data.find(MAGIC, at + 1)
@@ -209,12 +210,10 @@ def salvage(data: bytes, window: int = 4 << 20):
         if gap < at:
             yield {"kind": "gap", "start": gap, "length": at - gap, "reason": reason}
         reason = ""
-        if bad:
-            for x in rows:
-                yield x | {"start": at, "length": found[1] - at} | ({"reason": "in a member: " + x["reason"]} if x["kind"] == "gap" else {})
-        else:
-            for x in rows:
-                yield x | {"start": at, "length": found[1] - at}
+        rows = list(_salvage_plain(found[0]))
+        for x in rows:
+            inner = {"inner_start": x["start"], "inner_length": x["length"]} if len(rows) > 1 or x["kind"] == "gap" else {}
+            yield x | {"start": at, "length": found[1] - at} | inner | ({"reason": "in a member: " + x["reason"]} if x["kind"] == "gap" else {})
         at = gap = found[1]
     if gap < len(data):
         yield {"kind": "gap", "start": gap, "length": len(data) - gap, "reason": reason}
@@ -227,7 +226,7 @@ def _salvage(with_payload: bool):
     def run(batches):
         import pyarrow as pa
 
-        kinds = {"record_key": pa.int64(), "refers_to": pa.int64(), "payload_bytes": pa.int64(), "start": pa.int64(), "length": pa.int64(), "payload": pa.binary()}
+        kinds = {"record_key": pa.int64(), "refers_to": pa.int64(), "payload_bytes": pa.int64(), "start": pa.int64(), "length": pa.int64(), "inner_start": pa.int64(), "inner_length": pa.int64(), "payload": pa.binary()}
 
         def batch_of(rows):
             return pa.RecordBatch.from_arrays([pa.array([x.get(n) for x in rows], kinds.get(n, pa.string())) for n in _NAMES], _NAMES)
@@ -257,7 +256,7 @@ def read_warc(spark: SparkSession, path: str, with_payload: bool = True) -> Data
 
 def gaps(records: DataFrame) -> DataFrame:
     """The quarantine log."""
-    return records.where(F.col("kind") == "gap").select("file", "start", "length", "reason")
+    return records.where(F.col("kind") == "gap").select("file", "start", "length", "inner_start", "inner_length", "reason")
 
 
 def is_record() -> Column:
