@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+import re
 import sys
 import tempfile
 import uuid
 
 import numpy as np
 from pyspark import cloudpickle
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 _MASK = (1 << 64) - 1
 #: An odd base, so that it has an inverse modulo 2**64.
@@ -26,15 +28,17 @@ ship(__name__)
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset (tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir; unset, a folder of our own in local mode only."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
         if found.isDefined():
             root = found.get()
-        else:
+        elif re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
             root = "file://" + tempfile.mkdtemp(prefix="revidx-")
             spark.sparkContext.setCheckpointDir(root)
+        else:
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return root.rstrip("/")
 
 
@@ -67,9 +71,44 @@ def exists(spark: SparkSession, path: str) -> bool:
     return at.getFileSystem(spark._jsc.hadoopConfiguration()).exists(at)
 
 
-def small(df: DataFrame, most_rows: int) -> DataFrame:
-    """The side with a broadcast hint if a count shows that it has at most so many rows; else for Spark to shuffle."""
-    return F.broadcast(df) if len(df.limit(most_rows + 1).select(F.lit(1)).collect()) <= most_rows else df
+#: Most bytes of a side that is broadcast, as row_bytes counts them.
+MOST_BROADCAST = 4 << 20
+
+
+def row_bytes(df: DataFrame) -> Column:
+    """About how many bytes a row takes in a broadcast table."""
+    total = F.lit(24).cast("bigint")
+    for field in df.schema.fields:
+        if isinstance(field.dataType, (T.StringType, T.BinaryType)):
+            total = total + F.coalesce(F.octet_length(field.name), F.lit(0))
+        elif isinstance(field.dataType, T.ArrayType) and isinstance(field.dataType.elementType, T.StringType):
+            total = total + F.coalesce(F.aggregate(field.name, F.lit(0), lambda s, x: s + 16 + F.coalesce(F.octet_length(x), F.lit(0))), F.lit(0))
+        elif isinstance(field.dataType, T.ArrayType):
+            total = total + 8 * F.greatest(F.size(field.name), F.lit(0))
+        else:
+            total = total + 8
+    return total
+
+
+def small(df: DataFrame, most_bytes: int = MOST_BROADCAST) -> DataFrame:
+    """The side with a broadcast hint if a sum over its rows shows that it has at most so many bytes; else for Spark to
+    shuffle. Only the sum comes to the driver."""
+    return F.broadcast(df) if (df.agg(F.sum(row_bytes(df))).first()[0] or 0) <= most_bytes else df
+
+
+def spread_join(rows: DataFrame, own: DataFrame, key: str, by: Column, how: str = "inner", shares: int = 20_000, least: int = 200) -> DataFrame:
+    """rows joined to own (a row or more per key), with hot keys salted.
+
+    A key is hot if it has more than least rows, and more than 1 / shares of all: there are fewer than `shares` of them,
+    which is what is broadcast. A hot key's rows are dealt by a hash of `by`, its rows of own are copied to each salt.
+    """
+    limit = max(least, rows.count() // shares)
+    hot = F.broadcast(rows.groupBy(key).agg(F.count("*").alias("_n")).where((F.col("_n") > limit) & F.col(key).isNotNull()).select(key, F.ceil(F.col("_n") / limit).cast("int").alias("_parts")))
+    parts = F.coalesce("_parts", F.lit(1))
+    spread = F.when(F.col(key).isNull(), F.lit(4096)).otherwise(parts)  # rows without a key match nothing anywhere
+    left = rows.join(hot, key, "left").withColumn("_salt", F.pmod(F.xxhash64(by), spread).cast("int")).drop("_parts")
+    right = own.join(hot, key, "left").withColumn("_salt", F.explode(F.sequence(F.lit(0), parts - 1))).drop("_parts")
+    return left.join(right, [key, "_salt"], how).drop("_salt")
 
 
 def kept_in_process(name: str, make):

@@ -2,32 +2,36 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Observation, Window
+from itertools import count
+
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from revidx.llm.common import Shelf
 
 
 def _star(edges: DataFrame) -> DataFrame:
-    """(a, b) with m: the smallest of a and its neighbours b."""
-    return edges.withColumn("m", F.least(F.col("a"), F.min("b").over(Window.partitionBy("a"))))
+    """(a, b) with m: the smallest of a and its neighbours b. Smallest ones are an aggregate, with partial ones before
+    its shuffle; where it turns out small, Spark joins it without moving a node's edges to one task."""
+    smallest = edges.groupBy("a").agg(F.min("b").alias("least"))
+    return edges.join(smallest, "a").select("a", "b", F.least("a", "least").alias("m"))
 
 
-def components(edges: DataFrame, shelf: Shelf, name: str = "components", most_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, shelf: Shelf, name: str = "components") -> DataFrame:
     """edges (a, b) -> (node, component), component the smallest node reachable; nodes without edges are absent.
 
     A round links every node's larger neighbours to its smallest one, then every node and its smaller neighbours to
     the smallest of them. Each round's edges are a table in the shared folder; a count and a sum of hashes that are
-    taken as it is written tell when nothing changes any more.
+    taken as it is written tell when nothing changes any more. Rounds go on until then.
     """
     now = edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
     tally = None
-    for step in range(most_rounds):
+    for step in count():
         large = _star(now.union(now.select("b", "a"))).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b")
-        small = _star(large)
-        small = small.select(F.explode(F.array("a", "b")).alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
+        star = _star(large)
+        star = star.select(F.explode(F.array("a", "b")).alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         seen = Observation()
-        now = shelf.keep(small.observe(seen, F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("h")), f"{name}-{step}")
+        now = shelf.keep(star.observe(seen, F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("h")), f"{name}-{step}")
         if step:
             shelf.drop(f"{name}-{step - 1}")
         last, tally = tally, tuple(seen.get.values())

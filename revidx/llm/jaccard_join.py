@@ -10,9 +10,13 @@ with more empty segments than that posts them, too, so no link is lost.
 
 Sets that share a key form a bucket; buckets are found by one shuffle of (key, set). Members are
 first linked to their bucket's first one, and components taken; then only buckets that still hold
-several components are looked at again: against other members, then by the nearest pair of any two
-components, at last by all pairs across components. Whole sketches are compared in memory, and only
-pairs within the bound leave the task. All links are verified on the sets themselves. Equal sets are one node throughout.
+several components are looked at again: by the nearest pair of any two components, at last by all
+pairs across components. Linked sets agree in more segments than the one that would do, so a set
+leaves out its keys of the largest buckets, all but as many as make the last agreement sure: a
+passage that many sets share makes no bucket for sets that agree in little else. Whole sketches are
+compared in memory, and only pairs within the bound leave the task; sketches grow with their set, and
+two of different lengths are compared by folding the longer one. All links are verified on the sets
+themselves. Equal sets are one node throughout.
 
 Texts: A-Z lower-cased, words parted by ASCII white space. Texts with fewer words than a shingle
 have their word sequence as the one shingle; null, empty and blank texts have none and link with
@@ -26,20 +30,22 @@ import math
 from functools import lru_cache
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from revidx.llm.common import Shelf, give_back, mix64, ship, small, text_blocks, word_hashes, words_of
+from revidx.llm.common import MOST_BROADCAST, Shelf, give_back, mix64, ship, small, spread_join, text_blocks, word_hashes, words_of
 from revidx.llm.graph import components
 
 ship(__name__)
 
-#: 64-bit words of the folded sketch that pairs are compared by.
-FOLD = 16
+#: Least number of 64-bit words of the whole sketch that pairs are compared by.
+LEAST_WORDS = 2
 #: Bit positions of a segment: so many that different shingles hardly ever flip the same bit.
 POSITIONS = 1 << 32
-#: Members of a bucket that one block holds.
-BLOCK = 2_000
+#: Members of a bucket that one block holds, and shingles of theirs.
+BLOCK, BLOCK_SHINGLES = 2_000, 50_000_000
+#: The low bits of a key tell its class of size bands.
+CLASS_BITS = 16
 
 
 def largest_difference(total, num: int, den: int):
@@ -87,13 +93,23 @@ def classes_of(n: int, num: int, den: int) -> set[int]:
     return {band // step, (band - 1) // step} if band else {0}
 
 
+def spare_keys(c: int, num: int, den: int) -> int:
+    """How many keys of a class a set may leave out: linked sets share more than these."""
+    d, k, empty = band_class(c, num, den)
+    return k - d - empty - 1 if d else 0
+
+
 @lru_cache(maxsize=200_000)
 def agreeing_segments(n: int, m: int, num: int, den: int) -> int:
-    """Of how many keys two linked sets of these sizes share at least."""
+    """Of how many keys two linked sets of these sizes share at least, after each left out its spare ones.
+
+    Keys are left out by one order for all sets, so what two sets lose of their common keys is at most one set's spare.
+    """
     apart, least = largest_difference(n + m, num, den), None
     for c in classes_of(n, num, den) & classes_of(m, num, den):
-        _, k, empty = band_class(c, num, den)
-        least = min(k - apart - empty, least or k)
+        d, k, empty = band_class(c, num, den)
+        if d:
+            least = min(k - apart - empty - spare_keys(c, num, den), least or k)
     return max(1, least or 1)
 
 
@@ -125,10 +141,28 @@ def signature(u: np.ndarray) -> int:
     return int(mix64(np.array([mix64(u ^ np.uint64(0x5851F42D4C957F2D)).sum(dtype=np.uint64) + np.uint64(len(u))], np.uint64)).view(np.int64)[0])
 
 
-def folded(u: np.ndarray) -> bytes:
-    """The whole parity sketch over FOLD * 64 positions."""
-    at = (mix64(u + np.uint64(77)) % np.uint64(FOLD * 64)).astype(np.int64)
-    return np.packbits((np.bincount(at, minlength=FOLD * 64) & 1).astype(np.uint8)).tobytes()
+def sketch_words(n: int, num: int, den: int) -> int:
+    """64-bit words of a set's whole sketch, a power of two: unlike sets of this size differ in clearly more of its bits
+    than linked ones may."""
+    bits = max(64 * LEAST_WORDS, 9 * largest_difference(2 * n, num, den) // 2)
+    return 1 << max(0, (bits - 1).bit_length() - 6)
+
+
+def whole_sketch(u: np.ndarray, words: int) -> bytes:
+    """A parity per position, over so many words. Half as many words are the XOR of its halves."""
+    at = (mix64(u + np.uint64(77)) % np.uint64(64 * words)).astype(np.int64)
+    return np.packbits((np.bincount(at, minlength=64 * words) & 1).astype(np.uint8)).tobytes()
+
+
+def folded(sketches: list[bytes], words: int) -> np.ndarray:
+    """Sketches of at least so many words as rows of just so many."""
+    out = np.empty((len(sketches), words), np.uint64)
+    lengths = np.fromiter(map(len, sketches), np.int64, len(sketches)) // 8
+    for length in np.unique(lengths).tolist():
+        rows = np.flatnonzero(lengths == length)
+        same = np.frombuffer(b"".join([sketches[i] for i in rows.tolist()]), np.uint64)
+        out[rows] = np.bitwise_xor.reduce(same.reshape(len(rows), length // words, words), axis=1)
+    return out
 
 
 def segment_keys(u: np.ndarray, num: int, den: int) -> np.ndarray:
@@ -136,6 +170,8 @@ def segment_keys(u: np.ndarray, num: int, den: int) -> np.ndarray:
     out = []
     for c in classes_of(len(u), num, den):
         d, k, allowed = band_class(c, num, den)
+        if not d:  # only equal sets link here
+            continue
         salt = np.uint64((c + 1) * 0x632BE59BD9B4E019 & 0xFFFFFFFFFFFFFFFF)
         z = mix64(u + salt)
         segment = ((z >> np.uint64(32)) * np.uint64(k)) >> np.uint64(32)
@@ -146,14 +182,14 @@ def segment_keys(u: np.ndarray, num: int, den: int) -> np.ndarray:
         parity = np.bitwise_xor.reduceat(bits[order], first)
         full = parity != 0
         keys = mix64(parity[full] + ordered[first][full])
-        if k - len(keys) > allowed and d:
+        if k - len(keys) > allowed:
             empty = np.setdiff1d(np.arange(k, dtype=np.uint64), ordered[first][full])
             keys = np.concatenate([keys, mix64(empty * np.uint64(3) + salt + np.uint64(1))])
-        out.append(keys)
-    return np.concatenate(out)
+        out.append(keys << np.uint64(CLASS_BITS) | np.uint64(c))
+    return np.concatenate([np.zeros(0, np.uint64), *out])
 
 
-def _rows(width: int):
+def _rows(width: int, num: int, den: int):
     def run(batches):
         import pyarrow as pa
 
@@ -163,7 +199,7 @@ def _rows(width: int):
                 for u in shingle_sets(block.column("text").combine_chunks(), width):
                     n.append(len(u))
                     sig.append(signature(u) if len(u) else None)
-                    sketch.append(folded(u) if len(u) else None)
+                    sketch.append(whole_sketch(u, sketch_words(len(u), num, den)) if len(u) else None)
                 own = [block.column(c).combine_chunks() for c in ("doc_id", "text_key")]
                 yield pa.RecordBatch.from_arrays([*own, pa.array(n, pa.int64()), pa.array(sig, pa.int64()), pa.array(sketch, pa.binary())], ["doc_id", "text_key", "n", "sig", "sketch"])
 
@@ -226,49 +262,32 @@ def _sets(width: int):
 
         seen: set[int] = set()
         for batch in batches:
-            for block in text_blocks(batch, "text"):
+            for block in text_blocks(batch, "text", 500_000):
                 sets = {signature(u): u for u in shingle_sets(block.column("text").combine_chunks(), width) if len(u)}
                 sets = {s: u for s, u in sets.items() if s not in seen}
                 seen.update(sets)
-                yield pa.RecordBatch.from_arrays([pa.array(list(sets), pa.int64()), pa.array([u.tobytes() for u in sets.values()], pa.binary())], ["sig", "elements"])
-
-    return run
-
-
-def _verify(num: int, den: int):
-    def run(batches):
-        import pyarrow as pa
-
-        for batch in batches:
-            good = []
-            for x, y in zip(batch.column("x"), batch.column("y"), strict=True):
-                u, v = (np.frombuffer(s.as_buffer(), np.uint64) for s in (x, y))
-                common = len(np.intersect1d(u, v, assume_unique=True))
-                good.append(den * common >= num * (len(u) + len(v) - common))
-            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], ["a", "b"]).filter(pa.array(good, pa.bool_()))
+                ends = np.cumsum([0, *map(len, sets.values())])
+                elements = pa.LargeListArray.from_arrays(pa.array(ends, pa.int64()), pa.array(np.concatenate([np.zeros(0, np.uint64), *sets.values()]).view(np.int64)))
+                yield pa.RecordBatch.from_arrays([pa.array(list(sets), pa.int64()), elements.cast(pa.list_(pa.int64()))], ["sig", "elements"])
 
     return run
 
 
-def telling_size(num: int, den: int) -> int:
-    """The largest size of sets that the folded sketch can still tell apart."""
-    return FOLD * 64 * 3 * (den + num) // (20 * (den - num))
-
-
 def _across(num: int, den: int, one_each: bool, most_pairs: int = 100_000):
     """Rows sorted by bucket -> (a, b, shared, least): pairs of one bucket and different components.
 
     shared: buckets of this task that hold both; least: of how many they need to be in. Pairs whose sketches are too
-    far apart are left out; sets without a sketch are too large for that. With one_each only the nearest pair of any
-    two components is told, among pairs that are looked at together. Buckets are gone through many at a time.
+    far apart are left out. With one_each only the nearest pair of any two components is told, among pairs that are
+    looked at together. Buckets with sketches of like lengths are gone through many at a time.
     """
 
-    def close(sig, n, group, side, bits, told, i, j):
+    def close(sig, n, group, side, bits, i, j):
         """Of pairs (i, j) of rows, those that may link."""
         keep = (group[i] != group[j]) & (side[i] != side[j]) & (sig[i] != sig[j]) & (den * np.minimum(n[i], n[j]) >= num * np.maximum(n[i], n[j]))
         i, j = i[keep], j[keep]
-        far = np.bitwise_count(bits[i] ^ bits[j]).sum(axis=1)
-        near = (far <= largest_difference(n[i] + n[j], num, den)) | ~told[i] | ~told[j]
+        step = max(1, 4_000_000 // bits.shape[1])
+        far = np.concatenate([np.zeros(0, np.int64), *[np.bitwise_count(bits[i[a : a + step]] ^ bits[j[a : a + step]]).sum(axis=1, dtype=np.int64) for a in range(0, len(i), step)]])
+        near = far <= largest_difference(n[i] + n[j], num, den)
         i, j = i[near], j[near]
         if one_each and len(i):
             low, high = np.minimum(group[i], group[j]), np.maximum(group[i], group[j])
@@ -308,20 +327,23 @@ def _across(num: int, den: int, one_each: bool, most_pairs: int = 100_000):
                 ready, held = held, None
             if ready is None or not ready.num_rows:
                 continue
-            bucket, sig, n, group, side = (ready.column(c).to_numpy() for c in ("bucket", "sig", "n", "component", "side"))
+            bucket, *columns = (ready.column(c).to_numpy() for c in ("bucket", "sig", "n", "component", "side"))
             sketches = ready.column("sketch").to_pylist()
-            told = np.array([x is not None for x in sketches])
-            blank = bytes(8 * FOLD)
-            bits = np.frombuffer(b"".join(x or blank for x in sketches), np.uint64).reshape(-1, FOLD)
             starts = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]]))
             sizes = np.diff(np.concatenate([starts, [len(bucket)]]))
-            for i, j in pairs_of(sizes, starts):
-                i, j = close(sig, n, group, side, bits, told, i, j)
-                if len(i):
-                    both = np.stack([np.maximum(sig[i], sig[j]), np.minimum(sig[i], sig[j])])
-                    _, first, shared = np.unique(both, axis=1, return_index=True, return_counts=True)
-                    least = [1 if one_each else agreeing_segments(int(n[x]), int(n[y]), num, den) for x, y in zip(i[first].tolist(), j[first].tolist(), strict=True)]
-                    yield pa.RecordBatch.from_arrays([pa.array(both[0][first]), pa.array(both[1][first]), pa.array(shared), pa.array(least, pa.int64())], ["a", "b", "shared", "least"])
+            words = np.minimum.reduceat(np.fromiter(map(len, sketches), np.int64, len(sketches)) // 8, starts)
+            for w in np.unique(words).tolist():
+                rows = np.flatnonzero(np.repeat(words == w, sizes))
+                sig, n, group, side = (c[rows] for c in columns)
+                bits = folded([sketches[i] for i in rows.tolist()], w)
+                some = sizes[words == w]
+                for i, j in pairs_of(some, np.cumsum(some) - some):
+                    i, j = close(sig, n, group, side, bits, i, j)
+                    if len(i):
+                        both = np.stack([np.maximum(sig[i], sig[j]), np.minimum(sig[i], sig[j])])
+                        _, first, shared = np.unique(both, axis=1, return_index=True, return_counts=True)
+                        least = [1 if one_each else agreeing_segments(int(n[x]), int(n[y]), num, den) for x, y in zip(i[first].tolist(), j[first].tolist(), strict=True)]
+                        yield pa.RecordBatch.from_arrays([pa.array(both[0][first]), pa.array(both[1][first]), pa.array(shared), pa.array(least, pa.int64())], ["a", "b", "shared", "least"])
         give_back()
 
     return run
@@ -335,9 +357,9 @@ def _with_end(batches):
 class JaccardJoin:
     """The join of one documents table; components() is its result."""
 
-    def __init__(self, docs: DataFrame, width: int = 4, num: int = 85, den: int = 100, shelf: Shelf | None = None, doc_id: str = "doc_id", text: str = "text", most_broadcast_rows: int = 200_000):
+    def __init__(self, docs: DataFrame, width: int = 4, num: int = 85, den: int = 100, shelf: Shelf | None = None, doc_id: str = "doc_id", text: str = "text", most_broadcast_bytes: int = MOST_BROADCAST):
         self.docs = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-        self.width, self.num, self.den, self.most = width, num, den, most_broadcast_rows
+        self.width, self.num, self.den, self.most = width, num, den, most_broadcast_bytes
         self.shelf = shelf or Shelf(docs.sparkSession, "jaccard")
 
     def _checked(self, pairs: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -348,25 +370,43 @@ class JaccardJoin:
             import pyarrow as pa
 
             for batch in batches:
-                p, q = (np.frombuffer(b"".join(batch.column(f"s_{x}").to_pylist()), np.uint64).reshape(-1, FOLD) for x in "ab")
                 n, m = batch.column("n_a").to_numpy(), batch.column("n_b").to_numpy()
-                far = np.bitwise_count(p ^ q).sum(axis=1)
-                good = (far <= largest_difference(n + m, num, den)) & (den * np.minimum(n, m) >= num * np.maximum(n, m))
+                good = den * np.minimum(n, m) >= num * np.maximum(n, m)
+                p, q = (batch.column(f"s_{x}").to_pylist() for x in "ab")
+                words = np.fromiter((min(len(x), len(y)) for x, y in zip(p, q, strict=True)), np.int64, len(p)) // 8
+                for w in np.unique(words[good]).tolist():
+                    rows = np.flatnonzero(good & (words == w))
+                    far = np.bitwise_count(folded([p[i] for i in rows], w) ^ folded([q[i] for i in rows], w)).sum(axis=1, dtype=np.int64)
+                    good[rows] = far <= largest_difference(n[rows] + m[rows], num, den)
                 yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], ["a", "b"]).filter(pa.array(good))
 
         num, den = self.num, self.den
-        return pairs.join(left, "a").join(right, "b").mapInArrow(apart, "a bigint, b bigint")
+        return spread_join(pairs, right, "b", F.col("a")).join(left, "a").select("a", "b", "n_a", "s_a", "n_b", "s_b").mapInArrow(apart, "a bigint, b bigint")
 
-    def _verified(self, pairs: DataFrame, sets: DataFrame, name: str) -> DataFrame:
+    def _verified(self, pairs: DataFrame, members: DataFrame, name: str) -> DataFrame:
+        """Pairs (a, b) that link, by the sets themselves: those of the pairs are made again from one text each."""
         pairs = self.shelf.keep(pairs, name)
-        needed = pairs.select(F.explode(F.array("a", "b")).alias("sig")).distinct()
-        sets = sets.join(small(needed, self.most), "sig", "left_semi")
-        joined = pairs.join(sets.select(F.col("sig").alias("a"), F.col("elements").alias("x")), "a").join(sets.select(F.col("sig").alias("b"), F.col("elements").alias("y")), "b")
-        return joined.select("a", "b", "x", "y").mapInArrow(_verify(self.num, self.den), "a bigint, b bigint")
+        needed = self.shelf.keep(members.select("sig", "doc_id").join(small(pairs.select(F.explode(F.array("a", "b")).alias("sig")).distinct(), self.most), "sig", "left_semi"), f"{name}-needed")
+        texts = self.docs.join(small(needed.select(F.col("doc_id").alias("wanted")), self.most), self.docs["doc_id"].eqNullSafe(F.col("wanted")), "left_semi")
+        # a doc_id may have other texts, too
+        sets = texts.mapInArrow(_sets(self.width), "sig bigint, elements array<bigint>").join(small(needed.select("sig"), self.most), "sig", "left_semi")
+        sets = self.shelf.keep(sets, f"{name}-sets")
+        joined = spread_join(pairs, sets.select(F.col("sig").alias("b"), F.col("elements").alias("y")), "b", F.col("a"))
+        joined = joined.join(sets.select(F.col("sig").alias("a"), F.col("elements").alias("x")), "a")
+        both = joined.select("a", "b", F.size(F.array_intersect("x", "y")).alias("common"), (F.size("x") + F.size("y")).alias("total"))
+        return both.where(F.col("common") * self.den >= (F.col("total") - F.col("common")) * self.num).select("a", "b")
 
     def rows(self) -> DataFrame:
         """(doc_id, text_key, n, sig, sketch): a row per document; text_key is xxhash64 of its text."""
-        return self.docs.withColumn("text_key", F.xxhash64("text")).mapInArrow(_rows(self.width), "doc_id bigint, text_key bigint, n bigint, sig bigint, sketch binary")
+        return self.docs.withColumn("text_key", F.xxhash64("text")).mapInArrow(_rows(self.width, self.num, self.den), "doc_id bigint, text_key bigint, n bigint, sig bigint, sketch binary")
+
+    def _rare(self, left: DataFrame) -> DataFrame:
+        """(key, sig, n, m, mass) without each set's spare keys of the largest buckets in each of its classes."""
+        last = 2 + max(classes_of(left.agg(F.max("n")).first()[0], self.num, self.den))
+        spare = left.sparkSession.createDataFrame([(c, spare_keys(c, self.num, self.den)) for c in range(last)], "c int, spare int")
+        own = left.withColumn("c", F.col("key").bitwiseAND((1 << CLASS_BITS) - 1).cast("int")).join(F.broadcast(spare), "c")  # a row per class of sizes
+        order = F.row_number().over(Window.partitionBy("sig", "c").orderBy(F.desc("m"), "key"))
+        return own.withColumn("place", order).where("place > spare").select("key", "sig", "n", "m", "mass")
 
     def components(self) -> DataFrame:
         """(doc_id, text_key, n_shingles, component_id, sig, first_id, first_key): a row per document.
@@ -376,59 +416,41 @@ class JaccardJoin:
         shelf = self.shelf
         rows = shelf.keep(self.rows(), "rows")
         first = F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "text_key")
-        nodes = rows.where(F.col("sig").isNotNull()).groupBy("sig").agg(F.min("doc_id").alias("doc_id"), F.min(first).alias("first"), F.max("n").alias("n"), F.max("sketch").alias("sketch"))
+        nodes = shelf.keep(rows.where(F.col("sig").isNotNull()).groupBy("sig").agg(F.min("doc_id").alias("doc_id"), F.min(first).alias("first"), F.max("n").alias("n"), F.max("sketch").alias("sketch")), "nodes")
         keys = self.docs.mapInArrow(_keys(self.width, self.num, self.den), "key bigint, sig bigint")
         found = keys.repartition("key").sortWithinPartitions("key", "sig").mapInArrow(_buckets, "key bigint, sig bigint, center bigint")
         buckets = shelf.keep(found, "buckets")
         members = shelf.keep(buckets.select("sig").distinct().join(nodes, "sig"), "members")
-        wanted = members.select(F.col("doc_id").alias("wanted"))
-        texts = self.docs.join(small(wanted, self.most), self.docs["doc_id"].eqNullSafe(F.col("wanted")), "left_semi")
-        # only representatives come through, once in a task
-        sets = texts.mapInArrow(_sets(self.width), "sig bigint, elements binary").join(small(members.select("sig"), self.most), "sig", "left_semi")
-        sets = shelf.keep(sets, "sets")
-
         # each member to the first of the centers that its sketch allows
-        pairs = buckets.where("sig <> center").select(F.col("sig").alias("a"), F.col("center").alias("b")).distinct()
-        links = shelf.keep(self._verified(self._checked(pairs, members).groupBy("a").agg(F.min("b").alias("b")), sets, "pairs-0"), "links-0")
+        pairs = shelf.keep(buckets.where("sig <> center").select(F.col("sig").alias("a"), F.col("center").alias("b")).distinct(), "centers")
+        links = shelf.keep(self._verified(self._checked(pairs, members).groupBy("a").agg(F.min("b").alias("b")), members, "pairs-0"), "links-0")
         found = shelf.keep(components(links, shelf, "c0"), "found-0")
-        stalled = False
-        for step, how in enumerate(("center", "nearest", "nearest", "nearest", "all"), 1):
-            if stalled and how == "nearest":
-                continue
+        for how in ("nearest", "all"):
             label = members.select("sig", "n", "sketch").join(found.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-            label = shelf.keep(label, f"label-{step}")
-            named = buckets.select("key", "sig").join(small(label.select("sig", "component"), self.most), "sig")
-            mixed = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("m")).where("lo < hi")
-            left = shelf.keep(named.join(mixed.select("key", "m"), "key"), f"left-{step}")
+            label = shelf.keep(label, f"label-{how}")
+            named = buckets.select("key", "sig").join(small(label.select("sig", "n", "component"), self.most), "sig")
+            mixed = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("m"), F.sum("n").alias("mass")).where("lo < hi")
+            left = shelf.keep(named.select("key", "sig", "n").join(mixed.select("key", "m", "mass"), "key"), f"left-{how}")
             if left.isEmpty():
                 break
-            if how == "center":  # against one other member, another one in each bucket
-                center = left.groupBy("key").agg(F.min_by(F.struct("sig", "component"), F.xxhash64("sig", "key", F.lit(step))).alias("center"))
-                pairs = left.join(center, "key").where(F.col("component") != F.col("center.component")).select(F.greatest("sig", "center.sig").alias("a"), F.least("sig", "center.sig").alias("b")).distinct()
-                pairs = self._checked(pairs, members).withColumn("w", F.xxhash64("a", "b")).groupBy("a").agg(F.min_by("b", "w").alias("b"))
-            else:
-                tells = F.col("n") <= telling_size(self.num, self.den)
-                known = label.withColumn("sketch", F.when(tells, F.col("sketch")))
-                if how == "nearest":
-                    known = known.where(tells)
-                parts = F.ceil(F.col("m") / BLOCK).cast("int")
-                dealt = left.withColumn("parts", parts).withColumn("i", F.pmod(F.xxhash64("sig"), F.col("parts")).cast("int"))
-                dealt = dealt.select("key", "sig", "i", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("j"))
-                # a block meets itself once, each pair of its rows apart; two blocks meet each other only
-                side = F.when(F.col("i") == F.col("j"), F.monotonically_increasing_id()).otherwise(F.col("i").cast("bigint"))
-                dealt = dealt.select(F.xxhash64("key", F.least("i", "j"), F.greatest("i", "j")).alias("bucket"), "sig", side.alias("side")).join(small(known, self.most), "sig")
-                met = dealt.repartition("bucket").sortWithinPartitions("bucket").select("bucket", "sig", "n", "component", "side", "sketch").mapInArrow(_across(self.num, self.den, how == "nearest"), "a bigint, b bigint, shared bigint, least bigint")
-                pairs = met.groupBy("a", "b").agg(F.sum("shared").alias("shared"), F.max("least").alias("least")).where("shared >= least").select("a", "b")
-            more = shelf.keep(self._verified(pairs, sets, f"pairs-{step}"), f"links-{step}")
+            parts = F.greatest(F.ceil(F.col("m") / BLOCK), F.ceil(F.col("mass") / BLOCK_SHINGLES)).cast("int")
+            dealt = self._rare(left).withColumn("parts", parts).withColumn("i", F.pmod(F.xxhash64("sig"), F.col("parts")).cast("int"))
+            dealt = dealt.select("key", "sig", "i", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("j"))
+            # a block meets itself once, each pair of its rows apart; two blocks meet each other only
+            side = F.when(F.col("i") == F.col("j"), F.monotonically_increasing_id()).otherwise(F.col("i").cast("bigint"))
+            dealt = dealt.select(F.xxhash64("key", F.least("i", "j"), F.greatest("i", "j")).alias("bucket"), "sig", side.alias("side")).join(small(label, self.most), "sig")
+            met = dealt.repartition("bucket").sortWithinPartitions("bucket").select("bucket", "sig", "n", "component", "side", "sketch").mapInArrow(_across(self.num, self.den, how == "nearest"), "a bigint, b bigint, shared bigint, least bigint")
+            pairs = met.groupBy("a", "b").agg(F.sum("shared").alias("shared"), F.max("least").alias("least")).where("shared >= least").select("a", "b")
+            more = shelf.keep(self._verified(pairs, members, f"pairs-{how}"), f"links-{how}")
             if more.isEmpty():
-                stalled = how == "nearest"
                 continue
             links = links.union(more)
-            found = shelf.keep(components(links, shelf, f"c{step}"), f"found-{step}")
+            found = shelf.keep(components(links, shelf, f"c-{how}"), f"found-{how}")
         smallest = members.select("sig", "doc_id", "first").join(found.withColumnRenamed("node", "sig"), "sig").groupBy("component").agg(F.min("doc_id").alias("component_id"), F.min("first").alias("component_first"))
-        named = found.join(smallest, "component").select(F.col("node").alias("sig"), "component_id", "component_first")
+        named = spread_join(found, smallest, "component", F.col("node")).select(F.col("node").alias("sig"), "component_id", "component_first")
         own = nodes.select("sig", F.col("doc_id").alias("own"), "first").join(named, "sig", "left").select("sig", F.coalesce("component_id", "own").alias("component_id"), F.coalesce("component_first", "first").alias("first"))
-        out = rows.select("doc_id", "text_key", F.col("n").alias("n_shingles"), "sig").join(own, "sig", "left")
+        own = shelf.keep(own, "own")
+        out = spread_join(rows.select("doc_id", "text_key", F.col("n").alias("n_shingles"), "sig"), own, "sig", F.struct("doc_id", "text_key"), "left")
         own_key = F.when(F.col("first").isNull(), F.col("text_key")).otherwise(F.col("first.text_key"))
         own_id = F.when(F.col("first").isNull(), F.col("doc_id")).otherwise(F.col("first.doc_id"))
         return out.select("doc_id", "text_key", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"), "sig", own_id.alias("first_id"), own_key.alias("first_key"))

@@ -20,7 +20,7 @@ def docs_frame(spark, rows):
     return spark.createDataFrame([(i, t, lang, src, None, 1, 2, "x") for i, t, lang, src in rows], DOCS)
 
 
-ODD = [(1, None, None, None), (2, "", "en", "a"), (3, " \t\n", "en", "a"), (4, "one", None, "b"), (5, "word " * 30_000, "en", None), (5, "word " * 30_000, "en", None), (None, "of the night and day", "en", "c"), (6, "x" * 20_000, "en", "ü"), (7, "123 456 !!", "de", "b")]
+ODD = [(1, None, None, None), (2, "", "en", "a"), (3, " \t\n", "en", "a"), (4, "one", None, "b"), (5, "word " * 30_000, "en", None), (5, "word " * 30_000, "en", None), (None, "of the night and day", "en", "c"), (6, "x" * 200_000, "en", "ü"), (7, "123 456 !!", "de", "b")]
 
 
 def test_slice_hashes_agree_with_equality():
@@ -69,6 +69,19 @@ def test_permutation_index_recall(spark):
     assert (got.groupby("query_id").size() == 5).all()
 
 
+def test_permutation_index_query_on_the_whole_table(spark):
+    sf = "/root/testdata/sf0.01"
+    rows = [(r[0], list(r[1])) for r in spark.read.parquet(f"{sf}/embeddings.parquet").select("vec_id", "embedding").collect()]
+    truth = brute_neighbours(rows, [i for i, _ in rows if i % 50 == 0], 5)
+    got = queries.op1_permutation_index(spark, sf).collect()
+    assert sorted((r.query_id, r.rank) for r in got) == sorted((q, k) for q in truth for k in range(1, 6))
+    assert np.mean([r.vec_id in truth[r.query_id] for r in got]) >= 0.95
+    x = {i: np.array(v, float) for i, v in rows}
+    for r in got:
+        a, b = x[r.query_id], x[r.vec_id]
+        assert r.score == pytest.approx(a @ b / np.sqrt((a @ a) * (b @ b)), abs=1e-12)
+
+
 def test_permutation_index_edges(spark):
     rows = [(i, [1.0, float(i), 0.5], 0) for i in range(12)] + [(100 + i, [3.0, 3.0, 3.0], 0) for i in range(9)]
     rows += [(200, None, 0), (201, [0.0, 0.0, 0.0], 0), (202, [1.0, None, 2.0], 0), (203, [float("nan"), 1.0, 1.0], 0), (204, [float("inf"), 1.0, 1.0], 0), (None, [1.0, 1.0, 1.0], 0)]
@@ -80,6 +93,8 @@ def test_permutation_index_edges(spark):
         assert [r.vec_id for r in got if r.query_id == q] == want, q
     exact = permutation_index.exact_neighbours(index.rows, index.rows)
     assert sorted(map(tuple, exact.select("query_id", "rank", "vec_id").collect())) == sorted((r.query_id, r.rank, r.vec_id) for r in got)
+    odd = permutation_index.PermutationIndex(frame.union(spark.createDataFrame([(-1, [1.0, 2.0], 0), (-2, [5.0], 0)], frame.schema)))
+    assert sorted(map(tuple, odd.search(odd.rows).collect())) == sorted(map(tuple, got))
     empty = permutation_index.PermutationIndex(frame.limit(0))
     assert empty.search(empty.rows).collect() == []
 
@@ -161,9 +176,15 @@ def brute_targets(sizes, weights=(5, 2, 1), cap=3.0):
     return target
 
 
-def check_mix(rows, got, granule=0):
-    """granule: words that a source of very few documents may be off."""
-    sizes, taken = {}, {}
+def nearest_reachable(sizes, target):
+    """How near a source of a few documents can come to its target, by all choices of 0 to 3 copies."""
+    import itertools
+
+    return min(abs(sum(c * n for c, n in zip(copies, sizes)) - target) for copies in itertools.product(range(4), repeat=len(sizes)))
+
+
+def check_mix(rows, got):
+    sizes, taken, docs = {}, {}, {}
     for r in rows:
         sizes[r.source] = sizes.get(r.source, 0) + len((r.text or "").split())
     source = {r.doc_id: r.source for r in rows}
@@ -173,9 +194,13 @@ def check_mix(rows, got, granule=0):
         assert g.source_size == sizes[s] and g.target == pytest.approx(target[s], rel=1e-9, abs=1e-6)
         assert 0 <= g.taken <= 3 * g.size and g.taken == g.copies * g.size
         taken[s] = taken.get(s, 0) + g.taken
-    least = {s: min([g.size for g in got if source[g.doc_id] == s and g.size] or [0]) for s in sizes}
+        docs.setdefault(s, []).extend([g.size] * (g.size > 0))
     for s in sizes:
-        assert abs(taken[s] - target[s]) <= max(granule, least[s] / 2 + 0.01 * target[s] + 1), (s, taken[s], target[s])
+        off = abs(taken[s] - target[s])
+        if len(docs.get(s, [])) <= 6:
+            assert off <= nearest_reachable(docs.get(s, []), target[s]) + 1e-6, (s, taken[s], target[s])
+        else:
+            assert off <= min(docs[s]) / 2 + 0.002 * target[s] + 1, (s, taken[s], target[s])
 
 
 def test_mix_targets_and_rounding(spark, sf):
@@ -197,7 +222,7 @@ def test_mix_edges(spark):
     frame = docs_frame(spark, rows)
     got = mixing.mix(frame).collect()
     assert len(got) == len(rows)
-    check_mix(frame.collect(), got, 450)
+    check_mix(frame.collect(), got)
     assert mixing.mix(frame.limit(0)).collect() == []
     assert len(mixing.mix(docs_frame(spark, ODD)).collect()) == len(ODD)
     assert [r.taken for r in mixing.mix(docs_frame(spark, ODD[:3])).collect()] == [0, 0, 0]
@@ -256,6 +281,27 @@ def test_warc_salvage(gzip):
     assert junk[0]["kind"] == "gap" and junk[0]["length"] == 5 and len(junk) == 13
 
 
+def test_warc_gaps_inside_a_member():
+    records = [warc.build_record(i, "u", f"body {i} ".encode() * 9, None) + b"\r\n\r\n" for i in range(4)]
+    plain = b"".join(records)
+    broken = plain.replace(b"body 1", b"b0dy 1", 1)
+    member = warc.gzip_member(broken)
+    rows = list(warc.salvage(warc.gzip_member(records[0]) + member))
+    assert [r.get("record_key") for r in rows] == [0, 0, None, 2, 3]
+    assert "inner_start" not in rows[0] and all((r["start"], r["length"]) == (len(warc.gzip_member(records[0])), len(member)) for r in rows[1:])
+    inner = [(r["inner_start"], r["inner_length"]) for r in rows[1:]]
+    assert inner[0][0] == 0 and all(a + n == b for (a, n), (b, _) in zip(inner, inner[1:])) and sum(n for _, n in inner) == len(plain)
+    gap = rows[2]
+    assert gap["kind"] == "gap" and broken[gap["inner_start"] :][: gap["inner_length"]] == broken[len(records[0]) : len(records[0]) + len(records[1])]
+
+
+def test_warc_long_payloads():
+    rng = random.Random(1)
+    bodies = [bytes(rng.randrange(256) for _ in range(1000)) * 3000, b"", b"x" * 5_000_000]
+    whole = b"".join(warc.gzip_member(warc.build_record(i, "u", b, None) + b"\r\n\r\n") for i, b in enumerate(bodies))
+    assert [r["payload"] for r in warc.salvage(whole)] == bodies
+
+
 # 5
 
 
@@ -284,6 +330,41 @@ def test_forward_sums_all_segmentations():
                 assert g[c] == pytest.approx(want, rel=1e-9)
 
 
+def test_long_words_are_scored_whole():
+    pieces = sorted({"▁", "a", "b", "ab", "▁a", "ba", "aba", "bab"})
+    lattice = language_id.Lattice(pieces)
+    table = np.random.default_rng(2).random((len(pieces) + 1, 2))
+    table[-1] = 1e-4
+    word = "".join(random.Random(3).choice("aabbq") for _ in range(700))
+    for rows, codes in language_id.code_matrices([word]):
+        want = language_id.forward(lattice, codes, table)[0]
+    for block in (7, 64, 10_000):
+        assert language_id.forward_long(lattice, word, table, block) == pytest.approx(want, rel=1e-9)
+
+
+def test_predictions_equal_plain_sums(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    model = language_id.fit(queries.learning_rows(docs), queries.tokenizer_path("piece_bpe_32k.model"))
+    got = {r.doc_id: r for r in queries.op5_language_id(spark, sf).collect()}
+    rows = sorted((r for r in docs.collect() if r.text), key=lambda r: len(r.text))[:12]
+    longest = max(map(len, model.pieces))
+    tables = [dict(zip(model.pieces, column)) for column in model.table[:-1].T]
+    for r in rows:
+        total = model.log_prior.copy()
+        for word in (w for w in re.split(r"[ \t-\r]+", r.text.lower()) if w):
+            total += [brute_log_probability(word, t, language_id.UNKNOWN, longest) for t in tables]
+        best = int(np.argmax(total))
+        if got[r.doc_id].lang_pred != "und":
+            assert got[r.doc_id].lang_pred == model.languages[best] and got[r.doc_id].score == pytest.approx(1 / np.exp(total - total[best]).sum(), rel=1e-6)
+
+
+def test_equal_languages_go_to_the_smaller_name(spark):
+    rows = [(i, f"same words here {i % 3}", lang, "a") for lang in ("zz", "aa") for i in range(3)]
+    model = language_id.fit(docs_frame(spark, rows), queries.tokenizer_path("piece_bpe_32k.model"), sample_docs=10**6)
+    got = language_id.identify(docs_frame(spark, rows), model).collect()
+    assert {r.lang_pred for r in got} == {"aa"} and all(r.score == pytest.approx(0.5) for r in got)
+
+
 def test_expected_counts_are_derivatives():
     pieces = sorted({"▁", "a", "b", "ab", "▁a", "ba"})
     lattice = language_id.Lattice(pieces)
@@ -329,10 +410,12 @@ def test_decontaminate_edges(spark):
     broken = " ".join("zz" if i == 3 else f"w{i}" for i in range(30))  # 4 of 26 shingles gone
     worse = " ".join("zz" if i in (8, 16) else f"w{i}" for i in range(30))
     rows = [*ODD, (20, "pre fix " * 4000 + item.upper().replace(" ", ", ") + " end" * 4000, "en", "a"), (21, item, "en", "a"), (21, item, "en", "a"), (21, "other text", "en", "a"), (22, broken, "en", "a"), (23, worse, "en", "a"), (None, item, "en", "a")]
-    bench = spark.createDataFrame([(1, item, 5), (2, "too few words here", 5), (3, None, 5), (None, " ".join("abcdefgh"), 5), (1, item, 5)], "item_id bigint, text string, n_item int")
-    for most in (200_000, 0):  # broadcast and shuffled
-        got = decontaminate.contained_items(docs_frame(spark, rows), bench, most_broadcast_rows=most)
-        assert sorted(((r.doc_id, r.item_id, r.n_item, r.n_found) for r in got.collect()), key=str) == [(20, 1, 26, 26), (21, 1, 26, 26), (22, 1, 26, 22), (None, 1, 26, 26)]
+    bench = spark.createDataFrame([(1, item, 5), (2, "Few words!", 5), (4, "pre", 5), (3, None, 5), (None, " ".join("abcdefgh"), 5), (1, item, 5)], "item_id bigint, text string, n_item int")
+    for most in (1 << 22, 0):  # broadcast and shuffled
+        got = decontaminate.contained_items(docs_frame(spark, [*rows, (24, "a few\nWORDS, and more", "en", "a"), (25, "few other words", "en", "a")]), bench, most_broadcast_bytes=most)
+        assert sorted(((r.doc_id, r.item_id, r.n_item, r.n_found) for r in got.collect()), key=str) == [(20, 1, 26, 26), (20, 4, 1, 1), (21, 1, 26, 26), (22, 1, 26, 22), (24, 2, 1, 1), (None, 1, 26, 26)]
+    short = decontaminate.contained_items(docs_frame(spark, rows), bench, least_words=decontaminate.WIDTH)
+    assert {r.item_id for r in short.collect()} == {1}
     assert decontaminate.contained_items(docs_frame(spark, rows).limit(0), bench).count() == 0
     assert decontaminate.contained_items(docs_frame(spark, rows), bench.limit(0)).count() == 0
 
@@ -387,8 +470,8 @@ def test_parity_join_on_noisy_copies(spark, width, num, den):
 
 def test_parity_join_edges(spark):
     rows = [*ODD, (30, "One  two\nthree", "en", "a"), (31, "one two three", "en", "a"), (32, "one two", "en", "a"), (None, "one two three", "en", "b")]
-    for most in (100_000, 0):
-        got = jaccard_join.JaccardJoin(docs_frame(spark, rows), most_broadcast_rows=most).components()
+    for most in (1 << 22, 0):
+        got = jaccard_join.JaccardJoin(docs_frame(spark, rows), most_broadcast_bytes=most).components()
         assert sorted(((r.doc_id, r.n_shingles, r.component_id) for r in got.collect()), key=str) == sorted(brute_components([r[:2] for r in rows], 4, 85, 100), key=str)
     assert jaccard_join.JaccardJoin(docs_frame(spark, rows).limit(0)).components().count() == 0
 
@@ -404,9 +487,59 @@ def test_segments_never_lose_a_link():
             b = np.unique(np.concatenate([a[drop:], rng.integers(0, 2**63, gone - gone // 2, dtype=np.uint64)]))
             common = len(np.intersect1d(a, b))
             if 100 * common >= 85 * (len(a) + len(b) - common):
-                assert len(np.intersect1d(jaccard_join.segment_keys(a, 85, 100), jaccard_join.segment_keys(b, 85, 100)))
-                far = np.bitwise_count(np.frombuffer(jaccard_join.folded(a), np.uint64) ^ np.frombuffer(jaccard_join.folded(b), np.uint64)).sum()
-                assert far <= len(a) + len(b) - 2 * common
+                both = np.intersect1d(jaccard_join.segment_keys(a, 85, 100), jaccard_join.segment_keys(b, 85, 100)) & np.uint64((1 << jaccard_join.CLASS_BITS) - 1)
+                if common < len(a) or common < len(b):
+                    # whatever keys are left out, a pair keeps as many as it is asked for
+                    spare = {c: jaccard_join.spare_keys(c, 85, 100) for c in set(both.tolist())}
+                    assert any((both == c).sum() > s for c, s in spare.items())
+                    assert max((both == c).sum() - s for c, s in spare.items()) >= jaccard_join.agreeing_segments(len(a), len(b), 85, 100)
+                words = [jaccard_join.sketch_words(len(x), 85, 100) for x in (a, b)]
+                p, q = (jaccard_join.folded([jaccard_join.whole_sketch(x, w)], min(words)) for x, w in zip((a, b), words))
+                assert np.bitwise_count(p ^ q).sum() <= len(a) + len(b) - 2 * common
+
+
+def test_sketches_fold():
+    u = np.random.default_rng(3).integers(0, 2**63, 700, dtype=np.uint64)
+    wide = [jaccard_join.whole_sketch(u, 32), jaccard_join.whole_sketch(u, 8)]
+    assert (jaccard_join.folded(wide, 8) == np.frombuffer(wide[1], np.uint64)).all() and jaccard_join.folded(wide, 2).shape == (2, 2)
+
+
+def test_sets_of_several_thousand_shingles(spark):
+    rng = random.Random(8)
+    base = [f"t{rng.randrange(10**6)}" for _ in range(6000)]
+    rows = [(0, " ".join(base)), (1, " ".join(base[300:])), (2, " ".join(base[:5600] + [f"n{i}" for i in range(400)])), (3, " ".join(base[2500:])), (4, " ".join(base[2600:] + ["x"]))]
+    frame = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = jaccard_join.JaccardJoin(frame).components()
+    assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got.collect()) == sorted(brute_components(rows, 4, 85, 100))
+
+
+def test_a_passage_that_all_texts_share(spark):
+    rng = random.Random(9)
+    passage = [f"p{i}" for i in range(60)]
+    rows = [(i, " ".join([f"w{rng.randrange(10**6)}" for _ in range(40)] + passage + [f"v{rng.randrange(10**6)}" for _ in range(40)])) for i in range(120)]
+    rows += [(200 + i, t.replace("p30 ", f"q{i} ")) for i, t in rows[:10]]
+    rows += [(300 + i, " ".join([*passage, "end", f"e{i}"])) for i in range(30)]
+    frame = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(4)
+    got = jaccard_join.JaccardJoin(frame, most_broadcast_bytes=0).components()
+    assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got.collect()) == sorted(brute_components(rows, 4, 85, 100))
+
+
+def test_spread_join_equals_plain(spark):
+    from revidx.llm.common import spread_join
+
+    rows = spark.createDataFrame([(i, 1 if i % 3 else (None if i % 2 else i)) for i in range(3000)], "id bigint, k bigint")
+    own = spark.createDataFrame([(i, f"v{i}") for i in range(0, 3000, 2)] + [(1, "one")], "k bigint, v string")
+    for how in ("inner", "left"):
+        got = spread_join(rows, own, "k", F.col("id"), how, least=50)
+        assert sorted(map(str, got.select("id", "k", "v").collect())) == sorted(map(str, rows.join(own, "k", how).select("id", "k", "v").collect()))
+
+
+def test_components_of_a_long_path_and_a_star(spark):
+    from revidx.llm.graph import components
+
+    edges = [(i, i + 1) for i in range(500)] + [(1000, j) for j in range(1001, 3000)] + [(5, 5)]
+    got = components(spark.createDataFrame(edges, "a bigint, b bigint"), Shelf(spark, "g"))
+    assert {r.node: r.component for r in got.collect()} == {**dict.fromkeys(range(501), 0), **dict.fromkeys(range(1000, 3000), 1000)}
 
 
 # 8
@@ -460,6 +593,15 @@ def test_token_counts_and_cache(spark, sf):
     assert sorted(r.n_tokens for r in got) == sorted(len(sp.encode(t)) for _, t, *_ in rows[6:])
 
 
+def test_token_count_query_equals_library(spark, sf):
+    from tokenizers import Tokenizer
+
+    model = Tokenizer.from_file(queries.tokenizer_path("byte_bpe_50k.json"))
+    rows = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()
+    want = [(r.doc_id, len((r.text or "").encode()), n := len(model.encode(r.text or "", add_special_tokens=False).ids), n > 1024) for r in rows]
+    assert sorted(map(tuple, queries.op9_token_counts(spark, sf).collect())) == sorted(want)
+
+
 # 10
 
 
@@ -481,6 +623,22 @@ def test_license_scan_equals_unpruned(spark, sf):
     assert sorted(map(tuple, got)) == want and want
 
 
+def test_license_query_equals_unpruned(spark, sf):
+    rows = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()
+    want = sorted((i, n, round(d, 6), *x) for i, t in rows for n, d, *x in brute_licenses(t or ""))
+    assert sorted(map(tuple, queries.op10_license_scan(spark, sf).collect())) == want
+
+
+def test_license_files_and_templates_from_a_folder(spark, tmp_path):
+    t = licenses.TEMPLATES
+    bsd = "Copyright (c) 2020, Someone\n\n" + t["bsd-2"].replace(" 1. ", "\n\n1. ").replace(" 2. ", "\n\n2. ").replace(" THIS SOFTWARE", "\n\nTHIS SOFTWARE")
+    got = {r.license for r in licenses.scan_licenses(docs_frame(spark, [(1, bsd, "en", "a")])).collect()}
+    assert "bsd-2" in got and "mit" not in got
+    (tmp_path / "own.txt").write_text("words of a licence that nobody else uses at all")
+    own = licenses.read_templates(spark, str(tmp_path))
+    assert [(r.doc_id, r.license) for r in licenses.scan_licenses(docs_frame(spark, [(2, "x\nWords of a licence, that nobody else uses at all!\ny", "en", "a"), (3, bsd, "en", "a")]), own).collect()] == [(2, "own")]
+
+
 def test_license_scan_edges(spark):
     mit = licenses.TEMPLATES["mit"]
     lines = "\n".join(mit[i : i + 80] for i in range(0, len(mit), 80))

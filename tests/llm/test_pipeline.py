@@ -79,3 +79,13 @@ def test_mixing_gives_every_row_its_copies(spark):
     assert got == {k: n for k, n in want.items() if n} and None in {k[0] for k in got}
     each = [sum(r.doc_id == 7 and r.source == "a" and r.lang == x for r in mixed) for x in ("fr", "de", None)]
     assert max(each) - min(each) <= 1
+
+
+def test_later_stages_keep_rows_without_ids(spark):
+    item = spark.read.parquet("/root/testdata/sf0.001/benchmark.parquet").first().text
+    rows = [(None, f"words before {item} words after", "en", "a", 1), (None, "clean words of its own", "en", "a", 1), (None, "clean words of its own", "en", "a", 1), (4, item, "en", "b", 1), (4, "other words", "en", "b", 1)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    clean = corpus_pipeline.drop_contaminated(spark, docs, "/root/testdata/sf0.001")
+    assert sorted((str(r.doc_id), r.text) for r in clean.collect()) == [("4", "other words"), ("None", "clean words of its own"), ("None", "clean words of its own")]
+    out = corpus_pipeline.write_token_ids(spark, clean, "").orderBy("start").collect()
+    assert [r.doc_id for r in out] == [None, None, 4] and [r.start for r in out] == [0, out[0].n_tokens, 2 * out[0].n_tokens]
