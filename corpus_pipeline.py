@@ -18,7 +18,10 @@ LEAST_SCORE = 0.5
 
 
 def keep_identified(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents go whose language cannot be told: null, without letters, or of small score."""
+    """Documents go whose language cannot be told: null, without letters, or of small score.
+
+    Each row is judged alone by its text: null and equal ids are rows like others.
+    """
     model = language_id.fit(learning_rows(docs), tokenizer_path("piece_bpe_32k.model"))
     rows = docs.select(*COLUMNS)
     scored = language_id.identify(rows.withColumnRenamed("text", "body"), model, "body", ("doc_id", "lang", "source", "n_chars"), keep_text="text")
@@ -43,8 +46,11 @@ def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents go that hold a benchmark item."""
-    found = decontaminate.contained_items(docs, table(spark, sf_dir, "benchmark")).select("doc_id", "text_key").distinct()
+    """Documents go that hold a benchmark item of five words or more: fewer words are no sign of it.
+
+    Rows with equal or null doc_id are told apart by a key of their texts; equal rows go or stay together.
+    """
+    found = decontaminate.contained_items(docs, table(spark, sf_dir, "benchmark"), least_words=decontaminate.WIDTH).select("doc_id", "text_key").distinct()
     keyed = docs.withColumn("text_key", decontaminate.text_key(F.col("text")))
     return keyed.join(found, (keyed["doc_id"].eqNullSafe(found["doc_id"])) & (keyed["text_key"] == found["text_key"]), "left_anti").select(*COLUMNS)
 
@@ -72,7 +78,10 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def write_token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The mixed corpus as token ids, read back from its files: where each document's ids stand."""
+    """The mixed corpus as token ids, read back from its files: where each document's ids stand.
+
+    A row per row of docs, copies and null ids included, null ids first; a null text is its end id alone.
+    """
     shelf = Shelf(spark, "corpus-tokens")
     token_output.write_tokens(docs, shelf.path("tokens"), tokenizer_path("word_bpe_49k.json"))
     tokens = token_output.read_tokens(spark, shelf.path("tokens"))
