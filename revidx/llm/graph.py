@@ -7,14 +7,12 @@ from itertools import count
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from revidx.llm.common import Shelf
+from revidx.llm.common import Shelf, spread_join
 
 
-def _star(edges: DataFrame) -> DataFrame:
-    """(a, b) with m: the smallest of a and its neighbours b. Smallest ones are an aggregate, with partial ones before
-    its shuffle; where it turns out small, Spark joins it without moving a node's edges to one task."""
-    smallest = edges.groupBy("a").agg(F.min("b").alias("least"))
-    return edges.join(smallest, "a").select("a", "b", F.least("a", "least").alias("m"))
+def _smallest(edges: DataFrame) -> DataFrame:
+    """Of each a the smallest b, by aggregates with partial ones before the shuffle."""
+    return edges.groupBy("a").agg(F.min("b").alias("m"))
 
 
 def components(edges: DataFrame, shelf: Shelf, name: str = "components") -> DataFrame:
@@ -27,8 +25,10 @@ def components(edges: DataFrame, shelf: Shelf, name: str = "components") -> Data
     now = edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
     tally = None
     for step in count():
-        large = _star(now.union(now.select("b", "a"))).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b")
-        star = _star(large)
+        both = now.union(now.select("b", "a"))
+        # the root of a component has most of its edges
+        large = spread_join(both.where("b > a"), _smallest(both), "a", F.col("b")).select(F.col("b").alias("a"), F.least("a", "m").alias("b")).where("a <> b")
+        star = large.join(_smallest(large), "a")
         star = star.select(F.explode(F.array("a", "b")).alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         seen = Observation()
         now = shelf.keep(star.observe(seen, F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("h")), f"{name}-{step}")

@@ -10,8 +10,8 @@ with more empty segments than that posts them, too, so no link is lost.
 
 Sets that share a key form a bucket; buckets are found by one shuffle of (key, set). Members are
 first linked to their bucket's first one, and components taken; then only buckets that still hold
-several components are looked at again: by the nearest pair of any two components, at last by all
-pairs across components. Linked sets agree in more segments than the one that would do, so a set
+several components are looked at again: each set with its nearest one of another component, at last
+all pairs across components. Linked sets agree in more segments than the one that would do, so a set
 leaves out its keys of the largest buckets, all but as many as make the last agreement sure: a
 passage that many sets share makes no bucket for sets that agree in little else. Whole sketches are
 compared in memory, and only pairs within the bound leave the task; sketches grow with their set, and
@@ -39,7 +39,7 @@ from revidx.llm.graph import components
 ship(__name__)
 
 #: Least number of 64-bit words of the whole sketch that pairs are compared by.
-LEAST_WORDS = 2
+LEAST_WORDS = 8
 #: Bit positions of a segment: so many that different shingles hardly ever flip the same bit.
 POSITIONS = 1 << 32
 #: Members of a bucket that one block holds, and shingles of theirs.
@@ -144,7 +144,7 @@ def signature(u: np.ndarray) -> int:
 def sketch_words(n: int, num: int, den: int) -> int:
     """64-bit words of a set's whole sketch, a power of two: unlike sets of this size differ in clearly more of its bits
     than linked ones may."""
-    bits = max(64 * LEAST_WORDS, 9 * largest_difference(2 * n, num, den) // 2)
+    bits = max(64 * LEAST_WORDS, 10 * largest_difference(2 * n, num, den))
     return 1 << max(0, (bits - 1).bit_length() - 6)
 
 
@@ -273,12 +273,13 @@ def _sets(width: int):
     return run
 
 
-def _across(num: int, den: int, one_each: bool, most_pairs: int = 100_000):
-    """Rows sorted by bucket -> (a, b, shared, least): pairs of one bucket and different components.
+def _across(num: int, den: int, nearest: bool, most_pairs: int = 100_000):
+    """Rows sorted by bucket -> pairs (a, b) of one bucket and different components that sketches allow.
 
-    shared: buckets of this task that hold both; least: of how many they need to be in. Pairs whose sketches are too
-    far apart are left out. With one_each only the nearest pair of any two components is told, among pairs that are
-    looked at together. Buckets with sketches of like lengths are gone through many at a time.
+    All pairs: (a, b, x, y), x buckets of this task that hold both, y of how many they need to be in. With nearest only
+    one pair a set, of those that are looked at together: (a, b, x, y) with x the set and y the distance of sketches, so
+    that there are never more rows than sets in buckets. Buckets with sketches of like lengths are gone through many at
+    a time.
     """
 
     def close(sig, n, group, side, bits, i, j):
@@ -288,14 +289,7 @@ def _across(num: int, den: int, one_each: bool, most_pairs: int = 100_000):
         step = max(1, 4_000_000 // bits.shape[1])
         far = np.concatenate([np.zeros(0, np.int64), *[np.bitwise_count(bits[i[a : a + step]] ^ bits[j[a : a + step]]).sum(axis=1, dtype=np.int64) for a in range(0, len(i), step)]])
         near = far <= largest_difference(n[i] + n[j], num, den)
-        i, j = i[near], j[near]
-        if one_each and len(i):
-            low, high = np.minimum(group[i], group[j]), np.maximum(group[i], group[j])
-            order = np.lexsort((far[near], high, low))
-            low, high = low[order], high[order]
-            kept = order[np.concatenate([[True], (low[1:] != low[:-1]) | (high[1:] != high[:-1])])]
-            i, j = i[kept], j[kept]
-        return i, j
+        return i[near], j[near], far[near]
 
     def pairs_of(sizes, starts):
         """All (i, j), i > j, of runs of rows, in portions."""
@@ -337,13 +331,24 @@ def _across(num: int, den: int, one_each: bool, most_pairs: int = 100_000):
                 sig, n, group, side = (c[rows] for c in columns)
                 bits = folded([sketches[i] for i in rows.tolist()], w)
                 some = sizes[words == w]
+                best = [np.zeros(0, np.int64)] * 3  # (set, its partner, their distance)
                 for i, j in pairs_of(some, np.cumsum(some) - some):
-                    i, j = close(sig, n, group, side, bits, i, j)
-                    if len(i):
-                        both = np.stack([np.maximum(sig[i], sig[j]), np.minimum(sig[i], sig[j])])
-                        _, first, shared = np.unique(both, axis=1, return_index=True, return_counts=True)
-                        least = [1 if one_each else agreeing_segments(int(n[x]), int(n[y]), num, den) for x, y in zip(i[first].tolist(), j[first].tolist(), strict=True)]
-                        yield pa.RecordBatch.from_arrays([pa.array(both[0][first]), pa.array(both[1][first]), pa.array(shared), pa.array(least, pa.int64())], ["a", "b", "shared", "least"])
+                    i, j, far = close(sig, n, group, side, bits, i, j)
+                    if not len(i):
+                        continue
+                    if nearest:
+                        best = [np.concatenate(x) for x in zip(best, (sig[i], sig[j], far), (sig[j], sig[i], far), strict=True)]
+                        order = np.lexsort((best[1], best[2], best[0]))
+                        one = best[0][order]
+                        best = [x[order[np.concatenate([[True], one[1:] != one[:-1]])]] for x in best]
+                        continue
+                    both = np.stack([np.maximum(sig[i], sig[j]), np.minimum(sig[i], sig[j])])
+                    _, first, shared = np.unique(both, axis=1, return_index=True, return_counts=True)
+                    least = [agreeing_segments(int(n[x]), int(n[y]), num, den) for x, y in zip(i[first].tolist(), j[first].tolist(), strict=True)]
+                    yield pa.RecordBatch.from_arrays([pa.array(both[0][first]), pa.array(both[1][first]), pa.array(shared), pa.array(least, pa.int64())], ["a", "b", "x", "y"])
+                if len(best[0]):
+                    own, other, far = best
+                    yield pa.RecordBatch.from_arrays([pa.array(np.maximum(own, other)), pa.array(np.minimum(own, other)), pa.array(own), pa.array(far)], ["a", "b", "x", "y"])
         give_back()
 
     return run
@@ -425,12 +430,15 @@ class JaccardJoin:
         pairs = shelf.keep(buckets.where("sig <> center").select(F.col("sig").alias("a"), F.col("center").alias("b")).distinct(), "centers")
         links = shelf.keep(self._verified(self._checked(pairs, members).groupBy("a").agg(F.min("b").alias("b")), members, "pairs-0"), "links-0")
         found = shelf.keep(components(links, shelf, "c0"), "found-0")
-        for how in ("nearest", "all"):
+        # each set to its nearest one of another component, as long as that links many; then all pairs that are left
+        step, how = 0, "nearest"
+        while how:
+            step += 1
             label = members.select("sig", "n", "sketch").join(found.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-            label = shelf.keep(label, f"label-{how}")
+            label = shelf.keep(label, f"label-{step}")
             named = buckets.select("key", "sig").join(small(label.select("sig", "n", "component"), self.most), "sig")
             mixed = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("m"), F.sum("n").alias("mass")).where("lo < hi")
-            left = shelf.keep(named.select("key", "sig", "n").join(mixed.select("key", "m", "mass"), "key"), f"left-{how}")
+            left = shelf.keep(named.select("key", "sig", "n").join(mixed.select("key", "m", "mass"), "key"), f"left-{step}")
             if left.isEmpty():
                 break
             parts = F.greatest(F.ceil(F.col("m") / BLOCK), F.ceil(F.col("mass") / BLOCK_SHINGLES)).cast("int")
@@ -439,13 +447,17 @@ class JaccardJoin:
             # a block meets itself once, each pair of its rows apart; two blocks meet each other only
             side = F.when(F.col("i") == F.col("j"), F.monotonically_increasing_id()).otherwise(F.col("i").cast("bigint"))
             dealt = dealt.select(F.xxhash64("key", F.least("i", "j"), F.greatest("i", "j")).alias("bucket"), "sig", side.alias("side")).join(small(label, self.most), "sig")
-            met = dealt.repartition("bucket").sortWithinPartitions("bucket").select("bucket", "sig", "n", "component", "side", "sketch").mapInArrow(_across(self.num, self.den, how == "nearest"), "a bigint, b bigint, shared bigint, least bigint")
-            pairs = met.groupBy("a", "b").agg(F.sum("shared").alias("shared"), F.max("least").alias("least")).where("shared >= least").select("a", "b")
-            more = shelf.keep(self._verified(pairs, members, f"pairs-{how}"), f"links-{how}")
-            if more.isEmpty():
-                continue
-            links = links.union(more)
-            found = shelf.keep(components(links, shelf, f"c-{how}"), f"found-{how}")
+            met = dealt.repartition("bucket").sortWithinPartitions("bucket").select("bucket", "sig", "n", "component", "side", "sketch").mapInArrow(_across(self.num, self.den, how == "nearest"), "a bigint, b bigint, x bigint, y bigint")
+            if how == "nearest":
+                pairs = met.groupBy("x").agg(F.min(F.struct("y", "a", "b")).alias("p")).select("p.a", "p.b").distinct()
+            else:
+                pairs = met.groupBy("a", "b").agg(F.sum("x").alias("x"), F.max("y").alias("y")).where("x >= y").select("a", "b")
+            more = shelf.keep(self._verified(pairs, members, f"pairs-{step}"), f"links-{step}")
+            n_more = more.count()
+            if n_more:
+                links = links.union(more)
+                found = shelf.keep(components(links, shelf, f"c{step}"), f"found-{step}")
+            how = "nearest" if how == "nearest" and 100 * n_more > members.count() else "all" if how == "nearest" else None
         smallest = members.select("sig", "doc_id", "first").join(found.withColumnRenamed("node", "sig"), "sig").groupBy("component").agg(F.min("doc_id").alias("component_id"), F.min("first").alias("component_first"))
         named = spread_join(found, smallest, "component", F.col("node")).select(F.col("node").alias("sig"), "component_id", "component_first")
         own = nodes.select("sig", F.col("doc_id").alias("own"), "first").join(named, "sig", "left").select("sig", F.coalesce("component_id", "own").alias("component_id"), F.coalesce("component_first", "first").alias("first"))
