@@ -51,8 +51,15 @@ class Shelf:
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
 
-    def keep(self, df: DataFrame, name: str) -> DataFrame:
-        df.write.mode("overwrite").parquet(self.path(name))
+    def keep(self, df: DataFrame, name: str, most_rows: int = 2_000) -> DataFrame:
+        """Write the table, with at most so many rows at a time on their way to Python workers, and read it."""
+        batch, conf = "spark.sql.execution.arrow.maxRecordsPerBatch", self.spark.conf
+        before = conf.get(batch)
+        conf.set(batch, str(most_rows))
+        try:
+            df.write.mode("overwrite").parquet(self.path(name))
+        finally:
+            conf.set(batch, before)
         return self.read(name, df)
 
     def read(self, name: str, like: DataFrame) -> DataFrame:

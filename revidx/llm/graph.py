@@ -7,7 +7,7 @@ from itertools import count
 from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
-from revidx.llm.common import Shelf, spread_join
+from revidx.llm.common import Shelf
 
 
 def _smallest(edges: DataFrame) -> DataFrame:
@@ -26,8 +26,8 @@ def components(edges: DataFrame, shelf: Shelf, name: str = "components") -> Data
     tally = None
     for step in count():
         both = now.union(now.select("b", "a"))
-        # the root of a component has most of its edges
-        large = spread_join(both.where("b > a"), _smallest(both), "a", F.col("b")).select(F.col("b").alias("a"), F.least("a", "m").alias("b")).where("a <> b")
+        # where the smallest ones turn out few, Spark joins them without moving a root's edges to one task
+        large = both.where("b > a").join(_smallest(both), "a").select(F.col("b").alias("a"), F.least("a", "m").alias("b")).where("a <> b")
         star = large.join(_smallest(large), "a")
         star = star.select(F.explode(F.array("a", "b")).alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         seen = Observation()

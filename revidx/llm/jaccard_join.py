@@ -10,8 +10,8 @@ with more empty segments than that posts them, too, so no link is lost.
 
 Sets that share a key form a bucket; buckets are found by one shuffle of (key, set). Members are
 first linked to their bucket's first one, and components taken; then only buckets that still hold
-several components are looked at again: each set with its nearest one of another component, at last
-all pairs across components. Linked sets agree in more segments than the one that would do, so a set
+several components are looked at again, for all pairs across components; where these are many, first
+for each set's nearest one. Linked sets agree in more segments than the one that would do, so a set
 leaves out its keys of the largest buckets, all but as many as make the last agreement sure: a
 passage that many sets share makes no bucket for sets that agree in little else. Whole sketches are
 compared in memory, and only pairs within the bound leave the task; sketches grow with their set, and
@@ -99,20 +99,6 @@ def spare_keys(c: int, num: int, den: int) -> int:
     return k - d - empty - 1 if d else 0
 
 
-@lru_cache(maxsize=200_000)
-def agreeing_segments(n: int, m: int, num: int, den: int) -> int:
-    """Of how many keys two linked sets of these sizes share at least, after each left out its spare ones.
-
-    Keys are left out by one order for all sets, so what two sets lose of their common keys is at most one set's spare.
-    """
-    apart, least = largest_difference(n + m, num, den), None
-    for c in classes_of(n, num, den) & classes_of(m, num, den):
-        d, k, empty = band_class(c, num, den)
-        if d:
-            least = min(k - apart - empty - spare_keys(c, num, den), least or k)
-    return max(1, least or 1)
-
-
 def shingle_sets(texts, width: int):
     """Sorted distinct 64-bit shingle hashes of each text of an Arrow string array."""
     import pyarrow as pa
@@ -273,13 +259,13 @@ def _sets(width: int):
     return run
 
 
-def _across(num: int, den: int, nearest: bool, most_pairs: int = 100_000):
+def _across(num: int, den: int, every: bool, most_pairs: int = 100_000, pairs_a_row: int = 4):
     """Rows sorted by bucket -> pairs (a, b) of one bucket and different components that sketches allow.
 
-    All pairs: (a, b, x, y), x buckets of this task that hold both, y of how many they need to be in. With nearest only
-    one pair a set, of those that are looked at together: (a, b, x, y) with x the set and y the distance of sketches, so
-    that there are never more rows than sets in buckets. Buckets with sketches of like lengths are gone through many at
-    a time.
+    Where a bucket has few such pairs, all of them are told. Where it has more than pairs_a_row for each of the rows
+    that are looked at together, only each set's nearest one is (own: the set, far: the distance of sketches), and the
+    bucket is told as one to come back to (bucket, without a pair): rows out stay in proportion to rows in. With `every`
+    all pairs are told. Buckets with sketches of like lengths are gone through many at a time.
     """
 
     def close(sig, n, group, side, bits, i, j):
@@ -292,7 +278,7 @@ def _across(num: int, den: int, nearest: bool, most_pairs: int = 100_000):
         return i[near], j[near], far[near]
 
     def pairs_of(sizes, starts):
-        """All (i, j), i > j, of runs of rows, in portions."""
+        """All (i, j), i > j, of runs of rows, in portions: those of rows i from at to to."""
         rows = np.arange(sizes.sum())
         back = rows - np.repeat(starts, sizes)  # pairs of a row with those before it in its run
         ends = np.cumsum(back)
@@ -302,9 +288,16 @@ def _across(num: int, den: int, nearest: bool, most_pairs: int = 100_000):
             to = max(at + 1, int(np.searchsorted(ends, before + most_pairs, side="right")))
             i = np.repeat(rows[at:to], back[at:to])
             j = np.arange(len(i)) - np.repeat(np.cumsum(back[at:to]) - back[at:to], back[at:to]) + np.repeat(rows[at:to] - back[at:to], back[at:to])
-            yield i, j
+            yield at, to, i, j
             at = to
 
+    def batch_of(**columns):
+        import pyarrow as pa
+
+        rows = len(next(iter(columns.values())))
+        names = ("a", "b", "own", "far", "bucket")
+        return pa.RecordBatch.from_arrays([pa.array(columns[c], pa.int64()) if c in columns else pa.nulls(rows, pa.int64()) for c in names], list(names))
+
     def run(batches):
         import pyarrow as pa
 
@@ -331,24 +324,29 @@ def _across(num: int, den: int, nearest: bool, most_pairs: int = 100_000):
                 sig, n, group, side = (c[rows] for c in columns)
                 bits = folded([sketches[i] for i in rows.tolist()], w)
                 some = sizes[words == w]
-                best = [np.zeros(0, np.int64)] * 3  # (set, its partner, their distance)
-                for i, j in pairs_of(some, np.cumsum(some) - some):
+                names = bucket[starts][words == w]
+                place = np.repeat(np.arange(len(some)), some)
+                best, open_ones = [np.zeros(0, np.int64)] * 3, []  # (set, its partner, their distance); buckets
+                for at, to, i, j in pairs_of(some, np.cumsum(some) - some):
                     i, j, far = close(sig, n, group, side, bits, i, j)
                     if not len(i):
                         continue
-                    if nearest:
+                    few = np.bincount(place[i], minlength=len(some)) <= pairs_a_row * np.bincount(place[at:to], minlength=len(some))
+                    told = few[place[i]] | every
+                    if told.any():
+                        pairs = np.unique(np.stack([np.maximum(sig[i], sig[j]), np.minimum(sig[i], sig[j])])[:, told], axis=1)
+                        yield batch_of(a=pairs[0], b=pairs[1])
+                    if not told.all():
+                        i, j, far = i[~told], j[~told], far[~told]
+                        open_ones.append(np.unique(place[i]))
                         best = [np.concatenate(x) for x in zip(best, (sig[i], sig[j], far), (sig[j], sig[i], far), strict=True)]
                         order = np.lexsort((best[1], best[2], best[0]))
                         one = best[0][order]
                         best = [x[order[np.concatenate([[True], one[1:] != one[:-1]])]] for x in best]
-                        continue
-                    both = np.stack([np.maximum(sig[i], sig[j]), np.minimum(sig[i], sig[j])])
-                    _, first, shared = np.unique(both, axis=1, return_index=True, return_counts=True)
-                    least = [agreeing_segments(int(n[x]), int(n[y]), num, den) for x, y in zip(i[first].tolist(), j[first].tolist(), strict=True)]
-                    yield pa.RecordBatch.from_arrays([pa.array(both[0][first]), pa.array(both[1][first]), pa.array(shared), pa.array(least, pa.int64())], ["a", "b", "x", "y"])
-                if len(best[0]):
+                if open_ones:
                     own, other, far = best
-                    yield pa.RecordBatch.from_arrays([pa.array(np.maximum(own, other)), pa.array(np.minimum(own, other)), pa.array(own), pa.array(far)], ["a", "b", "x", "y"])
+                    yield batch_of(a=np.maximum(own, other), b=np.minimum(own, other), own=own, far=far)
+                    yield batch_of(bucket=names[np.unique(np.concatenate(open_ones))])
         give_back()
 
     return run
@@ -413,6 +411,11 @@ class JaccardJoin:
         order = F.row_number().over(Window.partitionBy("sig", "c").orderBy(F.desc("m"), "key"))
         return own.withColumn("place", order).where("place > spare").select("key", "sig", "n", "m", "mass")
 
+    def _labels(self, members: DataFrame, found: DataFrame, name: str) -> DataFrame:
+        """(sig, n, sketch, component) of all members."""
+        label = members.select("sig", "n", "sketch").join(found.withColumnRenamed("node", "sig"), "sig", "left")
+        return self.shelf.keep(label.withColumn("component", F.coalesce("component", "sig")), f"label-{name}")
+
     def components(self) -> DataFrame:
         """(doc_id, text_key, n_shingles, component_id, sig, first_id, first_key): a row per document.
 
@@ -430,34 +433,37 @@ class JaccardJoin:
         pairs = shelf.keep(buckets.where("sig <> center").select(F.col("sig").alias("a"), F.col("center").alias("b")).distinct(), "centers")
         links = shelf.keep(self._verified(self._checked(pairs, members).groupBy("a").agg(F.min("b").alias("b")), members, "pairs-0"), "links-0")
         found = shelf.keep(components(links, shelf, "c0"), "found-0")
-        # each set to its nearest one of another component, as long as that links many; then all pairs that are left
-        step, how = 0, "nearest"
-        while how:
-            step += 1
-            label = members.select("sig", "n", "sketch").join(found.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-            label = shelf.keep(label, f"label-{step}")
-            named = buckets.select("key", "sig").join(small(label.select("sig", "n", "component"), self.most), "sig")
-            mixed = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("m"), F.sum("n").alias("mass")).where("lo < hi")
-            left = shelf.keep(named.select("key", "sig", "n").join(mixed.select("key", "m", "mass"), "key"), f"left-{step}")
-            if left.isEmpty():
-                break
+        # buckets of several components: all their pairs where these are few; else each set's nearest one, and the
+        # bucket again in the next round, as long as that links many; at last all pairs of the buckets that are left
+        label = self._labels(members, found, "0")
+        named = buckets.select("key", "sig").join(small(label.select("sig", "n", "component"), self.most), "sig")
+        mixed = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("m"), F.sum("n").alias("mass")).where("lo < hi")
+        left = shelf.keep(named.select("key", "sig", "n").join(mixed.select("key", "m", "mass"), "key"), "left")
+        if not left.isEmpty():
             parts = F.greatest(F.ceil(F.col("m") / BLOCK), F.ceil(F.col("mass") / BLOCK_SHINGLES)).cast("int")
             dealt = self._rare(left).withColumn("parts", parts).withColumn("i", F.pmod(F.xxhash64("sig"), F.col("parts")).cast("int"))
             dealt = dealt.select("key", "sig", "i", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("j"))
             # a block meets itself once, each pair of its rows apart; two blocks meet each other only
             side = F.when(F.col("i") == F.col("j"), F.monotonically_increasing_id()).otherwise(F.col("i").cast("bigint"))
-            dealt = dealt.select(F.xxhash64("key", F.least("i", "j"), F.greatest("i", "j")).alias("bucket"), "sig", side.alias("side")).join(small(label, self.most), "sig")
-            met = dealt.repartition("bucket").sortWithinPartitions("bucket").select("bucket", "sig", "n", "component", "side", "sketch").mapInArrow(_across(self.num, self.den, how == "nearest"), "a bigint, b bigint, x bigint, y bigint")
-            if how == "nearest":
-                pairs = met.groupBy("x").agg(F.min(F.struct("y", "a", "b")).alias("p")).select("p.a", "p.b").distinct()
-            else:
-                pairs = met.groupBy("a", "b").agg(F.sum("x").alias("x"), F.max("y").alias("y")).where("x >= y").select("a", "b")
+            dealt = shelf.keep(dealt.select(F.xxhash64("key", F.least("i", "j"), F.greatest("i", "j")).alias("bucket"), "sig", side.alias("side")), "dealt")
+        step, every, more_to_do = 0, False, not left.isEmpty()
+        while more_to_do:
+            step += 1
+            rows_of = dealt.join(small(label, self.most), "sig").repartition("bucket").sortWithinPartitions("bucket").select("bucket", "sig", "n", "component", "side", "sketch")
+            met = shelf.keep(rows_of.mapInArrow(_across(self.num, self.den, every), "a bigint, b bigint, own bigint, far bigint, bucket bigint"), f"met-{step}")
+            nearest = met.where("own is not null").groupBy("own").agg(F.min_by(F.struct("a", "b"), F.struct("far", "a", "b")).alias("p")).select("p.a", "p.b")
+            pairs = met.where("a is not null and own is null").select("a", "b").union(nearest).distinct()
             more = shelf.keep(self._verified(pairs, members, f"pairs-{step}"), f"links-{step}")
             n_more = more.count()
             if n_more:
                 links = links.union(more)
                 found = shelf.keep(components(links, shelf, f"c{step}"), f"found-{step}")
-            how = "nearest" if how == "nearest" and 100 * n_more > members.count() else "all" if how == "nearest" else None
+            again = met.where("bucket is not null").select("bucket").distinct()
+            more_to_do = not again.isEmpty()
+            if more_to_do:
+                every = 100 * n_more <= members.count()
+                dealt = shelf.keep(dealt.join(small(again, self.most), "bucket", "left_semi"), f"dealt-{step}")
+                label = self._labels(members, found, str(step))
         smallest = members.select("sig", "doc_id", "first").join(found.withColumnRenamed("node", "sig"), "sig").groupBy("component").agg(F.min("doc_id").alias("component_id"), F.min("first").alias("component_first"))
         named = spread_join(found, smallest, "component", F.col("node")).select(F.col("node").alias("sig"), "component_id", "component_first")
         own = nodes.select("sig", F.col("doc_id").alias("own"), "first").join(named, "sig", "left").select("sig", F.coalesce("component_id", "own").alias("component_id"), F.coalesce("component_first", "first").alias("first"))
