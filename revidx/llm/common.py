@@ -128,6 +128,14 @@ def kept_in_process(name: str, make):
     return getattr(store, name)
 
 
+def drop_kept(but: str = "powers") -> None:
+    """Let go of what an operator before this one kept in this Python worker."""
+    store = sys.modules.get("_revidx_kept")
+    for name in [x for x in vars(store) if not x.startswith("__") and x != but] if store else ():
+        delattr(store, name)
+    give_back()
+
+
 def give_back() -> None:
     """Return memory that allocators hold but nobody uses: Python workers live on between tasks."""
     import ctypes

@@ -33,7 +33,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from revidx.llm.common import MOST_BROADCAST, Shelf, give_back, mix64, ship, small, spread_join, text_blocks, word_hashes, words_of
+from revidx.llm.common import MOST_BROADCAST, Shelf, drop_kept, give_back, mix64, ship, small, spread_join, text_blocks, word_hashes, words_of
 from revidx.llm.graph import components
 
 ship(__name__)
@@ -179,6 +179,7 @@ def _rows(width: int, num: int, den: int):
     def run(batches):
         import pyarrow as pa
 
+        drop_kept()
         for batch in batches:
             for block in text_blocks(batch, "text"):
                 n, sig, sketch = [], [], []

@@ -23,7 +23,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from revidx.llm.common import ship, text_blocks, words_of
+from revidx.llm.common import drop_kept, ship, text_blocks, words_of
 
 ship(__name__)
 
@@ -244,6 +244,7 @@ def fit(docs: DataFrame, vocabulary_path: str, sample_docs: int = 600, rounds: i
         def run(frames):
             import pandas as pd
 
+            drop_kept()
             lattice, sums = Lattice(pieces), {}
             for pdf in frames:
                 for name, group in pdf.groupby("lang"):
@@ -272,6 +273,7 @@ def _predict(model: LanguageModel, keep_text: bool):
         import pyarrow as pa
         import pyarrow.compute as pc
 
+        drop_kept()
         lattice = Lattice(model.pieces)
         known: dict = {}
         for batch in batches:
