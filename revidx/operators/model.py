@@ -163,9 +163,12 @@ def to_bits(runs: DataFrame) -> DataFrame:
 
 
 def to_words(runs: DataFrame) -> DataFrame:
-    """(doc_id, term, bits): up to 64 versions as the bits of a bigint, version 1 the lowest."""
-    mask = F.expr("shiftrightunsigned(-1L, 64 - (hi - lo + 1)) << (lo - 1)")
-    return runs.where("m <= 64").withColumn("mask", mask).groupBy("doc_id", "term").agg(F.bit_or("mask").alias("bits"))
+    """(doc_id, term, word, bits): 64 versions a word as the bits of a bigint, the first one the lowest. Words of zeros
+    are absent."""
+    words = F.explode(F.sequence(F.expr("cast((lo - 1) div 64 as int)"), F.expr("cast((hi - 1) div 64 as int)"))).alias("word")
+    cut = runs.select("doc_id", "term", "lo", "hi", words).select("doc_id", "term", "word", F.greatest(F.col("lo") - 64 * F.col("word"), F.lit(1)).cast("int").alias("a"), F.least(F.col("hi") - 64 * F.col("word"), F.lit(64)).cast("int").alias("z"))
+    mask = F.expr("shiftrightunsigned(-1L, 64 - (z - a + 1)) << (a - 1)")
+    return cut.withColumn("mask", mask).groupBy("doc_id", "term", "word").agg(F.bit_or("mask").alias("bits"))
 
 
 def from_bits(bits: DataFrame) -> DataFrame:

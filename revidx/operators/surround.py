@@ -155,8 +155,7 @@ def register_all(register, builders, with_history) -> None:
     register("changes_by_cube", lambda s, d: changes_by_cube(stats_of(s, d, "h1"), docs(s, d)), h1("select lang, half, sum(ch)::bigint as ch from (select lang, ch, case when 2 * ver <= m then 'early' else 'late' end as half from st join documents using (doc_id)) group by cube(lang, half)"))
     register("change_pivot", lambda s, d: change_pivot(stats_of(s, d, "h4")), h4("select ver, sum(re)::bigint as again, sum(fo)::bigint as first, sum(del)::bigint as gone from st group by 1"))
     register("versions_as_of", lambda s, d: versions_as_of(*_times(s, d)).select("doc_id", F.unix_timestamp("t").alias("t"), F.col("ver").cast("bigint").alias("ver")), "with o as (select o_custkey as doc_id, o_orderdate as t, o_orderkey from orders), v as (select doc_id, t, row_number() over (partition by doc_id order by t, o_orderkey) as ver from o), a as (select c_custkey as doc_id, timestamp '1997-01-01' as t from customer) select a.doc_id, epoch(a.t)::bigint as t, max(v.ver)::bigint as ver from a left join v on v.doc_id = a.doc_id and v.t <= a.t group by 1, 2")
-    register("overlapping_runs", lambda s, d: _overlap(runs_of(s, d, "h4")), h4("select x.doc_id, count(*) as pairs, sum(least(x.hi, y.hi) - greatest(x.lo, y.lo) + 1)::bigint as shared from r x join r y on x.doc_id = y.doc_id and x.lo <= y.hi and y.lo <= x.hi where x.term like '1%' and y.term like '2%' group by 1"))
-    register("overlapping_runs_all", lambda s, d: overlap_counts(runs_of(s, d, "h4")), h4(", b as (select doc_id, lo as ver, count(*) as s from r group by 1, 2), c as (select doc_id, ver, count(*) as c, coalesce(any_value(s), 0) as s from n left join b using (doc_id, ver) group by 1, 2) select doc_id, sum(c * (c - 1) // 2 - (c - s) * (c - s - 1) // 2)::bigint as pairs, sum(c * (c - 1) // 2)::bigint as shared from c group by 1"))
+    register("overlapping_runs", lambda s, d: overlap_counts(runs_of(s, d, "h4")), h4(", b as (select doc_id, lo as ver, count(*) as s from r group by 1, 2), c as (select doc_id, ver, count(*) as c, coalesce(any_value(s), 0) as s from n left join b using (doc_id, ver) group by 1, 2) select doc_id, sum(c * (c - 1) // 2 - (c - s) * (c - s - 1) // 2)::bigint as pairs, sum(c * (c - 1) // 2)::bigint as shared from c group by 1"))
     register("docs_without_label", lambda s, d: docs_without_label(docs(s, d), labels(s, d)), "select doc_id from documents where doc_id not in (select doc_id from labels)")
     register("docs_with_label", lambda s, d: docs_with_label(docs(s, d), labels(s, d)), "select doc_id from documents where doc_id in (select doc_id from labels where quality = 1)")
     register("compare_vectors", lambda s, d: _compare(runs_of(s, d, "h3")), h3(", a as (select doc_id, term, count(*) as a from r where lo < 3 group by 1, 2), b as (select doc_id, term, count(*) as b from r where hi > 2 group by 1, 2) select doc_id, term, a, b from a full join b using (doc_id, term) where a is distinct from b"))
@@ -182,11 +181,6 @@ def _times(s, d):
     return times, table(s, d, "customer").select(F.col("c_custkey").alias("doc_id"), F.lit("1997-01-01").cast("timestamp").alias("t"))
 
 
-def _overlap(runs: DataFrame) -> DataFrame:
-    met = overlapping_runs(runs.where("term like '1%'"), runs.where("term like '2%'"))
-    return met.groupBy("doc_id").agg(F.count("*").alias("pairs"), F.sum(F.col("hi") - F.col("lo") + 1).cast("bigint").alias("shared"))
-
-
 def _compare(runs: DataFrame) -> DataFrame:
     count = lambda rows: rows.groupBy("doc_id", "term").agg(F.count("*").alias("n"))
     return compare_vectors(count(runs.where("lo < 3")), count(runs.where("hi > 2")))

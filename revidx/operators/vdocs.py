@@ -126,17 +126,14 @@ def running_offsets(rows: DataFrame, key: str, width: Column) -> DataFrame:
     return ranged.withColumn("_local", local).join(F.broadcast(starts), "_part").withColumn("offset", F.col("_start") + F.col("_local")).drop("_part", "_w", "_local", "_start")
 
 
-def affinity_order(postings: DataFrame, most_vdocs: int = 256) -> DataFrame:
+def affinity_order(postings: DataFrame) -> DataFrame:
     """Places by a greedy chain: next to each virtual document the one that shares the most terms with it.
 
-    Documents with more than most_vdocs of them keep their order by size. Weights are counted by Spark; the chain of
-    one document is laid in one task.
+    Weights are counted by Spark; the chain of one document, whatever its length, is laid in one task.
     """
     one, two = (postings.select("doc_id", "term", F.col("ord").alias(x)) for x in "ab")
-    count = postings.groupBy("doc_id").agg(F.countDistinct("ord").alias("k"))
-    few = count.where(F.col("k") <= most_vdocs).select("doc_id")
     # a pair of a virtual document with itself counts its terms
-    weights = one.join(few, "doc_id", "left_semi").join(two, ["doc_id", "term"]).where("a <= b").groupBy("doc_id", "a", "b").agg(F.count("*").alias("w"))
+    weights = one.join(two, ["doc_id", "term"]).where("a <= b").groupBy("doc_id", "a", "b").agg(F.count("*").alias("w"))
 
     def chain(pdf):
         import pandas as pd

@@ -111,8 +111,8 @@ def query_costs(v: DataFrame, queries: DataFrame, timed: bool = True) -> DataFra
     """(method, codec, postings a query, ms a query, bytes) of the methods of the cost table, for a batch of queries."""
     v, queries = stash(v.select("doc_id", "ver", "m", "terms"), "versions"), stash(queries, "queries")
     n = max(1, queries.count())
-    presets = [("flat_versions", "plain", c, c) for c in ("interp", "pfor")] + [("toggles", "plain", c, c) for c in ("interp", "pfor")]
-    presets += [(m, o, "interp", "pfor") for m in ("toggles", "spans", "mixed") for o in ("plain", "size")]
+    presets = [("flat_versions", "plain", c, c) for c in ("interp", "pfor")]
+    presets += [(m, o, c1, c2) for m in ("toggles", "spans", "mixed") for o in ("plain", "size") for c1, c2 in (("interp", "interp"), ("pfor", "pfor"), ("interp", "pfor"))]
     presets += [("toggle_huffman", "size", "interp", "huffman")]
     rows = []
     for method, order, c1, c2 in presets:
@@ -122,7 +122,7 @@ def query_costs(v: DataFrame, queries: DataFrame, timed: bool = True) -> DataFra
                 setattr(made, name, stash(getattr(made, name), name))
         cost = query.query_cost(made, queries).agg(F.sum("total"), F.sum("level2_decoded")).first()
         size = measures.size_report(made).first().total_bytes
-        ms = query.time_queries(made, queries) if timed and method not in ix.FLAT else None
+        ms = query.time_queries(made, queries) if timed else None
         rows.append((method, order, c1, c2, float(cost[0] or 0) / n, float(cost[1] or 0) / n, ms, size))
     return v.sparkSession.createDataFrame(rows, "method string, ordering string, codec1 string, codec2 string, decoded double, level2_in_blocks double, ms_per_query double, total_bytes bigint")
 

@@ -175,10 +175,11 @@ def build_index(versions: DataFrame, method: str, order: str = "plain", codec1:
     brief = info.select("doc_id", "doc_no", "shard")
     if method in FLAT:
         runs = model.to_runs(model.to_changes(versions))
-        rows = vdocs.flat_postings(runs, FLAT[method], info, id_order).join(brief, "doc_id")
+        flat = vdocs.flat_postings(runs, FLAT[method], info, id_order)
+        rows = flat.join(brief, "doc_id")
         near = Window.partitionBy("shard", "term").orderBy("id")
         rows = rows.select("shard", "term", F.col("id").alias("doc_no"), F.lit(0).alias("ord"), (F.col("id") - F.coalesce(F.lag("id").over(near), F.lit(0))).alias("gap"), F.lit(False).alias("last"), F.lit(0).alias("tf"))
-        return Index(method, id_order, codec1, codec1, info, frame_blocks(rows, codec1), None, None, None)
+        return Index(method, id_order, codec1, codec1, info, frame_blocks(rows, codec1), None, _flat_places(flat, runs, method, id_order), None)
     if method.endswith("_huffman"):
         return _huffman_index(versions, method, order, codec1, info, brief)
     postings = make_postings(versions, method, order, cutoff, tf).join(brief, "doc_id")
@@ -190,6 +191,16 @@ def build_index(versions: DataFrame, method: str, order: str = "plain", codec1:
     return Index(method, order, codec1, codec2, info, level1, level2, postings.select("doc_id", "ord", "kind", "lo", "hi").distinct(), _pointers(counts))
 
 
+def _flat_places(flat: DataFrame, runs: DataFrame, method: str, id_order: str) -> DataFrame | None:
+    """(id, doc_id, lo, hi) where ids do not tell the versions by themselves: hashed ids, and spans."""
+    if method == "flat_spans":
+        spans = vdocs.span_postings(runs).select("doc_id", "ord", "lo", "hi").distinct()
+        return flat.select("id", "doc_id", "ord").distinct().join(spans, ["doc_id", "ord"]).select("id", "doc_id", "lo", "hi")
+    if id_order == "hash":
+        return flat.select("id", "doc_id", F.col("ord").alias("lo"), F.col("ord").alias("hi")).distinct()
+    return None
+
+
 def _first_level(vectors: DataFrame, codec: str) -> DataFrame:
     near = Window.partitionBy("shard", "term").orderBy("doc_no")
     gap = F.col("doc_no") - F.coalesce(F.lag("doc_no").over(near), F.lit(0))
@@ -260,7 +271,7 @@ def train_codes(vectors: DataFrame) -> list[dict[int, tuple[int, int]]]:
 def decode_index(index: Index) -> DataFrame:
     """All runs (doc_id, term, lo, hi) of an index, from its bytes alone."""
     if index.method in FLAT:
-        return _decode_flat(index)
+        return decode_flat(index)
     if index.codes is not None:
         return vectors_to_runs(decode_vectors(index, index.vectors), index)
     rows = decode_blocks(index.level2, index.codec2)
@@ -311,12 +322,19 @@ def ords_to_runs(ords: DataFrame, index: Index) -> DataFrame:
     return toggles.unionByName(paired.where("kind = 'span'").select("doc_id", "term", "lo", "hi"))
 
 
-def _decode_flat(index: Index) -> DataFrame:
-    if index.method != "flat_versions" or index.order != "sorted":
-        raise ValueError("only versions in sorted order are laid back into runs")
-    rows = decode_blocks(index.level1, index.codec1)
+def decode_flat(index: Index, blocks: DataFrame | None = None) -> DataFrame:
+    """Runs (doc_id, term, lo, hi) of a one-level index, or of some of its blocks (whole lists)."""
+    rows = decode_blocks(index.level1 if blocks is None else blocks, index.codec1)
     ids = rows.select("shard", "term", F.sum("gap").over(Window.partitionBy("shard", "term").orderBy("posting")).alias("id"))
-    starts = vdocs.running_offsets(index.doc_info, "doc_id", F.col("m")).select("doc_id", F.explode(F.sequence(F.lit(1), "m")).alias("ord"), "offset")
-    flat = ids.join(starts.select("doc_id", "ord", (F.col("offset") + F.col("ord")).alias("id")), "id")
-    order = Window.partitionBy("doc_id", "term").orderBy("ord")
-    return flat.withColumn("g", F.col("ord") - F.row_number().over(order)).groupBy("doc_id", "term", "g").agg(F.min("ord").alias("lo"), F.max("ord").alias("hi")).drop("g")
+    if index.vdocs is not None:
+        flat = ids.join(index.vdocs.select("id", "doc_id", "lo", "hi"), "id")
+    else:
+        starts = vdocs.running_offsets(index.doc_info, "doc_id", F.col("m")).select("doc_id", F.explode(F.sequence(F.lit(1), "m")).alias("lo"), "offset")
+        flat = ids.join(starts.select("doc_id", "lo", F.col("lo").alias("hi"), (F.col("offset") + F.col("lo")).alias("id")), "id")
+    if index.method == "flat_spans":
+        return flat.select("doc_id", "term", "lo", "hi")
+    order = Window.partitionBy("doc_id", "term").orderBy("lo")
+    if index.method == "flat_toggles":
+        paired = flat.withColumn("i", F.row_number().over(order)).withColumn("next", F.lead("lo").over(order)).where("i % 2 = 1").join(index.doc_info.select("doc_id", "m"), "doc_id")
+        return paired.select("doc_id", "term", "lo", F.coalesce(F.col("next") - 1, F.col("m")).alias("hi"))
+    return flat.withColumn("g", F.col("lo") - F.row_number().over(order)).groupBy("doc_id", "term", "g").agg(F.min("lo").alias("lo"), F.max("lo").alias("hi")).drop("g")

@@ -26,7 +26,7 @@ def size_report(index: Index) -> DataFrame:
         level2 = index.level2.agg(total("payload").alias("b2"), total("last_flags").alias("f2"), total("tf_payload").alias("t2"), F.sum("n").alias("n2"))
         rows = level1.crossJoin(level2).select(F.col("b1").alias("level1_bytes"), F.col("b2").alias("level2_bytes"), F.col("f2").alias("flag_bytes"), F.col("t2").alias("tf_bytes"), F.col("n2").alias("n_postings"))
     side = index.doc_info.agg(F.lit(0).cast("bigint").alias("side_info_bytes"), F.lit(0).cast("bigint").alias("catalogue_bytes"), F.lit(0).cast("bigint").alias("n_vdocs"))
-    if index.vdocs is not None:
+    if index.vdocs is not None and not flat:
         moved = F.lit(index.order != "plain")
         places = index.vdocs.join(index.doc_info.select("doc_id", "m"), "doc_id")
         width = F.ceil(F.log2(F.col("m") + 1))

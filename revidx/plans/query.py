@@ -23,10 +23,11 @@ def query_terms(queries: DataFrame) -> DataFrame:
     return terms.select("qid", F.size("t").alias("k"), F.explode("t").alias("term"))
 
 
-def _asked(queries: DataFrame, most: int = 100_000) -> DataFrame:
-    """Distinct terms of the queries, for pruning; broadcast behind a count."""
+def _asked(queries: DataFrame, most_bytes: int = 4 << 20) -> DataFrame:
+    """Distinct terms of the queries, for pruning; broadcast if a sum of their bytes says so."""
     terms = query_terms(queries).select("term").distinct()
-    return F.broadcast(terms) if len(terms.limit(most + 1).select(F.lit(1)).collect()) <= most else terms
+    size = terms.agg(F.sum(24 + F.octet_length("term"))).first()[0] or 0
+    return F.broadcast(terms) if size <= most_bytes else terms
 
 
 def match_docs(index: Index, queries: DataFrame, mode: str = "and") -> DataFrame:
@@ -57,10 +58,16 @@ def match_versions(index: Index, queries: DataFrame, mode: str = "and", between:
     """(qid, doc_id, lo, hi): longest stretches of versions that answer a query.
 
     between: (doc_id, first, last), the versions that a time range allows; documents without a row have none.
+    One-level indexes have no documents to intersect first: the whole lists of the queries' terms are decoded.
     """
-    matches = match_docs(index, queries, mode)
-    runs = ix.vectors_to_runs(fetch_vectors(index, matches, queries), index) if index.codes is not None else ix.ords_to_runs(fetch_vectors(index, matches, queries), index)
-    found = intersect_runs(matches.join(query_terms(queries), "qid").join(runs, ["doc_id", "term"]), mode)
+    if index.method in ix.FLAT:
+        runs = ix.decode_flat(index, index.level1.join(_asked(queries), "term", "left_semi"))
+        found = intersect_runs(query_terms(queries).join(runs, "term"), mode)
+    else:
+        matches = match_docs(index, queries, mode)
+        ords = fetch_vectors(index, matches, queries)
+        runs = ix.vectors_to_runs(ords, index) if index.codes is not None else ix.ords_to_runs(ords, index)
+        found = intersect_runs(matches.join(query_terms(queries), "qid").join(runs, ["doc_id", "term"]), mode)
     if between is None:
         return found
     clipped = found.join(between, "doc_id").select("qid", "doc_id", F.greatest("lo", "first").alias("lo"), F.least("hi", "last").alias("hi"))

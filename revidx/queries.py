@@ -127,7 +127,7 @@ for _h in ("h3", "h4", "h5"):
 register("h1_runs_by_document", _on("h1", lambda v: _parts(v)[1].groupBy("doc_id").agg(F.count("*").alias("runs"), F.sum(F.col("lo") * 1000 + F.col("hi")).cast("bigint").alias("mass"), F.sum(F.col("open").cast("bigint")).alias("open_runs"))), with_history("h1", "select doc_id, count(*) as runs, sum(lo * 1000 + hi)::bigint as mass, count(*) filter (hi = m) as open_runs from r group by 1"))
 register("h3_changes_exploded", _on("h3", lambda v: model.to_changes_exploded(v).select("doc_id", *_big("ver"), "term", "kind")), with_history("h3", "select doc_id, ver::bigint as ver, term, kind from tg"))
 register("h3_bit_strings", _on("h3", lambda v: model.to_bits(_parts(v)[1])), with_history("h3", "select doc_id, term, string_agg(case when n.ver is null then '0' else '1' end, '' order by a.ver) as bits from (select doc_id, m, ver, term from ax join (select distinct doc_id, term from n) using (doc_id)) a left join n using (doc_id, ver, term) group by 1, 2"))
-register("h3_bit_words", _on("h3", lambda v: model.to_words(_parts(v)[1])), with_history("h3", "select doc_id, term, sum(1::bigint << (ver - 1)::int)::bigint as bits from n group by 1, 2"))
+register("h3_bit_words", _on("h3", lambda v: model.to_words(_parts(v)[1])), with_history("h3", "select doc_id, term, ((ver - 1) // 64)::int as word, sum(1::bigint << ((ver - 1) % 64)::int)::bigint as bits from n group by 1, 2, 3"))
 register("h3_bits_round_trip", _on("h3", lambda v: model.from_bits(model.to_bits(_parts(v)[1])).select("doc_id", "term", *_big("lo", "hi"))), ORACLE_SQL["h3_runs"])
 register("h3_expand", _on("h3", lambda v: model.expand(_parts(v)[1]).select("doc_id", *_big("ver"), "term")), with_history("h3", "select doc_id, ver::bigint as ver, term from n"))
 register("h3_split_change", _on("h3", lambda v: model.split_change(_parts(v)[2].drop("ins", "del")).select("doc_id", *_big("ver", "ins", "del"))), with_history("h3", "select doc_id, ver::bigint as ver, ins::bigint as ins, del::bigint as del from st"))
@@ -266,6 +266,7 @@ PRESETS = {
     "toggles_plain_interp": ("toggles", "plain", "interp"), "toggles_size_pfor": ("toggles", "size", "pfor"), "toggles_affinity_pfor": ("toggles", "affinity", "pfor"), "spans_plain_pfor": ("spans", "plain", "pfor"),
     "spans_size_interp": ("spans", "size", "interp"), "mixed_plain_pfor": ("mixed", "plain", "pfor"), "mixed_size_interp": ("mixed", "size", "interp"), "mixed_size_pfor": ("mixed", "size", "pfor"),
     "vector_huffman": ("vector_huffman", "plain", "huffman"), "toggle_huffman_size": ("toggle_huffman", "size", "huffman"), "flat_versions_sorted": ("flat_versions", "sorted", "interp"),
+    "flat_versions_hash": ("flat_versions", "hash", "pfor"), "flat_toggles": ("flat_toggles", "sorted", "pfor"), "flat_spans": ("flat_spans", "sorted", "interp"),
 }
 
 
@@ -305,7 +306,7 @@ _OR = ", hit as (select distinct qid, doc_id, ver from qt join n using (term))"
 _STRETCH = " select qid, doc_id, min(ver)::bigint as lo, max(ver)::bigint as hi from (select *, ver - row_number() over (partition by qid, doc_id order by ver) as g from hit) group by qid, doc_id, g"
 for _h in ("h1", "h3"):
     register(f"and_docs_{_h}", _ask(_h, ("mixed", "size", "pfor"), lambda i, q: query.match_docs(i, q).select("qid", "doc_id")), with_history(_h, f", {_TRACE_SQL} select qid, doc_id from qt join (select distinct doc_id, term from n) using (term) group by qid, doc_id, k having count(*) = k"))
-    for _name in ("toggles_plain_interp", "toggles_size_pfor", "spans_size_interp", "mixed_size_pfor", "toggle_huffman_size") if _h == "h3" else ("mixed_size_pfor",):
+    for _name in ("toggles_plain_interp", "toggles_size_pfor", "spans_size_interp", "mixed_size_pfor", "toggle_huffman_size", "flat_versions_hash", "flat_toggles", "flat_spans", "flat_versions_sorted") if _h == "h3" else ("mixed_size_pfor", "flat_versions_sorted"):
         register(f"and_versions_{_name}_{_h}", _ask(_h, PRESETS[_name], lambda i, q: query.match_versions(i, q).select("qid", "doc_id", *_big("lo", "hi"))), with_history(_h, f", {_TRACE_SQL}{_AND}{_STRETCH}"))
 register("or_versions_h3", _ask("h3", PRESETS["spans_plain_pfor"], lambda i, q: query.match_versions(i, q, "or").select("qid", "doc_id", *_big("lo", "hi"))), with_history("h3", f", {_TRACE_SQL}{_OR}{_STRETCH}"))
 register("or_docs_h3", _ask("h3", PRESETS["spans_plain_pfor"], lambda i, q: query.match_docs(i, q, "or").select("qid", "doc_id")), with_history("h3", f", {_TRACE_SQL} select distinct qid, doc_id from qt join n using (term)"))
@@ -315,22 +316,21 @@ register("scan_versions_h3", lambda s, d: query.scan_match(histories.dialogue(s,
 _DAYS = ("date '2024-01-08'", "date '2024-01-14'")
 
 
-def _day_queries(spark: SparkSession, sf_dir: str, every: int) -> DataFrame:
+def _day_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
     kinds = table(spark, sf_dir, "events").select(F.concat_ws(":", "event_type", F.get_json_object("props", "$.k")).alias("t")).distinct()
     ranked = kinds.withColumn("no", F.row_number().over(Window.orderBy("t")))  # one row per event kind
-    return ranked.alias("a").join(ranked.alias("b"), F.expr("b.no = a.no + 1")).where((F.col("a.no") - 1) % every == 0).select(F.col("a.no").cast("bigint").alias("qid"), F.array("a.t", "b.t").alias("terms"))
+    return ranked.alias("a").join(ranked.alias("b"), F.expr("b.no = a.no + 1")).select(F.col("a.no").cast("bigint").alias("qid"), F.array("a.t", "b.t").alias("terms"))
 
 
-def _between(spark: SparkSession, sf_dir: str, every: int = 1) -> DataFrame:
+def _between(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = histories.user_days(spark, sf_dir)
     first = table(spark, sf_dir, "events").agg(F.min(F.to_date("ts")).alias("d0"))
     times = v.select("doc_id", "ver").crossJoin(F.broadcast(first)).select("doc_id", "ver", F.expr("date_add(d0, ver - 1)").alias("vtime"), "d0")
     span = query.versions_between(times, F.expr("date_add(d0, 10)"), F.expr("date_add(d0, 16)"))
-    return query.match_versions(_build(v, "toggles", "size", "pfor", shards=4), _day_queries(spark, sf_dir, every), between=span).select("qid", "doc_id", *_big("lo", "hi"))
+    return query.match_versions(_build(v, "toggles", "size", "pfor", shards=4), _day_queries(spark, sf_dir), between=span).select("qid", "doc_id", *_big("lo", "hi"))
 
 
-register("and_versions_between_h5", partial(_between, every=10), with_history("h5", ", kd as (select event_type || ':' || json_extract_string(props, '$.k') as t from events group by 1), kr as (select t, row_number() over (order by t) as no from kd), qt as (select a.no as qid, 2 as k, unnest([a.t, b.t]) as term from kr a join kr b on b.no = a.no + 1 where a.no % 10 = 1)" + _AND.replace("group by", "where ver between 11 and 17 group by") + _STRETCH))
-register("and_versions_between_all_h5", _between, with_history("h5", ", kd as (select event_type || ':' || json_extract_string(props, '$.k') as t from events group by 1), kr as (select t, row_number() over (order by t) as no from kd), qt as (select a.no as qid, 2 as k, unnest([a.t, b.t]) as term from kr a join kr b on b.no = a.no + 1)" + _AND.replace("group by", "where ver between 11 and 17 group by") + _STRETCH))
+register("and_versions_between_h5", _between, with_history("h5", ", kd as (select event_type || ':' || json_extract_string(props, '$.k') as t from events group by 1), kr as (select t, row_number() over (order by t) as no from kd), qt as (select a.no as qid, 2 as k, unnest([a.t, b.t]) as term from kr a join kr b on b.no = a.no + 1)" + _AND.replace("group by", "where ver between 11 and 17 group by") + _STRETCH))
 
 _WTF = r"wt as (select conv_id as doc_id, row_number() over (partition by conv_id order by turn) as ver, regexp_extract_all(lower(text), '(\p{L}+)', 1) as l from conversations), tf as materialized (select doc_id, ver, term, count(*) as tf from (select doc_id, ver, unnest(l) as term from wt) group by 1, 2, 3), ln as (select doc_id, ver, len(l) as length from wt)"
 
@@ -384,7 +384,7 @@ register("table_frequencies_h3", _on("h3", experiments.with_frequencies))
 register("curve_cutoff_h2", _on("h2", experiments.cutoff_bytes))
 register("curve_tree_h3", _on("h3", experiments.tree_curve))
 register("table_change_driven_h3", _on("h3", experiments.change_driven_sizes))
-register("table_query_costs_h3", lambda s, d: experiments.query_costs(histories.dialogue(s, d), trace(s, d)))
+register("table_query_costs_h3", lambda s, d: experiments.query_costs(histories.dialogue(s, d), trace(s, d, 10_000)))
 register("ablation_affinity_h3", _on("h3", experiments.affinity_ablation))
 register("ablation_alignment_h3", _on("h3", experiments.alignment_ablation))
 register("codec_throughput", lambda s, d: experiments.throughput(s))
@@ -402,8 +402,9 @@ def _stream_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     at = scratch_path(spark, "windows")
     events = table(spark, sf_dir, "events")
     live = spark.readStream.schema(events.schema).parquet(f"{sf_dir}/events.parquet*")
-    return stream.run_to_table(stream.event_windows(live), f"{at}/out", f"{at}/state").groupBy("event_type").agg((F.count("*") > 0).alias("some"))
+    return stream.run_to_table(stream.event_windows(live), f"{at}/out", f"{at}/state")
 
 
 register("stream_changes_h5", _stream_changes, with_history("h5", "select doc_id, ver::bigint as ver, term, kind from tg"))
-register("stream_event_windows", _stream_windows, "select event_type, true as some from events group by 1")
+# windows that the watermark, a day behind the last event, has passed
+register("stream_event_windows", _stream_windows, "select epoch(date_trunc('day', ts))::bigint as start, event_type, count(*) as n from events group by 1, 2 having (epoch(date_trunc('day', min(ts))) + 2 * 86400) * 1000 <= (select epoch_ms(max(ts)) from events)")
