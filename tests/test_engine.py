@@ -339,11 +339,11 @@ def test_all_overlapping_runs(spark, sf):
     assert {r.doc_id: [r.pairs, r.shared] for r in surround.overlap_counts(runs).collect()} == brute
 
 
-@pytest.mark.parametrize("name", ["overlapping_runs_all", "and_versions_between_all_h5"])
+@pytest.mark.parametrize("name", ["overlapping_runs", "and_versions_between_h5"])
 def test_whole_queries_equal_sql(spark, sf, name):
     con = duckdb.connect()
     for path in glob.glob(f"{sf}/*.parquet"):
         con.sql(f"create view {os.path.basename(path)[:-8]} as select * from read_parquet('{path}')")
     got = q.QUERIES[name](spark, sf)
     assert sorted(map(tuple, got.collect())) == sorted(con.sql(q.ORACLE_SQL[name]).fetchall())
-    assert name == "overlapping_runs_all" or got.where("qid % 10 <> 1").count() > 0
+    assert name == "overlapping_runs" or got.where("qid % 10 <> 1").count() > 0
