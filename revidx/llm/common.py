@@ -6,6 +6,7 @@ import re
 import sys
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 import numpy as np
 from pyspark import cloudpickle
@@ -42,6 +43,18 @@ def shared_root(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
+@contextmanager
+def small_batches(spark: SparkSession, most_rows: int = 2_000):
+    """Within it, at most so many rows at a time are on their way to Python workers."""
+    batch, conf = "spark.sql.execution.arrow.maxRecordsPerBatch", spark.conf
+    before = conf.get(batch)
+    conf.set(batch, str(most_rows))
+    try:
+        yield
+    finally:
+        conf.set(batch, before)
+
+
 class Shelf:
     """Scratch tables of one run, as Parquet in the shared folder: they cut lineage and outlive executors."""
 
@@ -51,15 +64,10 @@ class Shelf:
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
 
-    def keep(self, df: DataFrame, name: str, most_rows: int = 2_000) -> DataFrame:
-        """Write the table, with at most so many rows at a time on their way to Python workers, and read it."""
-        batch, conf = "spark.sql.execution.arrow.maxRecordsPerBatch", self.spark.conf
-        before = conf.get(batch)
-        conf.set(batch, str(most_rows))
-        try:
+    def keep(self, df: DataFrame, name: str) -> DataFrame:
+        """Write the table, in small batches to and from Python workers, and read it."""
+        with small_batches(self.spark):
             df.write.mode("overwrite").parquet(self.path(name))
-        finally:
-            conf.set(batch, before)
         return self.read(name, df)
 
     def read(self, name: str, like: DataFrame) -> DataFrame:
@@ -128,10 +136,10 @@ def kept_in_process(name: str, make):
     return getattr(store, name)
 
 
-def drop_kept(but: str = "powers") -> None:
+def drop_kept(*but: str) -> None:
     """Let go of what an operator before this one kept in this Python worker."""
     store = sys.modules.get("_revidx_kept")
-    for name in [x for x in vars(store) if not x.startswith("__") and x != but] if store else ():
+    for name in [x for x in vars(store) if not x.startswith("__") and x not in but] if store else ():
         delattr(store, name)
     give_back()
 
@@ -168,7 +176,7 @@ def _power(kind: str, base: int, n: int) -> np.ndarray:
         have = np.full(max(n, 1 << 16), base, np.uint64)
         have[0] = 1
         have = np.multiply.accumulate(have)
-        if n <= 1 << 22:
+        if n <= 1 << 18:
             powers[kind] = have
     return have[:n]
 
@@ -228,8 +236,8 @@ def word_hashes(words) -> np.ndarray:
     offsets = np.frombuffer(buffers[1], np.int64)[words.offset : words.offset + len(words) + 1]
     data = np.frombuffer(buffers[2], np.uint8) if buffers[2] is not None else np.zeros(0, np.uint8)
     out, at = np.empty(len(words), np.uint64), 0
-    while at < len(words):  # some megabytes at a time
-        to = max(at + 1, int(np.searchsorted(offsets, offsets[at] + 2_000_000, side="right")) - 1)
+    while at < len(words):  # a part at a time, that its arrays stay in the processor's cache
+        to = max(at + 1, int(np.searchsorted(offsets, offsets[at] + 250_000, side="right")) - 1)
         begin, end = offsets[at], offsets[to]
         out[at:to] = slice_hashes(data[begin:end], offsets[at:to] - begin, offsets[at + 1 : to + 1] - begin)
         at = to

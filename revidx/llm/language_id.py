@@ -95,7 +95,7 @@ class Lattice:
                     yield j, k, rows, ids
 
 
-def code_matrices(words: list[str], most_cells: int = 2_000_000, mark: bool = True):
+def code_matrices(words: list[str], most_cells: int = 300_000, mark: bool = True):
     """(positions, code points) for words of one length at a time, the start mark first unless they have it."""
     lengths = np.fromiter(map(len, words), np.int64, len(words))
     order = np.argsort(lengths, kind="stable")
@@ -250,7 +250,7 @@ def fit(docs: DataFrame, vocabulary_path: str, sample_docs: int = 600, rounds: i
                 for name, group in pdf.groupby("lang"):
                     into = sums.setdefault(name, np.zeros(n + 1))
                     words, weight = group["word"].tolist(), group["n"].to_numpy(np.float64)
-                    for rows, codes in code_matrices(words, 300_000, mark=False):
+                    for rows, codes in code_matrices(words, mark=False):
                         expected_counts(lattice, codes, weight[rows], table[:, place[name]], into)
             for name, into in sums.items():
                 used = np.flatnonzero(into[:n] > 1e-9)

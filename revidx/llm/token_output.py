@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from revidx.llm.common import kept_in_process, ship, text_blocks, words_of
+from revidx.llm.common import drop_kept, kept_in_process, ship, small_batches, text_blocks, words_of
 
 ship(__name__)
 
@@ -208,9 +208,10 @@ def _encode(path: str, end_id: int):
         import numpy as np
         import pyarrow as pa
 
+        drop_kept("encoder:" + path)
         encoder, start = kept_in_process("encoder:" + path, lambda: WordEncoder(path)), 0
         for batch in batches:
-            for block in text_blocks(batch, "text", 8_000_000):
+            for block in text_blocks(batch, "text", 4_000_000):
                 lists = _append_end(encoder.encode(block.column("text").combine_chunks()), end_id)
                 n = np.diff(lists.offsets.to_numpy()).astype(np.int64)
                 starts = start + np.cumsum(n) - n
@@ -229,7 +230,9 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2, te
         "compression": "zstd", "parquet.writer.version": "PARQUET_2_0", "parquet.enable.dictionary": "false", "parquet.enable.dictionary#tokens.list.element": "true",
         "parquet.block.size": str(row_group_mb << 20), "parquet.page.size": str(1 << 20), "parquet.dictionary.page.size": str(2 << 20), "parquet.page.row.count.limit": str(page_rows),
     }
-    rows.withColumn("part", F.spark_partition_id()).mapInArrow(_encode(tokenizer, end_id), SCHEMA).write.mode("overwrite").options(**options).parquet(path)
+    coded = rows.withColumn("part", F.spark_partition_id()).mapInArrow(_encode(tokenizer, end_id), SCHEMA)
+    with small_batches(docs.sparkSession):
+        coded.write.mode("overwrite").options(**options).parquet(path)
 
 
 def read_tokens(spark: SparkSession, path: str) -> DataFrame:
