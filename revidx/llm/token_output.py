@@ -211,7 +211,7 @@ def _encode(path: str, end_id: int):
         drop_kept("encoder:" + path)
         encoder, start = kept_in_process("encoder:" + path, lambda: WordEncoder(path)), 0
         for batch in batches:
-            for block in text_blocks(batch, "text", 4_000_000):
+            for block in text_blocks(batch, "text", 8_000_000):
                 lists = _append_end(encoder.encode(block.column("text").combine_chunks()), end_id)
                 n = np.diff(lists.offsets.to_numpy()).astype(np.int64)
                 starts = start + np.cumsum(n) - n
@@ -231,7 +231,7 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2, te
         "parquet.block.size": str(row_group_mb << 20), "parquet.page.size": str(1 << 20), "parquet.dictionary.page.size": str(2 << 20), "parquet.page.row.count.limit": str(page_rows),
     }
     coded = rows.withColumn("part", F.spark_partition_id()).mapInArrow(_encode(tokenizer, end_id), SCHEMA)
-    with small_batches(docs.sparkSession):
+    with small_batches(docs.sparkSession, 4_000):
         coded.write.mode("overwrite").options(**options).parquet(path)
 
 
