@@ -47,11 +47,30 @@ def bit_features(runs: DataFrame, stats: DataFrame, words: DataFrame) -> DataFra
     )
 
 
-def compact(points: DataFrame, bins: int = 16) -> DataFrame:
+BINS = 16
+
+
+def log_bin(c: Column) -> Column:
+    return F.floor(2 * F.log2(c + 1)).cast("int")
+
+
+def rarity_bin(idf: Column) -> Column:
+    return F.floor(idf * 2).cast("int")
+
+
+def int_log_bin(n: int) -> int:
+    """log_bin of a count, in whole numbers."""
+    return ((n + 1) * (n + 1)).bit_length() - 1
+
+
+def int_share_bin(part: int, whole: int, bins: int = BINS) -> int:
+    return min(bins - 1, part * bins // whole)
+
+
+def compact(points: DataFrame, bins: int = BINS) -> DataFrame:
     """Weighted points (f1..f8 as bins, n, ones)."""
-    log_bin = lambda c: F.floor(2 * F.log2(F.col(c) + 1)).cast("int")
     share_bin = lambda c: F.least(F.floor(F.col(c) * bins), F.lit(bins - 1)).cast("int")
-    binned = [F.col("f1").cast("int").alias("f1"), *[log_bin(c).alias(c) for c in ("f2", "f3", "f4")], share_bin("f5").alias("f5"), log_bin("f6").alias("f6"), F.floor(F.col("f7") * 2).cast("int").alias("f7"), share_bin("f8").alias("f8")]
+    binned = [F.col("f1").cast("int").alias("f1"), *[log_bin(F.col(c)).alias(c) for c in ("f2", "f3", "f4")], share_bin("f5").alias("f5"), log_bin(F.col("f6")).alias("f6"), rarity_bin(F.col("f7")).alias("f7"), share_bin("f8").alias("f8")]
     return points.select(*binned, "label").groupBy(*FEATURES).agg(F.count("*").alias("n"), F.sum("label").cast("bigint").alias("ones"))
 
 
@@ -83,21 +102,32 @@ class Tree:
         """A feature, a bin and a leaf per cut; a 16-bit chance per leaf."""
         return 4 * len(self.cuts) + 2 * self.leaves
 
-    def leaf(self) -> Column:
-        """A point's leaf. Cuts nest: each subtree is an expression of its own."""
+    def nested(self, names: dict[str, int] | None = None) -> tuple | int:
+        """(feature, bin, subtree above the bin, subtree of the rest), or a leaf. names: what stands for a feature."""
         children: dict[int, list[int]] = {}
         for i, (at, _, _) in enumerate(self.cuts):
             children.setdefault(at, []).append(i)
 
-        def build(leaf: int, after: int) -> Column:
+        def build(leaf: int, after: int) -> tuple | int:
             for i in children.get(leaf, []):
                 if i >= after:
                     _, name, cut = self.cuts[i]
-                    return F.when(F.col(name) > cut, build(i + 1, i + 1)).otherwise(build(leaf, i + 1))
-            return F.lit(leaf)
+                    return (names[name] if names else name, cut, build(i + 1, i + 1), build(leaf, i + 1))
+            return leaf
 
         return build(0, 0)
 
+    def leaf(self) -> Column:
+        """A point's leaf. Cuts nest: each subtree is an expression of its own."""
+
+        def build(node: tuple | int) -> Column:
+            if isinstance(node, int):
+                return F.lit(node)
+            name, cut, above, rest = node
+            return F.when(F.col(name) > cut, build(above)).otherwise(build(rest))
+
+        return build(self.nested())
+
 
 def fit_tree(points: DataFrame, entropy_threshold: float = 0.0, max_leaves: int = 64, stop: str = "mean_bits", rounds: int | None = None) -> Tree:
     """Grow from weighted points. A round counts all open leaves at once and cuts each at its best place, best gains first.

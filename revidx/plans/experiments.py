@@ -97,6 +97,12 @@ def change_driven_sizes(v: DataFrame) -> DataFrame:
     return reduce(DataFrame.unionByName, coded).join(report, "case")
 
 
+def bitwise_sizes(v: DataFrame) -> DataFrame:
+    """Bytes of indexes whose vectors are coded bit by bit, by amounts of change and by a tree, beside Huffman codes."""
+    v = stash(v.select("doc_id", "ver", "m", "terms"), "versions")
+    return _reports(v, [*[("bitwise", x, "arithmetic", {}) for x in ("case1", "case2", "case3", "tree")], ("vector_huffman", "plain", "huffman", {})])
+
+
 def tree_curve(v: DataFrame, thresholds: tuple[float, ...] = (0.5, 0.4, 0.3, 0.2, 0.1, 0.05), max_leaves: int = 120, sample: float = 1.0) -> DataFrame:
     """Sizes of the tree coder by threshold; points of a sample of whole documents, by hash of the document."""
     v = v.select("doc_id", "ver", "m", "terms").where(F.pmod(F.xxhash64("doc_id", F.lit(9)), F.lit(1000)) < int(1000 * sample)) if sample < 1 else v.select("doc_id", "ver", "m", "terms")

@@ -8,6 +8,7 @@ place) and coded in a stream, so that a term's list is never held whole.
 
     toggles, spans, mixed            gaps under a codec, order plain, size or (toggles) affinity
     vector_huffman, toggle_huffman   vectors under hierarchical Huffman codes
+    bitwise                          vectors under arithmetic coding, order case1, case2, case3 or tree
     flat_versions, flat_toggles, flat_spans   one level: ids over all virtual documents
 """
 
@@ -19,17 +20,20 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from revidx.functions import codecs
-from revidx.operators import model, vdocs
+from revidx.operators import bitcoder, model, vdocs
+from revidx.operators import partition_tree as pt
+from revidx.sources.scratch import stash
 
 FLAT = {"flat_versions": "versions", "flat_toggles": "toggles", "flat_spans": "spans"}
 BLOCKS = "shard int, term string, block_no int, first_posting bigint, n int, payload binary, last_flags binary, tf_payload binary"
-FRAMES = ("doc_info", "level1", "level2", "vdocs", "vectors")
+FRAMES = ("doc_info", "level1", "level2", "vdocs", "vectors", "changes")
 
 
 @dataclass
 class Index:
     """doc_info: doc_id, doc_no, m, shard. level1, level2: blocks (BLOCKS). vdocs: doc_id, ord, kind, lo, hi.
-    vectors: shard, term, doc_id, no, first_posting, n; with Huffman codes also payload, length."""
+    vectors: shard, term, doc_id, no, first_posting, n; coded one by one: shard, term, doc_id, length, payload.
+    changes: of bitwise indexes, the amounts of change per version; tree: theirs, if a tree drives the coder."""
 
     method: str
     order: str
@@ -41,6 +45,13 @@ class Index:
     vdocs: DataFrame | None
     vectors: DataFrame | None
     codes: list[dict[int, tuple[int, int]]] | None = None
+    changes: DataFrame | None = None
+    tree: pt.Tree | None = None
+
+    @property
+    def by_vector(self) -> bool:
+        """Vectors are coded one by one, not as gaps in blocks."""
+        return self.codes is not None or self.method == "bitwise"
 
     def write(self, path: str) -> None:
         """Each frame as Parquet, by shard, sorted by term; readers skip row groups by term."""
@@ -58,6 +69,10 @@ class Index:
         spark = self.doc_info.sparkSession
         rows = [(i, s, c, n) for i, table in enumerate(self.codes or []) for s, (c, n) in table.items()]
         spark.createDataFrame(rows, "level int, symbol int, code bigint, length int").write.mode("overwrite").parquet(f"{path}/codes")
+        cuts = [(i, *cut) for i, cut in enumerate(self.tree.cuts)] if self.tree else []
+        spark.createDataFrame(cuts, "no int, leaf int, feature string, bin int").write.mode("overwrite").parquet(f"{path}/tree_cuts")
+        sums = [(i, *x) for i, x in self.tree.sums.items()] if self.tree else []
+        spark.createDataFrame(sums, "leaf int, n bigint, ones bigint").write.mode("overwrite").parquet(f"{path}/tree_leaves")
         spark.createDataFrame([(self.method, self.order, self.codec1, self.codec2, ",".join(n for n in FRAMES if getattr(self, n) is not None))], "method string, ordering string, codec1 string, codec2 string, frames string").write.mode("overwrite").parquet(f"{path}/meta")
 
     @staticmethod
@@ -68,7 +83,10 @@ class Index:
         codes: dict[int, dict] = {}
         for r in spark.read.parquet(f"{path}/codes").collect():  # at most 255 symbols a level
             codes.setdefault(r.level, {})[r.symbol] = (r.code, r.length)
-        return Index(meta.method, meta.ordering, meta.codec1, meta.codec2, **frames, codes=[codes[i] for i in sorted(codes)] or None)
+        # a row per cut and leaf, which the tree's builder bounds
+        leaves = {r.leaf: (r.n, r.ones) for r in spark.read.parquet(f"{path}/tree_leaves").collect()}
+        cuts = [(r.leaf, r.feature, r.bin) for r in spark.read.parquet(f"{path}/tree_cuts").orderBy("no").collect()]
+        return Index(meta.method, meta.ordering, meta.codec1, meta.codec2, **frames, codes=[codes[i] for i in sorted(codes)] or None, tree=pt.Tree(cuts, leaves) if leaves else None)
 
 
 def _encoder(codec: str, codec_tf: str | None):
@@ -180,6 +198,8 @@ def build_index(versions: DataFrame, method: str, order: str = "plain", codec1:
         near = Window.partitionBy("shard", "term").orderBy("id")
         rows = rows.select("shard", "term", F.col("id").alias("doc_no"), F.lit(0).alias("ord"), (F.col("id") - F.coalesce(F.lag("id").over(near), F.lit(0))).alias("gap"), F.lit(False).alias("last"), F.lit(0).alias("tf"))
         return Index(method, id_order, codec1, codec1, info, frame_blocks(rows, codec1), None, _flat_places(flat, runs, method, id_order), None)
+    if method == "bitwise":
+        return _bitwise_index(versions, order, codec1, info, brief)
     if method.endswith("_huffman"):
         return _huffman_index(versions, method, order, codec1, info, brief)
     postings = make_postings(versions, method, order, cutoff, tf).join(brief, "doc_id")
@@ -240,6 +260,41 @@ def _huffman_index(versions, method, order, codec1, info, brief) -> Index:
     return Index(method, order, codec1, "huffman", info, level1, None, places, coded.select("shard", "term", "doc_id", "length", "payload"), codes)
 
 
+def _bitwise_index(versions, order, codec1, info, brief) -> Index:
+    changes = model.to_changes(versions)
+    runs = model.to_runs(changes)
+    stats = stash(model.version_stats(versions, changes).drop("m"), "changes")
+    level1 = _first_level(runs.select("doc_id", "term").distinct().join(brief, "doc_id").select("shard", "term", "doc_no"), codec1)
+    level1 = stash(level1, "level1")
+    words = rarity(level1, info)
+    tree = None
+    if order == "tree":
+        points = pt.compact(pt.bit_features(runs, stats, words))
+        tree = pt.fit_tree(stash(points, "points"), 0.05)
+    made = Index("bitwise", order, codec1, "arithmetic", info, level1, None, None, None, changes=stats, tree=tree)
+    coded = bitcoder.code_vectors(_with_side(made, model.to_bits(runs), words), _coder(made))
+    made.vectors = coded.join(brief, "doc_id").select("shard", "term", "doc_id", "length", "payload")
+    return made
+
+
+def rarity(level1: DataFrame, info: DataFrame) -> DataFrame:
+    """(term, idf) from the first level's counts and the number of documents, one row."""
+    counts = level1.groupBy("term").agg(F.sum("n").alias("df"))
+    return counts.crossJoin(F.broadcast(info.agg(F.count("*").alias("docs")))).select("term", F.log(F.col("docs") / F.col("df")).alias("idf"))
+
+
+def _coder(index: Index) -> int | pt.Tree:
+    return index.tree if index.order == "tree" else int(index.order.removeprefix("case"))
+
+
+def _with_side(index: Index, vectors: DataFrame, words: DataFrame) -> DataFrame:
+    """Vectors with what their coder knows beside them: the document's numbers per version, and the term's rarity."""
+    known = vectors.join(bitcoder.side_info(index.changes, _coder(index)), "doc_id")
+    if index.order != "tree":
+        return known.withColumn("rarity", F.lit(0))
+    return known.join(words.select("term", pt.rarity_bin(F.col("idf")).alias("rarity")), "term")
+
+
 def chunk_histogram(vectors: DataFrame) -> DataFrame:
     """(level, mask, n) over all vectors (ords, length)."""
 
@@ -272,7 +327,7 @@ def decode_index(index: Index) -> DataFrame:
     """All runs (doc_id, term, lo, hi) of an index, from its bytes alone."""
     if index.method in FLAT:
         return decode_flat(index)
-    if index.codes is not None:
+    if index.by_vector:
         return vectors_to_runs(decode_vectors(index, index.vectors), index)
     rows = decode_blocks(index.level2, index.codec2)
     near = Window.partitionBy("shard", "term").orderBy("posting")
@@ -290,7 +345,9 @@ def decode_first_level(index: Index, blocks: DataFrame | None = None) -> DataFra
 
 
 def decode_vectors(index: Index, vectors: DataFrame) -> DataFrame:
-    """Huffman vectors -> (doc_id, term, ord)."""
+    """Vectors coded one by one -> (doc_id, term, ord)."""
+    if index.method == "bitwise":
+        return bitcoder.decode_vectors(_with_side(index, vectors, rarity(index.level1, index.doc_info)), _coder(index)).select("doc_id", "term", F.explode("ords").alias("ord"))
     codes = index.codes
 
     def decode(batches):

@@ -15,11 +15,11 @@ from revidx.plans.index import Index
 def size_report(index: Index) -> DataFrame:
     """One row: method, ordering, codecs, bytes by part, postings and virtual documents."""
     total = lambda c: F.coalesce(F.sum(F.octet_length(c)), F.lit(0)).cast("bigint")
-    flat = index.level2 is None and index.codes is None
+    flat = index.level2 is None and not index.by_vector
     level1 = index.level1.agg(total("payload").alias("b1"), F.sum("n").alias("n1"))
     if flat:
         rows = level1.select(F.lit(0).cast("bigint").alias("level1_bytes"), F.col("b1").alias("level2_bytes"), F.lit(0).cast("bigint").alias("flag_bytes"), F.lit(0).cast("bigint").alias("tf_bytes"), F.col("n1").alias("n_postings"))
-    elif index.codes is not None:
+    elif index.by_vector:
         level2 = index.vectors.agg(total("payload").alias("b2"), F.count("*").alias("n2"))
         rows = level1.crossJoin(level2).select(F.col("b1").alias("level1_bytes"), F.col("b2").alias("level2_bytes"), F.lit(0).cast("bigint").alias("flag_bytes"), F.lit(0).cast("bigint").alias("tf_bytes"), F.col("n2").alias("n_postings"))
     else:
@@ -33,7 +33,10 @@ def size_report(index: Index) -> DataFrame:
         bits = lambda c: F.ceil(F.coalesce(F.sum(c), F.lit(0)) / 8).cast("bigint")
         restore = bits(F.when((F.col("kind") == "toggle") & moved, width))
         side = places.agg(restore.alias("side_info_bytes"), bits(F.when(F.col("kind") == "span", 2 * width)).alias("catalogue_bytes"), F.count("*").alias("n_vdocs"))
-    tables = sum(2 * len(t) for t in index.codes or [])
+    if index.method == "bitwise":  # the amounts of change per version; case 3 also has the returns
+        each = 2 if index.order == "case3" else 1
+        side = index.changes.agg((each * F.count("*")).alias("side_info_bytes"), F.lit(0).cast("bigint").alias("catalogue_bytes"), F.lit(0).cast("bigint").alias("n_vdocs"))
+    tables = sum(2 * len(t) for t in index.codes or []) + (index.tree.tree_bytes if index.tree else 0)
     out = rows.crossJoin(side).withColumn("side_info_bytes", F.col("side_info_bytes") + tables)
     parts = ("level1_bytes", "level2_bytes", "flag_bytes", "tf_bytes", "side_info_bytes")
     names = [F.lit(x).alias(n) for n, x in (("method", index.method), ("ordering", index.order), ("codec1", index.codec1), ("codec2", index.codec2))]

@@ -43,7 +43,7 @@ def fetch_vectors(index: Index, matches: DataFrame, queries: DataFrame) -> DataF
     """(doc_id, term, ord) of the vectors that the matches ask for; only blocks that hold part of one are decoded."""
     wanted = matches.join(query_terms(queries), "qid").select("shard", "doc_id", "term").distinct()
     vectors = index.vectors.join(_asked(queries), "term", "left_semi").join(wanted, ["shard", "doc_id", "term"])
-    if index.codes is not None:
+    if index.by_vector:
         return ix.decode_vectors(index, vectors)
     spans = vectors.select("shard", "term", "doc_id", "first_posting", "n")
     blocks = F.sequence(F.expr(f"first_posting div {codecs.BLOCK}"), F.expr(f"(first_posting + n - 1) div {codecs.BLOCK}"))
@@ -66,7 +66,7 @@ def match_versions(index: Index, queries: DataFrame, mode: str = "and", between:
     else:
         matches = match_docs(index, queries, mode)
         ords = fetch_vectors(index, matches, queries)
-        runs = ix.vectors_to_runs(ords, index) if index.codes is not None else ix.ords_to_runs(ords, index)
+        runs = ix.vectors_to_runs(ords, index) if index.by_vector else ix.ords_to_runs(ords, index)
         found = intersect_runs(matches.join(query_terms(queries), "qid").join(runs, ["doc_id", "term"]), mode)
     if between is None:
         return found
@@ -112,7 +112,7 @@ def query_cost(index: Index, queries: DataFrame) -> DataFrame:
         zero = F.lit(0).cast("bigint")
         return level1.select("qid", "level1_decoded", zero.alias("level2_needed"), zero.alias("level2_decoded"), F.col("level1_decoded").alias("total"))
     matches = match_docs(index, queries).join(asked, "qid").join(index.vectors, ["shard", "doc_id", "term"])
-    if index.codes is not None:
+    if index.by_vector:
         level2 = matches.groupBy("qid").agg(F.count("*").alias("level2_needed"), F.count("*").alias("level2_decoded"))
     else:
         blocks = F.sequence(F.expr(f"first_posting div {codecs.BLOCK}"), F.expr(f"(first_posting + n - 1) div {codecs.BLOCK}"))

@@ -267,6 +267,7 @@ PRESETS = {
     "spans_size_interp": ("spans", "size", "interp"), "mixed_plain_pfor": ("mixed", "plain", "pfor"), "mixed_size_interp": ("mixed", "size", "interp"), "mixed_size_pfor": ("mixed", "size", "pfor"),
     "vector_huffman": ("vector_huffman", "plain", "huffman"), "toggle_huffman_size": ("toggle_huffman", "size", "huffman"), "flat_versions_sorted": ("flat_versions", "sorted", "interp"),
     "flat_versions_hash": ("flat_versions", "hash", "pfor"), "flat_toggles": ("flat_toggles", "sorted", "pfor"), "flat_spans": ("flat_spans", "sorted", "interp"),
+    **{f"bitwise_{x}": ("bitwise", x, "arithmetic") for x in ("case1", "case2", "case3", "tree")},
 }
 
 
@@ -306,7 +307,7 @@ _OR = ", hit as (select distinct qid, doc_id, ver from qt join n using (term))"
 _STRETCH = " select qid, doc_id, min(ver)::bigint as lo, max(ver)::bigint as hi from (select *, ver - row_number() over (partition by qid, doc_id order by ver) as g from hit) group by qid, doc_id, g"
 for _h in ("h1", "h3"):
     register(f"and_docs_{_h}", _ask(_h, ("mixed", "size", "pfor"), lambda i, q: query.match_docs(i, q).select("qid", "doc_id")), with_history(_h, f", {_TRACE_SQL} select qid, doc_id from qt join (select distinct doc_id, term from n) using (term) group by qid, doc_id, k having count(*) = k"))
-    for _name in ("toggles_plain_interp", "toggles_size_pfor", "spans_size_interp", "mixed_size_pfor", "toggle_huffman_size", "flat_versions_hash", "flat_toggles", "flat_spans", "flat_versions_sorted") if _h == "h3" else ("mixed_size_pfor", "flat_versions_sorted"):
+    for _name in ("toggles_plain_interp", "toggles_size_pfor", "spans_size_interp", "mixed_size_pfor", "toggle_huffman_size", "flat_versions_hash", "flat_toggles", "flat_spans", "flat_versions_sorted", "bitwise_case3", "bitwise_tree") if _h == "h3" else ("mixed_size_pfor", "flat_versions_sorted"):
         register(f"and_versions_{_name}_{_h}", _ask(_h, PRESETS[_name], lambda i, q: query.match_versions(i, q).select("qid", "doc_id", *_big("lo", "hi"))), with_history(_h, f", {_TRACE_SQL}{_AND}{_STRETCH}"))
 register("or_versions_h3", _ask("h3", PRESETS["spans_plain_pfor"], lambda i, q: query.match_versions(i, q, "or").select("qid", "doc_id", *_big("lo", "hi"))), with_history("h3", f", {_TRACE_SQL}{_OR}{_STRETCH}"))
 register("or_docs_h3", _ask("h3", PRESETS["spans_plain_pfor"], lambda i, q: query.match_docs(i, q, "or").select("qid", "doc_id")), with_history("h3", f", {_TRACE_SQL} select distinct qid, doc_id from qt join n using (term)"))
@@ -383,6 +384,7 @@ register("table_reordered_h2", _on("h2", experiments.reordered))
 register("table_frequencies_h3", _on("h3", experiments.with_frequencies))
 register("curve_cutoff_h2", _on("h2", experiments.cutoff_bytes))
 register("curve_tree_h3", _on("h3", experiments.tree_curve))
+register("table_bitwise_h3", _on("h3", experiments.bitwise_sizes))
 register("table_change_driven_h3", _on("h3", experiments.change_driven_sizes))
 register("table_query_costs_h3", lambda s, d: experiments.query_costs(histories.dialogue(s, d), trace(s, d, 10_000)))
 register("ablation_affinity_h3", _on("h3", experiments.affinity_ablation))

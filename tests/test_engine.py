@@ -249,7 +249,7 @@ def test_shards_and_partitions_change_nothing(spark, talk):
 def test_index_is_written_and_read(spark, talk):
     v = talk[0].where("doc_id < 15")
     want = rows(model.to_runs(model.to_changes(v)), "doc_id", "term", "lo", "hi")
-    for method, order in (("mixed", "size"), ("toggle_huffman", "size"), ("flat_versions", "sorted")):
+    for method, order in (("mixed", "size"), ("toggle_huffman", "size"), ("bitwise", "case3"), ("bitwise", "tree"), ("flat_versions", "sorted")):
         path = scratch_path(spark, "index")
         made = ix.build_index(v, method, order, shards=3) if method != "flat_versions" else ix.build_index(v, method, shards=3)
         made.write(path)
@@ -257,6 +257,19 @@ def test_index_is_written_and_read(spark, talk):
         assert rows(ix.decode_index(again), "doc_id", "term", "lo", "hi") == want
 
 
+@pytest.mark.parametrize("order", ["case1", "case2", "case3", "tree"])
+def test_bitwise_index_of_odd_histories(spark, order):
+    texts = {1: ["a"], 2: ["a b", "", "a"], 3: ["a b", "c d"], 4: ["a b" if i % 7 else "c" for i in range(150)], 5: ["", "x"]}
+    parts = [versions(spark, t, doc) for doc, t in texts.items()]
+    v = parts[0]
+    for part in parts[1:]:
+        v = v.unionByName(part)
+    made = ix.build_index(v, "bitwise", order, shards=2)
+    assert rows(ix.decode_index(made), "doc_id", "term", "lo", "hi") == rows(model.to_runs(model.to_changes(v)), "doc_id", "term", "lo", "hi")
+    none = ix.build_index(v.limit(0), "bitwise", order)
+    assert ix.decode_index(none).count() == 0
+
+
 def test_one_shuffle_from_versions_to_postings(spark, talk):
     path = scratch_path(spark, "versions")
     talk[0].select("doc_id", "ver", "m", "terms").write.parquet(path)
@@ -302,7 +315,7 @@ def test_site_pages(spark, sf):
 
 CHECKED = (
     "h1_changes", "h2_version_sizes", "h3_runs", "h4_runs", "h5_changes", "h3_runs_tf", "dictionary_h3", "co_deletion_h3", "bounds_report_h1", "vector_code_length_case3_h3", "mixed_size_h3", "spans_plain_h4",
-    "pfor_size_mixed_size_h3", "gap_entropy_toggles_size_h3", "cutoff_sweep_h4", "flat_spans_ids_h3", "roundtrip_mixed_size_interp", "and_versions_mixed_size_pfor_h3", "and_versions_between_h5", "bm25_topk_h3", "cosine_topk_h3",
+    "pfor_size_mixed_size_h3", "gap_entropy_toggles_size_h3", "cutoff_sweep_h4", "flat_spans_ids_h3", "roundtrip_mixed_size_interp", "roundtrip_bitwise_case2", "and_versions_bitwise_tree_h3", "and_versions_mixed_size_pfor_h3", "and_versions_between_h5", "bm25_topk_h3", "cosine_topk_h3",
     "query_cost_mixed_h3", "tree_features_h3", "changes_by_lang_rollup", "versions_as_of", "stream_changes_h5",
 )
 
