@@ -204,4 +204,23 @@ def tree_sweep(points: DataFrame, thresholds: tuple[float, ...] = (0.5, 0.4, 0.3
     return points.sparkSession.createDataFrame(rows, "threshold double, leaves int, entropy_bits double, tree_bytes int, total_mb double")
 
 
-__all__ = ["bit_features", "by_run", "compact", "entropy", "fit_tree", "predict", "tree_size_report", "tree_sweep", "Tree"]
+def mllib_bits(points: DataFrame, max_depth: int = 5, min_gain: float = 0.0) -> tuple[int, float]:
+    """(leaves, bits) of MLlib's decision tree on the same weighted points: a check on fit_tree.
+
+    Its threshold is on a node's gain per point, ours on a leaf's entropy, so the trees differ where growth stops; and
+    it merges sibling leaves that predict the same bit, even where their chances differ.
+    """
+    from pyspark.ml.classification import DecisionTreeClassifier
+    from pyspark.ml.feature import VectorAssembler
+    from pyspark.ml.functions import vector_to_array
+
+    sides = F.explode(F.array(F.struct(F.lit(1.0).alias("label"), F.col("ones").cast("double").alias("w")), F.struct(F.lit(0.0).alias("label"), (F.col("n") - F.col("ones")).cast("double").alias("w"))))
+    rows = VectorAssembler(inputCols=list(FEATURES), outputCol="x").transform(points.select(*FEATURES, sides.alias("s")).select(*FEATURES, "s.label", "s.w").where("w > 0"))
+    bins = max(points.agg(*[F.count_distinct(f) for f in FEATURES]).first())
+    tree = DecisionTreeClassifier(featuresCol="x", labelCol="label", weightCol="w", impurity="entropy", maxDepth=max_depth, minInfoGain=min_gain, maxBins=max(2, bins)).fit(rows)
+    p = vector_to_array("probability")
+    bits = tree.transform(rows).select((-F.col("w") * F.log2(F.element_at(p, F.col("label").cast("int") + 1))).alias("b")).agg(F.sum("b")).first()[0]
+    return (tree.numNodes + 1) // 2, float(bits or 0.0)
+
+
+__all__ = ["bit_features", "by_run", "compact", "entropy", "fit_tree", "mllib_bits", "predict", "tree_size_report", "tree_sweep", "Tree"]

@@ -103,13 +103,29 @@ def bitwise_sizes(v: DataFrame) -> DataFrame:
     return _reports(v, [*[("bitwise", x, "arithmetic", {}) for x in ("case1", "case2", "case3", "tree")], ("vector_huffman", "plain", "huffman", {})])
 
 
+def _points(v: DataFrame) -> DataFrame:
+    """Weighted points of the bits of all vectors."""
+    changes = model.to_changes(v)
+    words = model.dictionary(model.first_level(changes), v.select("doc_id").distinct().count())
+    return stash(pt.compact(pt.bit_features(model.to_runs(changes), model.version_stats(v, changes), words)), "points")
+
+
+def tree_check(v: DataFrame, depths: tuple[int, ...] = (2, 4, 6)) -> DataFrame:
+    """(builder, leaves, entropy_bits): MLlib's tree at some depths, and ours with as many leaves."""
+    points = _points(stash(v.select("doc_id", "ver", "m", "terms"), "versions"))
+    rows = []
+    for depth in depths:
+        leaves, bits = pt.mllib_bits(points, depth)
+        ours = pt.fit_tree(points, 0.0, leaves)
+        rows += [(f"mllib, depth {depth}", leaves, bits), (f"cuts by counts, as many leaves as at depth {depth}", ours.leaves, ours.bits)]
+    return v.sparkSession.createDataFrame(rows, "builder string, leaves int, entropy_bits double")
+
+
 def tree_curve(v: DataFrame, thresholds: tuple[float, ...] = (0.5, 0.4, 0.3, 0.2, 0.1, 0.05), max_leaves: int = 120, sample: float = 1.0) -> DataFrame:
     """Sizes of the tree coder by threshold; points of a sample of whole documents, by hash of the document."""
     v = v.select("doc_id", "ver", "m", "terms").where(F.pmod(F.xxhash64("doc_id", F.lit(9)), F.lit(1000)) < int(1000 * sample)) if sample < 1 else v.select("doc_id", "ver", "m", "terms")
     v = stash(v, "versions")
-    changes = model.to_changes(v)
-    words = model.dictionary(model.first_level(changes), v.select("doc_id").distinct().count())
-    points = stash(pt.compact(pt.bit_features(model.to_runs(changes), model.version_stats(v, changes), words)), "points")
+    points = _points(v)
     return pt.tree_sweep(points, thresholds, max_leaves)
 
 

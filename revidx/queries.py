@@ -385,6 +385,7 @@ register("table_frequencies_h3", _on("h3", experiments.with_frequencies))
 register("curve_cutoff_h2", _on("h2", experiments.cutoff_bytes))
 register("curve_tree_h3", _on("h3", experiments.tree_curve))
 register("table_bitwise_h3", _on("h3", experiments.bitwise_sizes))
+register("tree_check_h3", _on("h3", experiments.tree_check))
 register("table_change_driven_h3", _on("h3", experiments.change_driven_sizes))
 register("table_query_costs_h3", lambda s, d: experiments.query_costs(histories.dialogue(s, d), trace(s, d, 10_000)))
 register("ablation_affinity_h3", _on("h3", experiments.affinity_ablation))

@@ -227,6 +227,9 @@ def test_tree(talk):
     report = pt.tree_size_report(tree, points).first()
     assert report.leaves == tree.leaves and report.entropy_bits == pytest.approx(tree.bits, rel=1e-6)
     assert pt.predict(tree, points).where("p_one is null").count() == 0
+    # MLlib merges sibling leaves of one class, so its single cut is not there at depth 1; at depth 2 one pair stays parted
+    leaves, best = pt.mllib_bits(points, 2)
+    assert leaves > 1 and pt.fit_tree(points, 0.0, leaves).bits == pytest.approx(best, rel=1e-6)
 
 
 def test_shards_and_partitions_change_nothing(spark, talk):
