@@ -98,11 +98,16 @@ def solve_rates(cells: DataFrame, targets: DataFrame, shelf: Shelf, cap: float =
     return state
 
 
+#: So many sizes of a source are moved at once when its rounding is finished: 3 ** 10 ways are tried.
+POLISHED = 10
+
+
 def _round_cells(cap: float):
     def run(pdf):
         """Copies of each size of one source. From the largest size down, words over or missing are carried on; what is
-        left at the end is met by single copies of one size or of two."""
+        left at the end is met by single copies of one size or of two, then of the smallest sizes together."""
         import math
+        from itertools import product
 
         import numpy as np
 
@@ -134,6 +139,19 @@ def _round_cells(cap: float):
                 copies[more[i]] += 1
             if less[j] >= 0:
                 copies[less[j]] -= 1
+        # swaps of two sizes can end in a dead end: then one copy more or less of any of the smallest sizes, all at once
+        few = np.flatnonzero(sizes > 0)[-POLISHED:]
+        steps = np.array(list(product((0, 1, -1), repeat=len(few))), np.int8)
+        sums, moved = steps @ sizes[few], np.abs(steps).sum(axis=1)
+        while len(few):
+            fits = ((copies[few] + steps >= 0) & (copies[few] + steps <= most[few])).all(axis=1)
+            left = np.where(fits, np.abs(carry - sums), np.inf)
+            near = np.flatnonzero(left <= left.min() + 1e-9)
+            i = near[moved[near].argmin()]
+            if left[i] >= abs(carry) - 1e-9:
+                break
+            copies[few] += steps[i]
+            carry -= sums[i]
         return pdf.assign(copies=copies)[["source_key", "size", "n", "copies"]]
 
     return run
