@@ -83,7 +83,8 @@ def write_token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     A row per row of docs, copies and null ids included, null ids first; a null text is its end id alone.
     """
     shelf = Shelf(spark, "corpus-tokens")
-    token_output.write_tokens(docs, shelf.path("tokens"), tokenizer_path("word_bpe_49k.json"))
+    # the executors still hold what the stages before took
+    token_output.write_tokens(docs, shelf.path("tokens"), tokenizer_path("word_bpe_49k.json"), block_bytes=2_000_000, batch_rows=1_000)
     tokens = token_output.read_tokens(spark, shelf.path("tokens"))
     sums = token_output.checksums(tokens).join(F.broadcast(token_output.part_offsets(tokens)), "part")
     return sums.select("doc_id", (F.col("part_start") + F.col("local_start")).alias("start"), "n_tokens", "ids_crc32")

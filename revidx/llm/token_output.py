@@ -203,7 +203,7 @@ def _append_end(lists, end_id: int):
     return pa.ListArray.from_arrays(pa.array((offsets + np.arange(n + 1)).astype(np.int32)), pa.array(out))
 
 
-def _encode(path: str, end_id: int):
+def _encode(path: str, end_id: int, block_bytes: int):
     def run(batches):
         import numpy as np
         import pyarrow as pa
@@ -211,7 +211,7 @@ def _encode(path: str, end_id: int):
         drop_kept("encoder:" + path)
         encoder, start = kept_in_process("encoder:" + path, lambda: WordEncoder(path)), 0
         for batch in batches:
-            for block in text_blocks(batch, "text", 8_000_000):
+            for block in text_blocks(batch, "text", block_bytes):
                 lists = _append_end(encoder.encode(block.column("text").combine_chunks()), end_id)
                 n = np.diff(lists.offsets.to_numpy()).astype(np.int64)
                 starts = start + np.cumsum(n) - n
@@ -222,16 +222,19 @@ def _encode(path: str, end_id: int):
     return run
 
 
-def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2, text: str = "text", doc_id: str = "doc_id", row_group_mb: int = 32, page_rows: int = 500) -> None:
-    """Encode all texts and write the token table to `path`."""
+def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int = 2, text: str = "text", doc_id: str = "doc_id", row_group_mb: int = 32, page_rows: int = 500, block_bytes: int = 8_000_000, batch_rows: int = 4_000) -> None:
+    """Encode all texts and write the token table to `path`.
+
+    A Python worker is handed batch_rows texts and encodes about block_bytes of them at a time: smaller ones take less memory.
+    """
     rows = docs.select(F.col(doc_id).cast("bigint").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     rows = rows.withColumn("text_key", F.xxhash64("text")).repartitionByRange("doc_id", "text_key").sortWithinPartitions("doc_id", "text_key")
     options = {
         "compression": "zstd", "parquet.writer.version": "PARQUET_2_0", "parquet.enable.dictionary": "false", "parquet.enable.dictionary#tokens.list.element": "true",
         "parquet.block.size": str(row_group_mb << 20), "parquet.page.size": str(1 << 20), "parquet.dictionary.page.size": str(2 << 20), "parquet.page.row.count.limit": str(page_rows),
     }
-    coded = rows.withColumn("part", F.spark_partition_id()).mapInArrow(_encode(tokenizer, end_id), SCHEMA)
-    with small_batches(docs.sparkSession, 4_000):
+    coded = rows.withColumn("part", F.spark_partition_id()).mapInArrow(_encode(tokenizer, end_id, block_bytes), SCHEMA)
+    with small_batches(docs.sparkSession, batch_rows):
         coded.write.mode("overwrite").options(**options).parquet(path)
 
 

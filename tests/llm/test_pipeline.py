@@ -89,3 +89,21 @@ def test_later_stages_keep_rows_without_ids(spark):
     assert sorted((str(r.doc_id), r.text) for r in clean.collect()) == [("4", "other words"), ("None", "clean words of its own"), ("None", "clean words of its own")]
     out = corpus_pipeline.write_token_ids(spark, clean, "").orderBy("start").collect()
     assert [r.doc_id for r in out] == [None, None, 4] and [r.start for r in out] == [0, out[0].n_tokens, 2 * out[0].n_tokens]
+
+
+def test_token_ids_are_made_of_small_cuts(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from revidx.llm import token_output
+
+    cuts = token_output.text_blocks
+
+    def small_cuts(batch, column, *most):
+        for block in cuts(batch, column, *most):
+            assert block.num_rows == 1 or block.nbytes < 3_000_000, block.nbytes
+            yield block
+
+    monkeypatch.setattr(token_output, "text_blocks", small_cuts)
+    docs = spark.range(200, numPartitions=1).select(F.col("id").alias("doc_id"), F.concat(F.col("id").cast("string"), F.repeat(F.lit(" word"), 24_000)).alias("text"))
+    out = corpus_pipeline.write_token_ids(spark, docs, "").collect()
+    assert sorted(r.doc_id for r in out) == list(range(200)) and all(r.n_tokens > 24_000 for r in out)
