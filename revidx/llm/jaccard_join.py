@@ -413,7 +413,7 @@ class JaccardJoin:
         return own.withColumn("place", order).where("place > spare").select("key", "sig", "n", "m", "mass")
 
     def _labels(self, members: DataFrame, found: DataFrame, name: str) -> DataFrame:
-        """(sig, n, sketch, component) of all members."""
+        """(sig, n, sketch, component) of the members given."""
         label = members.select("sig", "n", "sketch").join(found.withColumnRenamed("node", "sig"), "sig", "left")
         return self.shelf.keep(label.withColumn("component", F.coalesce("component", "sig")), f"label-{name}")
 
@@ -464,7 +464,8 @@ class JaccardJoin:
             if more_to_do:
                 every = 100 * n_more <= members.count()
                 dealt = shelf.keep(dealt.join(small(again, self.most), "bucket", "left_semi"), f"dealt-{step}")
-                label = self._labels(members, found, str(step))
+                # sets that stand in none of these buckets are settled
+                label = self._labels(members.join(small(dealt.select("sig").distinct(), self.most), "sig", "left_semi"), found, str(step))
         smallest = members.select("sig", "doc_id", "first").join(found.withColumnRenamed("node", "sig"), "sig").groupBy("component").agg(F.min("doc_id").alias("component_id"), F.min("first").alias("component_first"))
         named = spread_join(found, smallest, "component", F.col("node")).select(F.col("node").alias("sig"), "component_id", "component_first")
         own = nodes.select("sig", F.col("doc_id").alias("own"), "first").join(named, "sig", "left").select("sig", F.coalesce("component_id", "own").alias("component_id"), F.coalesce("component_first", "first").alias("first"))

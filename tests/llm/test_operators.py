@@ -523,6 +523,26 @@ def test_a_passage_that_all_texts_share(spark):
     assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got.collect()) == sorted(brute_components(rows, 4, 85, 100))
 
 
+def test_later_rounds_label_only_the_sets_that_are_left(spark):
+    from revidx.llm.common import Shelf
+
+    class Counting(Shelf):
+        def keep(self, df, name):
+            self.kept = getattr(self, "kept", {}) | {name: super().keep(df, name)}
+            return self.kept[name]
+
+    words = [f"b{i}" for i in range(296)]
+    # texts that differ a little too much to link, and copies that link at once
+    rows = [(i, " ".join([*words[:at], *(f"own{i}x{j}" for j in range(9)), *words[at + 9 :]])) for i, at in enumerate(range(3, 280, 12))]
+    rows += [(1000 + 2 * i + k, " ".join(f"c{i}x{j}" for j in range(60 + k))) for i in range(40) for k in range(2)]
+    shelf = Counting(spark, "rounds")
+    frame = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = jaccard_join.JaccardJoin(frame, shelf=shelf).components()
+    assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got.collect()) == brute_components(rows, 4, 85, 100)
+    left = {x: {r.sig for r in shelf.kept[x].select("sig").collect()} for x in ("label-0", "dealt-1", "label-1")}
+    assert left["label-1"] == left["dealt-1"] and 0 < 4 * len(left["label-1"]) < len(left["label-0"])
+
+
 def test_spread_join_equals_plain(spark):
     from revidx.llm.common import spread_join
 
