@@ -249,6 +249,20 @@ def test_shards_and_partitions_change_nothing(spark, talk):
     assert measures.block_sizes(postings).first().bytes == measures.size_report(made).first().level2_bytes
 
 
+def test_ids_run_on_over_range_partitions(spark):
+    n, held = 60_000, "spark.sql.adaptive.coalescePartitions.enabled"
+    pairs = spark.range(0, n, 1, 8).select(F.md5(F.col("id").cast("string")).alias("term"), F.col("id").alias("doc_id"))
+    want = {r.term: i for i, r in enumerate(sorted(pairs.select("term").collect()))}
+    spark.conf.set(held, "false")  # small partitions stay parted, as large ones do
+    try:
+        got = model.dictionary(pairs, n).collect()
+        placed = vdocs.running_offsets(pairs, "doc_id", F.col("doc_id") % 5).select("doc_id", "offset").collect()
+    finally:
+        spark.conf.unset(held)
+    assert len(got) == n and {r.term: r.term_id for r in got} == want
+    assert sorted((r.doc_id, r.offset) for r in placed) == [(i, sum(range(5)) * (i // 5) + sum(range(i % 5))) for i in range(n)]
+
+
 def test_index_is_written_and_read(spark, talk):
     v = talk[0].where("doc_id < 15")
     want = rows(model.to_runs(model.to_changes(v)), "doc_id", "term", "lo", "hi")
