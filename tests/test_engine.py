@@ -263,6 +263,23 @@ def test_ids_run_on_over_range_partitions(spark):
     assert sorted((r.doc_id, r.offset) for r in placed) == [(i, sum(range(5)) * (i // 5) + sum(range(i % 5))) for i in range(n)]
 
 
+def test_no_term_loses_its_rarity(spark):
+    n, size = 60_000, "spark.sql.adaptive.advisoryPartitionSizeInBytes"
+    pairs = spark.range(0, n, 1, 8).select(F.md5(F.col("id").cast("string")).alias("term"), F.col("id").alias("doc_id"))
+    # partitions are put together by their bytes: more columns leave more of them
+    held = {"spark.sql.shuffle.partitions": "60", "spark.sql.adaptive.coalescePartitions.parallelismFirst": "false", "spark.sql.adaptive.coalescePartitions.minPartitionSize": "1k", size: "80k"}
+    before = {k: spark.conf.get(k) for k in held}
+    try:
+        for k, x in held.items():
+            spark.conf.set(k, x)
+        for x in ("70k", "75k", "80k", "85k"):
+            spark.conf.set(size, x)
+            assert len(model.dictionary(pairs, n).select("term", "idf").collect()) == n  # as bit_features reads it
+    finally:
+        for k, x in before.items():
+            spark.conf.set(k, x)
+
+
 def test_index_is_written_and_read(spark, talk):
     v = talk[0].where("doc_id < 15")
     want = rows(model.to_runs(model.to_changes(v)), "doc_id", "term", "lo", "hi")
