@@ -280,6 +280,12 @@ def test_no_term_loses_its_rarity(spark):
             spark.conf.set(k, x)
 
 
+def test_restore_bits_without_toggles(spark):
+    v = versions(spark, ["a b c d e", "a b c d e f"]).unionByName(versions(spark, ["a b c d e", "a b c d e"], 2))
+    got = {r.doc_id: (r.restore_bits, r.catalogue_bits) for r in vdocs.restore_bits(ix.make_postings(v, "mixed", "size", 5, False)).collect()}
+    assert got == {1: (2, 4), 2: (None, 4)}  # a sum over no toggle documents, as SQL has it
+
+
 def test_index_is_written_and_read(spark, talk):
     v = talk[0].where("doc_id < 15")
     want = rows(model.to_runs(model.to_changes(v)), "doc_id", "term", "lo", "hi")
