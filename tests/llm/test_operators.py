@@ -612,6 +612,27 @@ def test_token_counts_and_cache(spark, sf):
     assert sorted(r.n_tokens for r in got) == sorted(len(sp.encode(t)) for _, t, *_ in rows[6:])
 
 
+def test_each_piece_is_counted_once(monkeypatch):
+    import random
+
+    import pyarrow as pa
+    from tokenizers import Tokenizer
+
+    path = queries.tokenizer_path("byte_bpe_50k.json")
+    model = Tokenizer.from_file(path)
+    parts = ["a", "B", "'s", "'", "é", "ß", " ", "  ", "\n", "\t", "\r", "\u00a0", "\u0085", "\u2003", "\u3000", "\u0345", "\u07ff", "1", "!", "漢", "😀", "\x1c", "\x0b", "\x00", "'ll", "<|endoftext|>", "word"]
+    random.seed(1)
+    texts = ["", *("".join(random.choices(parts, k=random.randint(0, 30))) for _ in range(5_000))]
+    counter = token_counts.Counter(path)
+    assert counter.count(pa.array(["x", *texts]).slice(1)).tolist() == [len(x.ids) for x in model.encode_batch(texts, add_special_tokens=False)]
+    asked = []
+    pieces = counter.pieces
+    monkeypatch.setattr(counter, "pieces", lambda new: asked.append(len(new)) or pieces(new))
+    for _ in range(2):
+        assert counter.count(pa.array([" quay" * 5_000 + " jetty"])).tolist() == [len(model.encode(" quay" * 5_000 + " jetty", add_special_tokens=False).ids)]
+    assert asked == [2]
+
+
 def test_token_count_query_equals_library(spark, sf):
     from tokenizers import Tokenizer
 
