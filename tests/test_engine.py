@@ -320,6 +320,12 @@ def test_one_shuffle_from_versions_to_postings(spark, talk):
         assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan and "Python" not in plan
 
 
+def test_texts_are_shuffled_and_versions_are_not(spark, sf):
+    changes = model.to_changes(histories.revised_documents(spark, sf))
+    plan = changes._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning") == 2, plan  # each text, and the words of the one after it
+
+
 def test_stream_of_late_and_repeated_versions(spark):
     path = scratch_path(spark, "late")
     for i, (ver, terms) in enumerate([(1, ["a", "b"]), (3, ["b", "c"]), (2, ["z"]), (4, ["a"])]):
