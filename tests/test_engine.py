@@ -378,6 +378,27 @@ def test_query_agrees_with_sql(spark, sf, name):
     assert plain(tuple(r) for r in got.select(*columns).collect()) == plain(want) and want
 
 
+ODD_TURNS = {
+    # 323 / 640 is half way between two numbers of six places
+    "long": [(7, i, "a b" if i < 323 else "b" if i < 640 else "a") for i in range(642)],
+    "turn without a number": [(7, None, "a"), (7, 0, "b c"), (7, 1, "a c")],
+    "conversation without an id": [(None, 0, "a z"), (None, 1, "b"), (7, 0, "a"), (7, 1, "b")],
+    "no text": [(7, 0, None), (7, 1, "a"), (7, 2, ""), (8, 0, None), (9, 0, "12")],
+}
+
+
+@pytest.mark.parametrize("name", ODD_TURNS)
+def test_tree_features_equal_sql_on_odd_turns(spark, tmp_path, name):
+    made = ODD_TURNS[name] + [(c, t, w) for c in (1, 2) for t, w in enumerate(["a b", "b", "b c"])]
+    at = f"{tmp_path}/conversations.parquet"
+    spark.createDataFrame(made, "conv_id bigint, turn bigint, text string").write.parquet(at)
+    con = duckdb.connect()
+    con.execute(f"create view conversations as select * from '{at}/*.parquet'")
+    got = q.QUERIES["tree_features_h3"](spark, str(tmp_path))
+    want = con.execute(f"select {', '.join(got.columns)} from ({q.ORACLE_SQL['tree_features_h3']})").fetchall()
+    assert sorted(map(tuple, got.collect())) == sorted(want) and want
+
+
 def test_every_sql_has_a_query():
     assert set(q.ORACLE_SQL) <= set(q.QUERIES)
 
