@@ -399,6 +399,18 @@ def test_tree_features_equal_sql_on_odd_turns(spark, tmp_path, name):
     assert sorted(map(tuple, got.collect())) == sorted(want) and want
 
 
+def test_bits_of_features_are_not_shuffled(spark, six):
+    _, changes, runs, stats = six
+    key = "spark.sql.autoBroadcastJoinThreshold"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "-1")
+    try:
+        plan = pt.bit_features(runs, stats, model.rarities(model.first_level(changes), 1))._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.set(key, before)
+    assert 0 < plan.index("Generate") < plan.index("Exchange")
+
+
 def test_every_sql_has_a_query():
     assert set(q.ORACLE_SQL) <= set(q.QUERIES)
 
