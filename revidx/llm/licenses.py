@@ -7,10 +7,11 @@ stands: no words are cut off it that tell it from the template. A segment's bigr
 with a template's: the Dice coefficient is twice the common bigrams over all bigrams of both. A segment with a bigrams can
 reach a threshold t with a template of m bigrams only if a * t / (2 - t) <= m <= a * (2 - t) / t:
 only templates within these bounds are compared. Reaching it also takes t / (2 - t) of the
-template's bigrams, so a text without any of a template's rarest remaining ones is passed by;
-a search for these runs over whole texts first. Runs and windows are only looked at where enough of a
-template's bigrams stand close enough together; the best window begins and ends on one of them. None of
-these steps drops a match.
+template's bigrams. Of each template a few words are chosen that more of its bigrams hold than may be lacking:
+a text without any chosen word is passed by (a search for them runs over whole texts first), then a text
+without enough of any template's bigrams close enough together. What is left is cut into segments, and a
+segment is compared with the templates that it holds enough bigrams of; the best window begins and ends on
+one of them. None of these steps drops a match.
 
 Of each (document, template) the best segment is returned, the first of equals. Null and empty
 texts match nothing. Rows are scanned one by one: equal rows give equal results. An empty table
@@ -101,22 +102,31 @@ class Scanner:
         self.threshold = threshold
         self.forms = {name: bigrams(text) for name, text in templates.items()}
         self.sizes = {name: form.total() for name, form in self.forms.items()}
-        uses = Counter(b for form in self.forms.values() for b in form)
         self.users = defaultdict(list)
         for name, form in self.forms.items():
             for b in form:
                 self.users[b].append(name)
-        anchors = set()
+        self.pattern = self._pattern()
+
+    def _pattern(self) -> str:
+        """Found in every text with a segment that reaches the threshold: for each template some of its words, long ones
+        first, without all of which too few of its bigrams are left. Finds any text if a template has too few ASCII words."""
+        uses = Counter(w for form in self.forms.values() for w in {w for b in form for w in b})
+        picked = set()
         for name, form in self.forms.items():
             # a segment that reaches the threshold lacks at most `spare` of the template's bigrams
-            spare = int(self.sizes[name] * (1 - threshold / (2 - threshold)) + 1e-9)
-            got = 0
-            for b in sorted(form, key=lambda b: (uses[b], -len(b[0]) - len(b[1]), b)):
-                if got > spare:
+            spare, left = self.sizes[name] - self.bounds(name)[0], dict(form)
+            for w in sorted({w for b in form for w in b if w.isascii()}, key=lambda w: (-len(w), uses[w], w)):
+                if spare < 0:
                     break
-                anchors.add(b)
-                got += form[b]
-        self.pattern = "(?i)(?:" + "|".join(rf"{re.escape(a)}[^\pL\p{{N}}]+{re.escape(b)}" for a, b in sorted(anchors)) + ")"
+                own = [b for b in left if w in b]
+                if own:
+                    picked.add(w)
+                    spare -= sum(left.pop(b) for b in own)
+            if form and spare >= 0:
+                picked.add("")
+        # a capital I with a dot is an i in lower case, and a mark that ends the word
+        return "(?i)(?:" + "|".join(w[:-1] + "(?:i|\u0130)" if w.endswith("i") else w for w in sorted(picked)) + ")"
 
     def bounds(self, name: str) -> tuple[int, int]:
         """The least and the most bigrams of a segment that can reach the threshold; the least are needed in common, too."""
@@ -127,15 +137,31 @@ class Scanner:
         """(kind, start, length) of lines, paragraphs of several lines, runs of paragraphs, the whole text if it has
         several paragraphs, and the best window of each template that the text is too long for. Runs have enough bigrams
         of some template and its size, windows reach the threshold."""
+        words = word_spans(text)
+        yield from self._segments(text, words, self._found([w[0] for w in words]))
+
+    def _found(self, words: list[str]) -> dict[str, list[int]]:
+        """Where each template's bigrams stand."""
+        found, users = defaultdict(list), self.users
+        for at, b in [x for x in enumerate(zip(words, words[1:], strict=False)) if x[1] in users]:
+            for name in users[b]:
+                found[name].append(at)
+        return found
+
+    def _reachable(self, words: list[str]) -> dict[str, list[int]]:
+        """_found of the templates that have enough of their bigrams, close enough together, for a segment that reaches the threshold."""
+        out = {}
+        for name, at in self._found(words).items():
+            low, high = self.bounds(name)
+            if any(b - a < high for a, b in zip(at, at[low - 1 :], strict=False)) and (Counter((words[i], words[i + 1]) for i in at) & self.forms[name]).total() >= low:
+                out[name] = at
+        return out
+
+    def _segments(self, text: str, words: list, found: dict):
         paragraphs = [(m.start(), m.end()) for m in re.finditer(r"\S[^\n]*(?:\n[^\n]*\S[^\n]*)*", text)]
         lines = [(m.start(), m.end()) for m in re.finditer(r"[^\n]*\S[^\n]*", text)]
         yield from (("line", a, b - a) for a, b in lines)
         yield from (("paragraph", a, b - a) for a, b in paragraphs if "\n" in text[a:b])
-        words = word_spans(text)
-        found = defaultdict(list)  # where each template's bigrams stand
-        for at, (a, b) in enumerate(zip(words, words[1:], strict=False)):
-            for name in self.users.get((a[0], b[0]), ()):
-                found[name].append(at)
         yield from (("paragraphs", a, b - a) for a, b in self._runs(paragraphs, words, found))
         if len(paragraphs) > 1:
             yield "text", 0, len(text)
@@ -156,11 +182,12 @@ class Scanner:
             if len(at) < low:
                 continue
             for i in range(len(paragraphs)):
-                for j in range(i + 2, len(paragraphs) + 1):
-                    size = first[j] - first[i] - 1
-                    if size > high:
+                if bisect_left(at, first[i] + high) - bisect_left(at, first[i]) < low:
+                    continue
+                for j in range(max(i + 2, bisect_left(first, first[i] + 1 + low)), len(paragraphs) + 1):
+                    if first[j] - first[i] - 1 > high:
                         break
-                    if size >= low and j - i < len(paragraphs) and bisect_left(at, first[j] - 1) - bisect_left(at, first[i]) >= low:
+                    if j - i < len(paragraphs) and bisect_left(at, first[j] - 1) - bisect_left(at, first[i]) >= low:
                         runs.add((paragraphs[i][0], paragraphs[j - 1][1]))
         return sorted(runs)
 
@@ -191,18 +218,18 @@ class Scanner:
     def scan(self, text: str):
         """Best (license, dice, kind, start, length) of each template that some segment of the text reaches."""
         best: dict[str, tuple] = {}
-        t = self.threshold
-        low, high = min(self.sizes.values()) * t / (2 - t), max(self.sizes.values()) * (2 - t) / t
-        for kind, start, length in self.segments(text):
-            w = word_list(text[start : start + length])
-            a = len(w) - 1
-            if not low - 1e-9 <= a <= high + 1e-9:
-                continue
-            names = [x for x, m in self.sizes.items() if a * t / (2 - t) - 1e-9 <= m <= a * (2 - t) / t + 1e-9]
-            own = Counter(zip(w, w[1:], strict=False)) if names else None
+        found = self._reachable(word_list(text))
+        if not found:
+            return []
+        words, bounds = word_spans(text), {name: self.bounds(name) for name in found}
+        starts = [w[1] for w in words]
+        for kind, start, length in self._segments(text, words, found):
+            i, j = bisect_left(starts, start), bisect_left(starts, start + length) - 1  # its bigrams
+            names = [x for x, (low, high) in bounds.items() if low <= j - i <= high and bisect_left(found[x], j) - bisect_left(found[x], i) >= low]
+            own = bigrams(text[start : start + length]) if names else None
             for name in names:
                 d = dice(own, self.forms[name])
-                if d >= t and (name not in best or d > best[name][0]):
+                if d >= self.threshold and (name not in best or d > best[name][0]):
                     best[name] = (d, kind, start, length)
         return sorted((name, *x) for name, x in best.items())
 

@@ -750,6 +750,27 @@ def test_license_windows_equal_all_windows():
         assert {name: d for name, d, *_ in scanner.scan(" ".join(words))} == best_windows(" ".join(words))
 
 
+def test_license_scan_compares_only_what_can_match(monkeypatch):
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    scanner = licenses.Scanner(licenses.TEMPLATES, 0.8)
+    prose = "\n".join(f"a walk in a town and on the hill {i}, or the sea from the pier" for i in range(40))
+    assert not pc.match_substring_regex(pa.array([prose]), scanner.pattern)[0].as_py()
+    dice, calls = licenses.dice, []
+    monkeypatch.setattr(licenses, "dice", lambda a, b: calls.append(1) or dice(a, b))
+    near = "This software is released under the terms of the general version, with or without the copyright notice."
+    assert scanner.scan(f"{prose}\n{near}\n\n{prose}") == [] and not calls
+    at = len(prose) + 1
+    assert scanner.scan(f"{prose}\nReleased under the MIT License.\n{prose}") == [("mit-notice", 1, "line", at, 31)] and len(calls) <= 2
+
+
+def test_license_words_that_end_in_a_dotted_capital(spark):
+    rows = [(1, "x\nW\u0130 F\u0130\ny", "en", "a"), (2, "wi fi", "en", "a"), (3, "we go", "en", "a"), (4, "\u534a \u534b", "zh", "a")]
+    got = licenses.scan_licenses(docs_frame(spark, rows), {"own": "wi fi", "none": "", "other": "\u534a \u534b"}).collect()
+    assert sorted((r.doc_id, r.license, r.dice, r.segment) for r in got) == [(1, "own", 1, "line"), (2, "own", 1, "line"), (4, "other", 1, "line")]
+
+
 def test_warc_digests_of_other_archives():
     import base64
 
