@@ -116,10 +116,14 @@ class Scanner:
         for name, form in self.forms.items():
             # a segment that reaches the threshold lacks at most `spare` of the template's bigrams
             spare, left = self.sizes[name] - self.bounds(name)[0], dict(form)
-            for w in sorted({w for b in form for w in b if w.isascii()}, key=lambda w: (-len(w), uses[w], w)):
+            holders = defaultdict(list)
+            for b in form:
+                for w in {w for w in b if w.isascii()}:
+                    holders[w].append(b)
+            for w in sorted(holders, key=lambda w: (-len(w), uses[w], w)):
                 if spare < 0:
                     break
-                own = [b for b in left if w in b]
+                own = [b for b in holders[w] if b in left]
                 if own:
                     picked.add(w)
                     spare -= sum(left.pop(b) for b in own)
@@ -222,9 +226,12 @@ class Scanner:
         if not found:
             return []
         words, bounds = word_spans(text), {name: self.bounds(name) for name in found}
-        starts = [w[1] for w in words]
+        starts, seen = [w[1] for w in words], set()
         for kind, start, length in self._segments(text, words, found):
             i, j = bisect_left(starts, start), bisect_left(starts, start + length) - 1  # its bigrams
+            if (i, j) in seen and kind != "window":  # of equals, the first
+                continue
+            seen.add((i, j))
             names = [x for x, (low, high) in bounds.items() if low <= j - i <= high and bisect_left(found[x], j) - bisect_left(found[x], i) >= low]
             own = bigrams(text[start : start + length]) if names else None
             for name in names:

@@ -763,6 +763,10 @@ def test_license_scan_compares_only_what_can_match(monkeypatch):
     assert scanner.scan(f"{prose}\n{near}\n\n{prose}") == [] and not calls
     at = len(prose) + 1
     assert scanner.scan(f"{prose}\nReleased under the MIT License.\n{prose}") == [("mit-notice", 1, "line", at, 31)] and len(calls) <= 2
+    # runs of paragraphs that differ in paragraphs without a word only
+    calls.clear()
+    bars, mit = "---\n\n" * 20, licenses.TEMPLATES["mit"].replace(" THE SOFTWARE IS", "\n\nTHE SOFTWARE IS")
+    assert scanner.scan(f"{bars}{mit}\n\n{bars}") == [("mit", 1, "paragraphs", 0, len(bars) + len(mit))] and len(calls) <= 12
 
 
 def test_license_words_that_end_in_a_dotted_capital(spark):
